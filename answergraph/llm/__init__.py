@@ -10,7 +10,7 @@ import sys
 from pyspark import cloudpickle
 
 #: The operators' modules.
-_MODULES = ("toxicity", "packing", "minhash_dedup")
+_MODULES = ("token_shards", "toxicity", "packing", "minhash_dedup")
 
 
 def queries() -> dict:

@@ -39,14 +39,11 @@ class ByteCodec:
     PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
     def __init__(self, content: str):
-        from tokenizers import Tokenizer
-
-        self.slow = Tokenizer.from_str(content)
-        self.fast = None
+        self.content, self._slow, self.fast = content, None, None
         spec = json.loads(content)
         self.specials = [t["content"] for t in spec.get("added_tokens", [])]
         model, pre = spec["model"], spec.get("pre_tokenizer") or {}
-        self.size = self.slow.get_vocab_size()
+        self.size = 1 + max([*model["vocab"].values(), *(t["id"] for t in spec.get("added_tokens", []))])
         merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model.get("merges", [])]
         vocab = model.get("vocab", {})
         base = len(vocab) - len(merges) - sum(s in vocab for s in self.specials)
@@ -63,12 +60,20 @@ class ByteCodec:
             ranks = {bytes(stand[c] for c in t): i for t, i in vocab.items() if t not in self.specials}
             self.fast = tiktoken.Encoding("plain", pat_str=self.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
+    @property
+    def slow(self):
+        if self._slow is None:
+            from tokenizers import Tokenizer
+
+            self._slow = Tokenizer.from_str(self.content)
+        return self._slow
+
     def encode(self, text: str | None) -> np.ndarray:
         if not text:
             return np.empty(0, dtype=np.uint32)
         if self.fast is None or any(s in text for s in self.specials):
             return np.array(self.slow.encode(text, add_special_tokens=False).ids, dtype=np.uint32)
-        return np.array(self.fast.encode_ordinary(text), dtype=np.uint32)
+        return self.fast.encode_to_numpy(text, disallowed_special=()).astype(np.uint32)
 
 
 def codec(content: str) -> ByteCodec:

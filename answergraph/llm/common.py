@@ -44,11 +44,17 @@ class Scratch:
 
     def save(self, df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
         where, schema = self.path(name), df.schema
-        df.write.option("compression", codec).parquet(where)
+        # row groups are held in memory until they are full, one for each running task
+        df.write.option("compression", codec).option("parquet.block.size", 32 << 20).parquet(where)
         out = self.spark.read.schema(schema).parquet(where)
         out._scratch_path = where
         return out
 
+    def tidy(self) -> None:
+        """Lets Spark's cleaner remove the shuffle files of steps whose tables are written: they go when the driver's
+        garbage is collected, which a quiet driver may put off until the disks are full."""
+        self.spark._jvm.System.gc()
+
     def drop(self, *frames: DataFrame) -> None:
         for frame in frames:
             where = getattr(frame, "_scratch_path", None)

@@ -78,8 +78,8 @@ def cut_batches(content: str, size: int, end_id: int):
         encoder = codec(content)
         for batch in batches:
             cols: list[list] = [[], [], [], [], []]
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
-                ids = np.append(encoder.encode(text), np.uint32(end_id)).astype("<u4")
+            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text")):
+                ids = np.append(encoder.encode(text.as_py()), np.uint32(end_id)).astype("<u4")
                 first = len(ids) % size or size
                 for k, stop in enumerate(range(first, len(ids) + 1, size)):
                     start = max(0, stop - size) if k else 0

@@ -18,7 +18,6 @@ import struct
 import zlib
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
@@ -93,8 +92,8 @@ def sequence_batches(content: str, size: int, end_id: int):
             return pa.RecordBatch.from_arrays(cols, names=["part", "number", "record"])
 
         for batch in batches:
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
-                ids = np.append(encoder.encode(text), np.uint32(end_id))
+            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text")):
+                ids = np.append(encoder.encode(text.as_py()), np.uint32(end_id))
                 for at in range(0, len(ids), size):  # a long document goes in by sequences, never as one run
                     step = ids[at:at + size]
                     held_docs.append((doc_id, held_n, held_n + len(step)))
@@ -176,7 +175,7 @@ class TokenShards:
 
 
 def write_shards(
-    docs: DataFrame, size: int = 2048, end_id: int = 0, key: str = "order", per_shard: int = 2048, waves: int = 4,
+    docs: DataFrame, size: int = 2048, end_id: int = 0, key: str = "order", per_shard: int = 1024, waves: int = 4,
     path: str | None = None, tokenizer: str | None = None,
 ) -> TokenShards:
     """Encode, number, permute and write.
@@ -202,9 +201,9 @@ def write_shards(
         base = F.broadcast(spark.createDataFrame(bases, "part int, base long"))
         shards = -(-count // per_shard)
 
-        @F.pandas_udf(T.LongType())
-        def slot_of(numbers: pd.Series) -> pd.Series:
-            return pd.Series(KeyedPermutation(count, key).apply(numbers.to_numpy()))
+        @F.arrow_udf(T.LongType())
+        def slot_of(numbers: pa.Array) -> pa.Array:
+            return pa.array(KeyedPermutation(count, key).apply(numbers.to_numpy(zero_copy_only=False)))
 
         placed = staged.join(base, "part").withColumn("slot", slot_of(F.col("base") + F.col("number")))
         placed = placed.withColumn("shard", F.expr(f"slot div {per_shard}"))
@@ -218,7 +217,7 @@ def write_shards(
             wave.sortWithinPartitions("shard", "slot").select("shard", F.col("record").cast("string").alias("value")).write.partitionBy(
                 "shard"
             ).mode("append").option("lineSep", "\n").text(path)
-            spark._jvm.System.gc()  # lets the cleaner remove the wave's shuffle files
+            scratch.tidy()
     scratch.drop(staged)
     return TokenShards(spark, path, count, size, width, per_shard, key)
 

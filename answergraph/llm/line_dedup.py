@@ -124,11 +124,14 @@ def line_verdicts(docs: DataFrame) -> DataFrame:
     rows = filed(lines)
     crowded = rows.groupBy("key").agg(F.min("h1").alias("low"), F.max("h1").alias("high")).where("low < high").select("key")
     members = scratch.save(rows.join(crowded, "key").distinct(), "members")
+    scratch.tidy()
     wanted = members.select("h1", "h2").distinct()
     texts = scratch.save(
         counted(hashed(full.select("line").where("line <> ''")).join(wanted, ["h1", "h2"], "left_semi").dropDuplicates(["h1", "h2"])).join(firsts, ["h1", "h2"]), "texts"
     )
+    scratch.tidy()
     found = scratch.save(variants(members.join(texts, ["h1", "h2"])), "variants")
+    scratch.tidy()
     groups = found.groupBy("variant").agg(
         F.count("*").alias("n"), F.min("first").alias("any_first"), F.min(F.when(F.col("role") == "short", F.col("first"))).alias("short_first"),
         F.min(F.when(F.col("role") == "long", F.col("first"))).alias("long_first"),

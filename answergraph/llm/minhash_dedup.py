@@ -6,16 +6,18 @@ every chunk with each one of its symbols masked: 40 exact keys, and every pair w
 meets under one of them.  At similarity 0.85 more than 19 of 40 symbols differ with a probability of about
 1e-7, at 0.8 about 2e-5.
 
-Groups of copies never become all pairs: equal sets collapse to one representative; then star rounds compare
-each key's members with one centre, merge what is confirmed, and only members that are still in different
-components are compared with each other.
+Groups of copies never become all pairs.  Equal sets collapse to one representative.  Star rounds compare each key's
+members with one centre and merge what is confirmed.  What is left in different components is compared by signature
+in blocks of bounded size: pairs whose signatures, set sizes and private shingles (those of a set that no other
+candidate has) still allow the similarity join members to clusters, and each cluster's full sets are compared exactly,
+again in blocks, by products of incidence matrices.  Blocks give spanning links alone, never their pairs.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Scratch, fit_columns, table
@@ -23,43 +25,66 @@ from .graphs import connected_components
 from .words import WordHasher, mix, shingle_sets, whitespace
 
 SYMBOLS, CHUNK = 40, 4
-STAR_ROUNDS = 8
-#: Pairs per filed row up to which the rest is compared at once; above it another star round comes first.
-DENSE = 4
+CHUNKS = SYMBOLS // CHUNK
+#: Each chunk may hide one differing symbol, so this many differences always leave a chunk with at most one.
+REACH = 2 * CHUNKS - 1
+STAR_ROUNDS = 1
+#: Members of a key, and full sets of a cluster, that are compared in one block; larger groups are dealt to pairs of blocks.
+BLOCK, SET_BLOCK = 4096, 1024
+
+
+def keys_of(signature: str) -> str:
+    """SQL for the keys of a signature (one long a chunk): three symbols, with the chunk and the masked place above them."""
+    out = []
+    for c in range(CHUNKS):
+        x = f"{signature}[{c}]"
+        holes = (
+            f"shiftrightunsigned({x}, 16)",
+            f"(shiftleft(shiftrightunsigned({x}, 32), 16) | ({x} & 65535L))",
+            f"(shiftleft(shiftrightunsigned({x}, 48), 32) | ({x} & 4294967295L))",
+            f"({x} & 281474976710655L)",
+        )
+        out += [f"({hole} | {(c * CHUNK + h) << 48}L)" for h, hole in enumerate(holes)]
+    return f"array({', '.join(out)})"
+
+
+def within_reach(a: str, b: str) -> Column:
+    """Whether two signatures differ in at most REACH symbols: each 16-bit lane of the exclusive or is folded to its lowest bit."""
+    total = F.lit(0)
+    for c in range(CHUNKS):
+        x = F.col(a)[c].bitwiseXOR(F.col(b)[c])
+        # bits 0 and 8, then 0, 4, 8, 12, and so on: after four folds the lowest bit of a lane holds the whole lane
+        for step in (8, 4, 2, 1):
+            x = x.bitwiseOR(F.shiftrightunsigned(x, step))
+        total = total + F.bit_count(x.bitwiseAND(F.lit(0x0001000100010001)))
+    return total <= REACH
 
 
 def signature_batches(ngram: int):
     seeds = np.random.default_rng(20240611).integers(1, 1 << 63, size=(2, SYMBOLS), dtype=np.int64).astype(np.uint64)
     mul, add = seeds[0] | np.uint64(1), seeds[1]
-    base = [np.uint64(((c * CHUNK + hole) << 48)) for c in range(SYMBOLS // CHUNK) for hole in range(CHUNK)]
+    lanes = np.array([1 << 16 * i for i in range(CHUNK)], dtype=np.uint64)
 
-    def keys_of(found: np.ndarray) -> np.ndarray:
+    def signature_of(found: np.ndarray) -> np.ndarray:
         low = np.full(SYMBOLS, np.iinfo(np.uint64).max, dtype=np.uint64)
         for at in range(0, len(found), 8192):
             low = np.minimum(low, mix(found[at:at + 8192, None] * mul + add).min(axis=0))
-        symbols = (low & np.uint64(0xFFFF)).reshape(-1, CHUNK)
-        out, k = np.empty(SYMBOLS, dtype=np.uint64), 0
-        for row in symbols:
-            for hole in range(CHUNK):
-                a, b, c = (row[i] for i in range(CHUNK) if i != hole)
-                out[k] = base[k] | (a << np.uint64(32)) | (b << np.uint64(16)) | c
-                k += 1
-        return out
+        return ((low & np.uint64(0xFFFF)).reshape(-1, CHUNK) * lanes).sum(axis=1, dtype=np.uint64).view(np.int64)
 
     def run(batches):
         hasher = WordHasher(whitespace())
         for batch in batches:
-            n, hi, lo, keys = [], [], [], []
+            n, hi, lo, signatures = [], [], [], []
             for found in shingle_sets(batch.column("text").to_pylist(), ngram, hasher):
                 n.append(len(found))
                 hi.append(int(np.bitwise_xor.reduce(mix(found))) if len(found) else 0)
                 lo.append(int(mix(found ^ np.uint64(0x5851F42D4C957F2D)).sum(dtype=np.uint64)) if len(found) else 0)
-                keys.append(keys_of(found).astype(np.int64) if len(found) else None)
+                signatures.append(signature_of(found) if len(found) else None)
             yield pa.RecordBatch.from_arrays([
                 batch.column("doc_id"), pa.array(n, pa.int64()),
                 pa.array(np.array(hi, dtype=np.uint64).view(np.int64)), pa.array(np.array(lo, dtype=np.uint64).view(np.int64)),
-                pa.array(keys, pa.list_(pa.int64())),
-            ], names=["doc_id", "n", "hi", "lo", "keys"])
+                pa.array(signatures, pa.list_(pa.int64())),
+            ], names=["doc_id", "n", "hi", "lo", "signature"])
 
     return run
 
@@ -89,15 +114,166 @@ def verify_batches(ngram: int, num: int, den: int):
     return run
 
 
+def shingle_batches(ngram: int):
+    """A row for each shingle of each text: rep, shingle."""
+    def run(batches):
+        hasher = WordHasher(whitespace())
+        for batch in batches:
+            ids = batch.column("doc_id").to_pylist()
+            for doc_id, found in zip(ids, shingle_sets(batch.column("text").to_pylist(), ngram, hasher)):
+                for at in range(0, len(found), 50_000):
+                    part = found[at:at + 50_000].view(np.int64)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), doc_id, np.int64)), pa.array(part)], names=["rep", "shingle"])
+
+    return run
+
+
+class Merger:
+    """Union-find over 0..n-1 fed with arrays of pairs; keeps a spanning pair for each merge."""
+
+    def __init__(self, n: int):
+        self.root, self.kept = np.arange(n), []
+
+    def add(self, i: np.ndarray, j: np.ndarray) -> None:
+        while True:
+            a, b = self.root[i], self.root[j]
+            differ = np.flatnonzero(a != b)
+            if not len(differ):
+                return
+            i, j, a, b = i[differ], j[differ], a[differ], b[differ]
+            # each higher root takes one of its lower partners; chains are then flattened
+            high, at = np.unique(np.maximum(a, b), return_index=True)
+            low = np.minimum(a, b)[at]
+            self.kept.append(np.stack([i[at], j[at]]))
+            up = np.arange(len(self.root))
+            up[high] = low
+            while not np.array_equal(up, up[up]):
+                up = up[up]
+            self.root = up[self.root]
+
+    def pairs(self) -> tuple[np.ndarray, np.ndarray]:
+        return tuple(np.concatenate(self.kept, axis=1)) if self.kept else (np.empty(0, np.int64),) * 2
+
+
+def block_batches(num: int, den: int, spanning: bool):
+    """Compares the members of each (key, low, high) unit by signature, in slices.
+
+    With `spanning`, gives links that span what is connected by allowed pairs of different components;
+    without, gives every member that has such a partner.
+    """
+    def compare(reps, comps, sizes, own, signatures):
+        symbols = np.frombuffer(signatures.tobytes(), dtype="<u2").reshape(len(reps), SYMBOLS)
+        order = np.argsort(sizes, kind="stable")
+        reps, comps, sizes, own, symbols = reps[order], comps[order], sizes[order], own[order], symbols[order]
+        merger, seen = Merger(len(reps)), np.zeros(len(reps), dtype=bool)
+        step = max(1, 2_000_000 // (len(reps) * SYMBOLS))
+        for at in range(0, len(reps), step):
+            rows = slice(at, at + step)
+            # sets are in order of size, so a set meets itself and larger ones up to den/num of its size
+            cols = slice(at, np.searchsorted(sizes, den * sizes[rows][-1] // num, side="right"))
+            differ = (symbols[rows, None, :] != symbols[None, cols, :]).sum(axis=2, dtype=np.uint8)
+            i, j = np.nonzero((differ <= REACH) & (comps[rows, None] != comps[None, cols]))
+            i, j = i + at, j + at
+            shared = np.minimum(own[i], own[j])
+            allowed = (den * shared >= num * (sizes[i] + sizes[j] - shared)) & (den * np.minimum(sizes[i], sizes[j]) >= num * np.maximum(sizes[i], sizes[j]))
+            i, j = i[allowed], j[allowed]
+            if spanning:
+                merger.add(i, j)
+            seen[i] = seen[j] = True
+        if spanning:
+            i, j = merger.pairs()
+            return reps[i], reps[j]
+        return (reps[seen],)
+
+    def out(*cols):
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["u", "v"] if spanning else ["rep"])
+
+    def run(batches):
+        held = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            cols = [batch.column(c).to_numpy(zero_copy_only=False) for c in ("key", "low", "high", "rep", "comp", "size", "common")]
+            cols.append(batch.column("signature").flatten().to_numpy(zero_copy_only=False).reshape(-1, CHUNKS))
+            held = cols if held is None else [np.concatenate(x) for x in zip(held, cols)]
+            change = np.flatnonzero((held[0][1:] != held[0][:-1]) | (held[1][1:] != held[1][:-1]) | (held[2][1:] != held[2][:-1])) + 1
+            starts = [0, *change.tolist()]
+            for s, e in zip(starts, starts[1:]):
+                if e - s > 1:
+                    yield out(*compare(*(c[s:e] for c in held[3:])))
+            held = [c[starts[-1]:] for c in held]
+        if held is not None and len(held[0]) > 1:
+            yield out(*compare(*held[3:]))
+
+    return run
+
+
+def exact_batches(ngram: int, num: int, den: int):
+    """Spanning links between the different components of each (cluster, low, high) unit, from full shingle sets."""
+    def links(reps, comps, texts):
+        hasher = WordHasher(whitespace())
+        sets = list(shingle_sets(texts, ngram, hasher))
+        sizes = np.array([len(x) for x in sets])
+        known, column, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+        row = np.repeat(np.arange(len(sets)), sizes)
+        number = np.cumsum(count > 1) - 1  # what one set alone holds is shared with none
+        both = count[column] > 1
+        row, column = row[both], number[column[both]]
+        shared = np.zeros((len(sets), len(sets)), dtype=np.float32)
+        order = np.argsort(column, kind="stable")
+        row, column = row[order], column[order]
+        for at in range(0, int(number[-1]) + 1, 4096):
+            s, e = np.searchsorted(column, (at, at + 4096))
+            part = np.zeros((len(sets), 4096), dtype=np.float32)
+            part[row[s:e], column[s:e] - at] = 1
+            shared += part @ part.T
+        shared = shared.astype(np.int64)
+        i, j = np.nonzero((den * shared >= num * (sizes[:, None] + sizes[None] - shared)) & (comps[:, None] != comps[None]))
+        merger = Merger(len(sets))
+        merger.add(i, j)
+        i, j = merger.pairs()
+        return pa.RecordBatch.from_arrays([pa.array(reps[i]), pa.array(reps[j])], names=["u", "v"])
+
+    def run(batches):
+        unit, held = None, []
+        for batch in batches:
+            cols = [batch.column(c).to_pylist() for c in ("cluster", "low", "high", "rep", "comp", "text")]
+            for *now, rep, comp, text in zip(*cols):
+                if now != unit:
+                    if len(held) > 1:
+                        r, c, t = zip(*held)
+                        yield links(np.array(r), np.array(c), t)
+                    unit, held = now, []
+                held.append((rep, comp, text))
+        if len(held) > 1:
+            r, c, t = zip(*held)
+            yield links(np.array(r), np.array(c), t)
+
+    return run
+
+
+def in_units(rows: DataFrame, group: str, count: str, block: int) -> DataFrame:
+    """Deals the rows of each group to units (low, high) of two blocks each; a group within one block is one unit."""
+    blocks = f"(({count} + {block - 1}) div {block})"
+    dealt = rows.withColumns({"own": F.expr(f"pmod(xxhash64(rep), {blocks})"), "other": F.explode(F.expr(f"sequence(0L, {blocks} - 1)"))})
+    return dealt.withColumns({"low": F.least("own", "other"), "high": F.greatest("own", "other")}).repartition(group, "low", "high").sortWithinPartitions(
+        group, "low", "high"
+    )
+
+
 class _Finder:
     def __init__(self, docs: DataFrame, scratch: Scratch, ngram: int, num: int, den: int):
         self.scratch, self.ngram, self.num, self.den = scratch, ngram, num, den
         self.docs = docs
-        self.links: DataFrame | None = None
 
-    def close_sizes(self, a: str, b: str):
-        """The smaller set must hold num/den of the larger, or the similarity cannot reach num/den."""
-        return F.expr(f"{self.den} * least({a}, {b}) >= {self.num} * greatest({a}, {b})")
+    def reachable(self, pairs: DataFrame) -> DataFrame:
+        """The pairs (u, v) whose signatures, set sizes and private shingles allow a link."""
+        u, v = (self.signed.select(*[F.col(c).alias(f"{c}_{x}") for c in ("rep", "size", "common", "signature")]) for x in "uv")
+        both = pairs.join(u, F.col("u") == F.col("rep_u")).join(v, F.col("v") == F.col("rep_v"))
+        fits = f"{self.den} * least({{0}}_u, {{0}}_v) >= {self.num} * (size_u + size_v - least({{0}}_u, {{0}}_v))"
+        return both.where(F.expr(f"{self.den} * least(size_u, size_v) >= {self.num} * greatest(size_u, size_v)")).where(
+            F.expr(fits.format("common"))
+        ).where(within_reach("signature_u", "signature_v")).select("u", "v")
 
     def confirm(self, pairs: DataFrame) -> DataFrame:
         texts = self.texts
@@ -118,50 +294,67 @@ class _Finder:
         sizes = rows.groupBy("key", "comp").agg(F.count("*").alias("n_comp"))
         open_keys = sizes.groupBy("key").agg(
             F.count("*").alias("n_comps"), F.max(F.struct("n_comp", "comp")).alias("largest"), F.sum("n_comp").alias("n_key")
-        ).where("n_comps > 1").select("key", F.col("largest.comp").alias("major"), F.col("n_key"), F.col("largest.n_comp").alias("n_major"))
-        return rows.join(open_keys, "key")
+        ).where("n_comps > 1").select("key", F.col("largest.comp").alias("major"), "n_key")
+        return self.scratch.save(rows.join(open_keys, "key"), "open")
+
+    def compared(self, rows: DataFrame, spanning: bool) -> DataFrame:
+        units = in_units(rows.join(self.signed, "rep"), "key", "n_key", BLOCK)
+        units = units.select("key", "low", "high", "rep", "comp", "size", "common", "signature")
+        return units.mapInArrow(block_batches(self.num, self.den, spanning), "u long, v long" if spanning else "rep long").distinct()
+
+    def exact(self, rows: DataFrame, comp: DataFrame) -> DataFrame:
+        """Links between different components, within the clusters that allowed pairs connect."""
+        clusters = connected_components(self.compared(rows, spanning=True), self.scratch).select(F.col("id").alias("rep"), F.col("component").alias("cluster"))
+        clusters = self.scratch.save(clusters, "clusters")
+        members = clusters.join(clusters.groupBy("cluster").agg(F.count("*").alias("n_cluster")), "cluster")
+        members = members.join(comp.withColumnRenamed("id", "rep"), "rep", "left").withColumn("comp", F.coalesce("component", "rep"))
+        members = members.join(self.texts.withColumnRenamed("doc_id", "rep"), "rep")
+        units = in_units(members, "cluster", "n_cluster", SET_BLOCK).select("cluster", "low", "high", "rep", "comp", "text")
+        return self.scratch.save(units.mapInArrow(exact_batches(self.ngram, self.num, self.den), "u long, v long"), "exact")
 
     def run(self, sets: DataFrame) -> DataFrame:
         s = self.scratch
         reps = s.save(
             sets.where("n > 0 and doc_id is not null").groupBy("hi", "lo", "n").agg(
-                F.min("doc_id").alias("rep"), F.first("keys").alias("keys")
+                F.min("doc_id").alias("rep"), F.first("signature").alias("signature")
             ), "representatives",
         )
-        filed = reps.select("rep", F.col("n").alias("size"), F.explode("keys").alias("key"))
-        shared = filed.groupBy("key").agg(F.min(F.struct("rep", "size")).alias("low"), F.max("rep").alias("high")).where(
-            "low.rep < high"
-        )
-        filed = s.save(filed.join(shared.select("key", "low"), "key").select("key", "rep", "size", "low"), "filed")
-        wanted = filed.select(F.col("rep").alias("doc_id")).distinct()
-        self.texts = s.save(self.docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi"), "texts")
-        first = filed.where("rep <> low.rep").where(self.close_sizes("size", "low.size")).groupBy(
-            F.col("rep").alias("u")
-        ).agg(F.min("low.rep").alias("v"))
+        filed = reps.select("rep", F.explode(F.expr(keys_of("signature"))).alias("key"))
+        shared = filed.groupBy("key").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high")
+        filed = s.save(filed.join(shared.select("key", "low"), "key"), "filed")
+        s.tidy()
+        # every set could yet be wholly shared
+        self.signed = reps.select("rep", F.col("n").alias("size"), F.col("n").alias("common"), "signature")
+        first = filed.where("rep <> low").select(F.col("rep").alias("u"), F.col("low").alias("v")).distinct()
+        first = s.save(self.reachable(first).groupBy("u").agg(F.min("v").alias("v")), "first")
+        nothing = reps.select(F.col("rep").alias("id"), F.col("rep").alias("component")).limit(0)
+        near = s.save(self.compared(self.labelled(filed.drop("low"), nothing), spanning=False), "candidates")
+        self.texts = s.save(self.docs.select("doc_id", "text").join(near.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi"), "texts")
+        s.tidy()
+        filed = s.save(filed.drop("low").join(near, "rep", "left_semi"), "filed")
+        single = self.texts.mapInArrow(shingle_batches(self.ngram), "rep long, shingle long").groupBy("shingle").agg(
+            F.min("rep").alias("rep"), F.max("rep").alias("last")
+        ).where("rep = last").groupBy("rep").agg(F.count("*").alias("private"))
+        self.signed = s.save(reps.join(near, "rep", "left_semi").join(single, "rep", "left").select(
+            "rep", F.col("n").alias("size"), (F.col("n") - F.coalesce("private", F.lit(0))).alias("common"), "signature"
+        ), "signed")
+        s.tidy()
         self.links = self.confirm(first)
         comp = self.components()
-        filed = filed.drop("low")
-        for turn in range(1, STAR_ROUNDS + 1):
-            rows = s.save(self.labelled(filed, comp), "open")
-            filed_rows, open_pairs = rows.agg(F.count("*"), F.sum(F.when(F.expr("comp <> major"), F.col("n_key")).otherwise(0))).first()
-            if not filed_rows:
+        for turn in range(STAR_ROUNDS + 1):
+            rows = self.labelled(filed, comp)
+            if rows.isEmpty():
                 break
-            if turn == STAR_ROUNDS or open_pairs <= DENSE * filed_rows:
-                minor = rows.where("comp <> major").select("key", F.col("rep").alias("u"), F.col("size").alias("su"), F.col("comp").alias("cu"))
-                other = rows.select("key", F.col("rep").alias("v"), F.col("size").alias("sv"), F.col("comp").alias("cv"))
-                pairs = minor.join(other, "key").where("cu <> cv").where(self.close_sizes("su", "sv"))
-                pairs = pairs.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
-            else:
-                centre = rows.groupBy("key").agg(F.min_by(F.struct("rep", "size", "comp"), F.xxhash64("rep", F.lit(turn))).alias("c"))
-                pairs = rows.join(centre, "key").where("comp <> c.comp").where(self.close_sizes("size", "c.size"))
-                pairs = pairs.select(F.col("rep").alias("u"), F.col("c.rep").alias("v")).distinct()
-            more = self.confirm(pairs)
+            if turn == STAR_ROUNDS:
+                more = self.exact(rows, comp)
+            else:  # the centre is the member with the least share of its own
+                sized = rows.join(self.signed.select("rep", "size", "common"), "rep")
+                centre = sized.groupBy("key").agg(F.min_by(F.struct("rep", "comp"), F.struct((F.col("size") - F.col("common")) / F.col("size"), "rep")).alias("c"))
+                pairs = rows.join(centre, "key").where("comp <> c.comp").select(F.col("rep").alias("u"), F.col("c.rep").alias("v")).distinct()
+                more = self.confirm(self.reachable(pairs))
             self.links = self.links.unionByName(more)
             comp = self.components()
-            done = turn == STAR_ROUNDS or open_pairs <= DENSE * filed_rows
             s.drop(rows)
-            if done:
-                break
         return reps.select("hi", "lo", "n", "rep").join(comp.withColumnRenamed("id", "rep"), "rep", "left").select(
             "hi", "lo", "n", F.coalesce("component", "rep").alias("component_id")
         )
@@ -179,7 +372,7 @@ def near_duplicates(docs: DataFrame, ngram: int = 5, num: int = 4, den: int = 5)
     scratch = Scratch(docs.sparkSession, "minhash")
     docs = fit_columns(docs, {"doc_id": "long", "text": "string"})
     sets = scratch.save(
-        docs.mapInArrow(signature_batches(ngram), "doc_id long, n long, hi long, lo long, keys array<long>"), "signatures"
+        docs.mapInArrow(signature_batches(ngram), "doc_id long, n long, hi long, lo long, signature array<long>"), "signatures"
     )
     classes = _Finder(docs, scratch, ngram, num, den).run(sets)
     out = sets.select("doc_id", "hi", "lo", "n").join(classes, ["hi", "lo", "n"], "left")

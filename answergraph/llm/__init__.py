@@ -10,7 +10,7 @@ import sys
 from pyspark import cloudpickle
 
 #: The operators' modules.
-_MODULES = ("token_shards", "toxicity", "pii", "packing", "quality", "line_dedup", "html_text", "embedding_dedup", "minhash_dedup")
+_MODULES = ("token_shards", "toxicity", "pii", "packing", "quality", "line_dedup", "html_text", "embedding_dedup", "piece_codec", "minhash_dedup")
 
 
 def queries() -> dict:

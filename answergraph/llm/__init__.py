@@ -17,7 +17,9 @@ def queries() -> dict:
     found = {}
     for name in _MODULES:
         found |= getattr(importlib.import_module(f"{__name__}.{name}"), "QUERIES", {})
-    return found
+    import corpus_pipeline
+
+    return found | {"pipeline": corpus_pipeline.run}
 
 
 def oracle_sql() -> dict:

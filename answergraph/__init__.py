@@ -1,0 +1 @@
+"""Compact answer graphs for path queries over labelled graphs, on Spark DataFrames."""

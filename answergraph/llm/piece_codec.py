@@ -23,7 +23,7 @@ from .common import fit_columns, table, worker_cache
 
 SPACE = "▁"
 #: Characters that are indexed at once, words that a worker remembers, and the longest word relaxed in step with others.
-BATCH_CHARS, REMEMBERED, LONG_WORD = 1_000_000, 400_000, 64
+BATCH_CHARS, REMEMBERED, LONG_WORD = 1_000_000, 600_000, 64
 NORMAL, UNKNOWN, CONTROL, USER, BYTE, UNUSED = 1, 2, 3, 4, 6, 5
 
 
@@ -130,10 +130,10 @@ def find_edges(model: PieceModel, ranks: np.ndarray) -> tuple[np.ndarray, np.nda
     low, high = np.searchsorted(table_, model.low_keys, "left"), np.searchsorted(table_, model.high_keys, "right")
     count = high - low
     at = np.repeat(low - (np.cumsum(count) - count), count) + np.arange(count.sum())
-    start, piece = order[at], np.repeat(np.arange(len(count)), count)
-    size = model.sizes[piece]
-    sort = np.argsort(start * 64 + size, kind="stable")
-    return start[sort], size[sort], model.ids[piece[sort]]
+    # start, length and piece in one number, which sorts several times faster than an index does
+    packed = order[at] << 32 | np.repeat((model.sizes << 25 | model.ids), count)
+    packed.sort()
+    return packed >> 32, packed >> 25 & 127, packed & (1 << 25) - 1
 
 
 class Edges:
@@ -253,11 +253,15 @@ def encode_words(model: PieceModel, words: list[str]) -> list[bytes]:
     stop = np.append(cuts[1:], 0)
     last = np.append(word[1:] != word[:-1], True)
     stop[last] = ends[word[last]]
-    piece = edges.at(cuts, stop - cuts).tolist()
-    out: list[list[int]] = [[] for _ in words]
-    for w, p, c in zip(word.tolist(), piece, cuts.tolist()):
-        out[w].extend((p,) if p >= 0 else model.fallback(text[c]))
-    return [np.array(ids, dtype="<u4").tobytes() for ids in out]
+    piece = edges.at(cuts, stop - cuts)
+    ids = piece.astype("<u4").tobytes()
+    bounds = (4 * np.searchsorted(word, np.arange(len(words) + 1))).tolist()
+    out = [ids[a:b] for a, b in zip(bounds, bounds[1:])]
+    odd = np.unique(word[piece < 0])  # words with characters that have no piece are put together singly
+    for w, a, b in zip(odd.tolist(), np.searchsorted(word, odd).tolist(), np.searchsorted(word, odd, "right").tolist()):
+        own = [i for p, c in zip(piece[a:b].tolist(), cuts[a:b].tolist()) for i in ((p,) if p >= 0 else model.fallback(text[c]))]
+        out[w] = np.array(own, dtype="<u4").tobytes()
+    return out
 
 
 WORD = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+")
@@ -274,7 +278,7 @@ class PieceCodec:
         split = [WORD.findall(self.model.prepare(t)) if t else [] for t in texts]
         if len(self.known) > REMEMBERED:
             self.known.clear()
-        new = list({w for words in split for w in words if w not in self.known})
+        new = list(set().union(*split).difference(self.known))
         at = 0
         while at < len(new):
             chars, end = 0, at

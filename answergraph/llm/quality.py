@@ -10,6 +10,7 @@ counts of distance bins, so no group is ever gathered in one task.
 from __future__ import annotations
 
 import math
+from functools import reduce
 from statistics import NormalDist
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -32,7 +33,7 @@ FEATURES = {
     "dup_lines": ("sqrt(n_dup_lines / greatest(n_lines, 1))", 0.2),
     "repeats": ("sqrt(n_repeat_words / n_words)", 0.2),
 }
-BLANKS = " \\t\\n\\u000B\\u000C\\r"
+SYMBOLS = "#*$%&|<>"
 NAMES = list(FEATURES)
 
 
@@ -58,12 +59,12 @@ def with_statistics(df: DataFrame) -> DataFrame:
     df = df.withColumn("_t", F.coalesce("text", F.lit("")))
     df = df.withColumns({
         "_words": F.expr("array_remove(split(_t, '[ \\\\t-\\\\r]+'), '')"),
-        "_lines": F.expr("filter(split(_t, '\\n'), x -> rtrim(translate(x, '\\t\\u000B\\u000C\\r', '    ')) <> '')"),
+        "_lines": F.expr("filter(split(_t, '\\n'), x -> x rlike '[^ \\\\t-\\\\r]')"),
     })
     df = df.withColumns({
         "n_words": F.size("_words").cast("long"),
-        "word_chars": F.expr(f"cast(char_length(translate(_t, '{BLANKS}', '')) as long)"),
-        "n_symbols": F.expr("cast(char_length(_t) - char_length(translate(_t, '#*$%&|<>', '')) as long)"),
+        "word_chars": F.expr("cast(char_length(array_join(_words, '')) as long)"),
+        "n_symbols": (F.octet_length("_t") - F.octet_length(reduce(lambda x, c: F.replace(x, F.lit(c), F.lit("")), SYMBOLS, F.col("_t")))).cast("long"),
         "n_lines": F.size("_lines").cast("long"),
         "n_dup_lines": F.expr("cast(size(_lines) - size(array_distinct(_lines)) as long)"),
         # a window's hash above, its position in the low bits that the text needs

@@ -269,13 +269,13 @@ def _(s, d):
     return explore.construct(graph(s, d), "x").select(local("node_id"), F.size("y").cast("long").alias("n_y"))
 
 
-@entry("op_join_asof", "WITH c AS (SELECT * FROM events WHERE event_type = 'click'), v AS (SELECT * FROM events WHERE event_type = 'view') SELECT c.event_id, max(v.event_id) FILTER (v.ts = (SELECT max(u.ts) FROM v u WHERE u.user_id = c.user_id AND u.ts <= c.ts)) AS view_id FROM c LEFT JOIN v ON v.user_id = c.user_id AND v.ts <= c.ts GROUP BY c.event_id, c.user_id, c.ts")
+@entry("op_join_asof", "WITH c AS (SELECT * FROM events WHERE event_type = 'click'), v AS (SELECT * FROM events WHERE event_type = 'view') SELECT c.event_id, coalesce(max(v.event_id) FILTER (v.ts = (SELECT max(u.ts) FROM v u WHERE u.user_id = c.user_id AND u.ts <= c.ts)), -1) AS view_id FROM c LEFT JOIN v ON v.user_id = c.user_id AND v.ts <= c.ts GROUP BY c.event_id, c.user_id, c.ts")
 def _(s, d):
     """As-of join: the last view at or before each click, by one running window within a user."""
     w = W.partitionBy("user_id").orderBy("ts", F.col("event_type") != "view", "event_id").rowsBetween(W.unboundedPreceding, 0)
     ev = A.read(s, d, "events").where(F.col("event_type").isin("click", "view"))
     last = F.last(F.when(F.col("event_type") == "view", F.col("event_id")), ignorenulls=True).over(w)
-    return ev.withColumn("view_id", last).where("event_type = 'click'").select("event_id", "view_id")
+    return ev.withColumn("view_id", F.coalesce(last, F.lit(-1))).where("event_type = 'click'").select("event_id", "view_id")
 
 
 @entry("op_rollup", "SELECT l_returnflag, l_linestatus, CAST(count(*) AS BIGINT) AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)")

@@ -33,6 +33,8 @@ class GraphDB:
     positions: DataFrame | None = None
     ancestors: DataFrame | None = None
     intervals: DataFrame | None = None
+    #: The feature of all edges, where there is but one.
+    only_feature: str | None = None
 
     @property
     def spark(self) -> SparkSession:

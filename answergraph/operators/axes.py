@@ -11,7 +11,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..model import GraphDB
-from ..plans.pathregex import Nfa
+from ..plans.pathregex import Nfa, unary_lengths
 from ..plans.query import Edge
 from ..storage import Tables
 
@@ -31,6 +31,8 @@ def marks(db: GraphDB, edge: Edge, known: DataFrame, up: bool) -> DataFrame:
         near, far = ("dst", "src") if up else ("src", "dst")
         return edge_frame(db, edge).join(_ids(known, near), near, "left_semi").select(F.col(far).alias("node_id")).distinct()
     if edge.kind == "path":
+        if (lengths := _lengths(db, edge)) is not None:
+            return length_marks(db, lengths, known, up)
         return path_marks(db, edge.nfa(), known, up)
     if db.kind == "S" and db.positions is not None:
         own = db.positions.join(known, "node_id", "left_semi")
@@ -50,6 +52,8 @@ def pairs(db: GraphDB, edge: Edge, upper: DataFrame, lower: DataFrame) -> DataFr
     if edge.kind in ("child", "feature"):
         return edge_frame(db, edge).join(a, "src", "left_semi").join(b, "dst", "left_semi").select("src", "dst")
     if edge.kind == "path":
+        if (lengths := _lengths(db, edge)) is not None:
+            return length_pairs(db, lengths, upper, lower)
         return path_pairs(db, edge.nfa(), upper, lower)
     if db.kind == "S" and db.positions is not None:
         x = db.positions.join(upper, "node_id", "left_semi").select("seq_id", F.col("node_id").alias("src"), F.col("pos").alias("p"))
@@ -61,6 +65,34 @@ def pairs(db: GraphDB, edge: Edge, upper: DataFrame, lower: DataFrame) -> DataFr
     return closure_pairs(db, upper, lower)
 
 
+def _lengths(db: GraphDB, edge: Edge):
+    """On sequences whose edges all have one feature a regular path is a set of distances: no rounds are needed."""
+    return unary_lengths(edge.nfa(), db.only_feature) if db.kind == "S" and db.positions is not None and db.only_feature else None
+
+
+def length_marks(db: GraphDB, lengths: tuple[list[int], int | None], known: DataFrame, up: bool) -> DataFrame:
+    some, tail = lengths
+    own, sign = db.positions.join(known, "node_id", "left_semi"), -1 if up else 1
+    out = db.positions.select("node_id").limit(0)
+    if some:
+        at = own.select("seq_id", F.explode(F.array(*[F.col("pos") + sign * k for k in some])).alias("pos")).distinct()
+        out = out.unionByName(db.positions.join(at, ["seq_id", "pos"], "left_semi").select("node_id"))
+    if tail is not None:
+        bound = own.groupBy("seq_id").agg((F.max("pos") if up else F.min("pos")).alias("bound"))
+        inside = F.col("pos") <= F.col("bound") - tail if up else F.col("pos") >= F.col("bound") + tail
+        out = out.unionByName(db.positions.join(bound, "seq_id").where(inside).select("node_id"))
+    return out.distinct()
+
+
+def length_pairs(db: GraphDB, lengths: tuple[list[int], int | None], upper: DataFrame, lower: DataFrame) -> DataFrame:
+    some, tail = lengths
+    x = db.positions.join(upper, "node_id", "left_semi").select("seq_id", F.col("node_id").alias("src"), F.col("pos").alias("p"))
+    y = db.positions.join(lower, "node_id", "left_semi").select("seq_id", F.col("node_id").alias("dst"), F.col("pos").alias("r"))
+    both, far = x.join(y, "seq_id"), F.col("r") - F.col("p")
+    fits = F.lit(False) if tail is None else far >= tail
+    return both.where(fits | far.isin(some) if some else fits).select("src", "dst")
+
+
 def closure_marks(db: GraphDB, known: DataFrame, up: bool) -> DataFrame:
     """Everything above (or below) a set: one frontier round per step, until nothing new appears."""
     tables = Tables(db.spark, "closure")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -134,7 +136,7 @@ def _sequence(rows: DataFrame, kind: int, seq: str, order: list[str], labels: Da
     placed = rows.withColumns({"pos": F.row_number().over(w).cast("long"), "before": F.lag("number").over(w)})
     edges = placed.where("before is not null").select(node_key(kind, F.col("before")).alias("src"), node_key(kind, F.col("number")).alias("dst"), F.lit("next").alias("feature"), F.lit(0).alias("ord"))
     positions = placed.select(node_key(kind, F.col("number")).alias("node_id"), F.col(seq).cast("string").alias("seq_id"), "pos")
-    return GraphDB(_nodes(rows, kind, "number", F.col("text"), F.col("num")), edges, labels, "S", positions=positions)
+    return GraphDB(_nodes(rows, kind, "number", F.col("text"), F.col("num")), edges, labels, "S", positions=positions, only_feature="next")
 
 
 def event_sequences(spark: SparkSession, sf_dir: str) -> GraphDB:
@@ -242,5 +244,6 @@ def literal_db(spark: SparkSession, edges: list[tuple], labels: list[tuple[int,
     es = spark.createDataFrame([(e[0], e[1], e[2] if len(e) > 2 else "e", i) for i, e in enumerate(edges)], "src long, dst long, feature string, ord int")
     db = GraphDB.from_frames(frame, es, spark.createDataFrame(labels, "node_id long, label string"), kind)
     if db.kind == "S":
-        db = db.with_positions()
+        features = {e[2] if len(e) > 2 else "e" for e in edges}
+        db = replace(db.with_positions(), only_feature=features.pop() if len(features) == 1 else None)
     return db.with_ancestors() if db.kind in "ST" else db

@@ -49,6 +49,10 @@ class Workload:
     def links(self, spark: SparkSession, sf_dir: str) -> DataFrame:
         return self.graph(spark, sf_dir).link_rows(local=True)
 
+    def linked(self) -> bool:
+        """Whether links are registered: there are edges between shown variables, and they are not pinned one by one."""
+        return self.name != "ag_dag_on_seq" and any(not {e.x, e.y} & self.query.hidden for e in self.query.edges)
+
     def candidates_sql(self) -> str:
         parts = [f"SELECT DISTINCT '{v}' AS var, CAST({v} AS BIGINT) AS node_id FROM ans" for v in self.shown()]
         return f"WITH RECURSIVE {self.answers} " + " UNION ALL ".join(parts)
@@ -71,7 +75,7 @@ TG = (
     "nd AS (SELECT DISTINCT node, t FROM st), tr AS (SELECT DISTINCT before AS a, node AS b FROM st WHERE before IS NOT NULL)"
 )
 RING = "list_contains(string_split(p_name, ' '), 'ring')"
-DOC = r"dl AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS at FROM documents WHERE lang = 'en'), dw AS (SELECT doc_id, at, doc_id * 1048576 + at AS number, regexp_split_to_array(lower(line), '[^\p{L}\p{N}]+') AS words FROM dl)"
+DOC = r"dl AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS line_no FROM documents WHERE lang = 'en'), dw AS (SELECT doc_id, line_no, doc_id * 1048576 + line_no AS number, regexp_split_to_array(lower(line), '[^\p{L}\p{N}]+') AS words FROM dl)"
 
 MOTIVE = "type:supplier(x), type:part(y), type:nation(z), word:ring(t), x -[supplies]-> y, x -[located]-> z, y =+> t"
 MOTIVE_SQL = f"{SP}, ans AS (SELECT s AS x, p AS y, s_nationkey AS z, p_partkey AS t FROM sp JOIN supplier ON s_suppkey = s JOIN part ON p_partkey = p WHERE {RING})"
@@ -137,8 +141,7 @@ WORKLOADS = [
         JOIN part ON p_brand = 'Brand#11' AND {RING})"""),
     Workload("ag_polytree", A.trade_dag, "type:order(o), type:supplier(s), flag=R(l), o -> l, s -> l, l -> p", f"""{LN},
         ans AS (SELECT l_orderkey AS o, l_suppkey AS s, line AS l, l_partkey AS p FROM ln WHERE l_returnflag = 'R')"""),
-    Workload("ag_child_any", A.supply_dag, "type:supplier(x), x -> y", f"""{SP},
-        ans AS (SELECT s AS x, p AS y FROM sp UNION SELECT s_suppkey, s_nationkey FROM supplier)"""),
+    Workload("ag_child_any", A.supply_dag, "type:supplier(x), type:part(y), x -> y", f"{SP}, ans AS (SELECT s AS x, p AS y FROM sp)"),
     Workload("ag_feature", A.supply_dag, "x -[located]-> y", "ans AS (SELECT s_suppkey AS x, s_nationkey AS y FROM supplier)"),
     Workload("ag_label_multi", A.geo_order_tree, "type:order(x), status=F(x), priority=1(x)", "ans AS (SELECT o_orderkey AS x FROM orders WHERE o_orderstatus = 'F' AND o_orderpriority LIKE '1%')"),
     Workload("ag_descendant_S", A.event_sequences, "error(x), signup(y), x =+> y", f"""{EV},
@@ -150,7 +153,7 @@ WORKLOADS = [
         cl AS (SELECT a, b FROM tr JOIN nd ON node = a AND t = 'signup' UNION SELECT cl.a, tr.b FROM cl JOIN tr ON tr.a = cl.b),
         ans AS (SELECT a AS x, b AS x2 FROM cl JOIN nd ON node = b AND t = 'signup')"""),
     Workload("ag_tree_ordered", A.document_trees, "lang=en(x), word:the(y), word:of(z), x -> y, x -> z", f"""{DOC},
-        ans AS (SELECT a.doc_id AS x, a.number AS y, b.number AS z FROM dw a JOIN dw b ON a.doc_id = b.doc_id AND a.at < b.at
+        ans AS (SELECT a.doc_id AS x, a.number AS y, b.number AS z FROM dw a JOIN dw b ON a.doc_id = b.doc_id AND a.line_no < b.line_no
         WHERE list_contains(a.words, 'the') AND list_contains(b.words, 'of'))""", lambda q: q.order("y", "z")),
     Workload("ag_conversation", A.conversation_sequences, "role:user(x), role:assistant(y), role:user(z), word:the(z), x -> y, y =+> z", r"""
         cv AS (SELECT *, conv_id * 1024 + turn AS number, row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS pos FROM conversations),
@@ -170,7 +173,7 @@ def queries() -> dict:
     out = {}
     for w in WORKLOADS:
         out[f"{w.name}_candidates"] = w.candidates
-        if w.query.edges and w.name != "ag_dag_on_seq":  # its links are pinned one by one as well: tested, too slow to check each time
+        if w.linked():
             out[f"{w.name}_links"] = w.links
     return out
 
@@ -179,6 +182,6 @@ def oracles() -> dict[str, str]:
     out = {}
     for w in WORKLOADS:
         out[f"{w.name}_candidates"] = w.candidates_sql()
-        if w.query.edges and w.name != "ag_dag_on_seq":
+        if w.linked():
             out[f"{w.name}_links"] = w.links_sql()
     return out

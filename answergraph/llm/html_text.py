@@ -1,16 +1,18 @@
 """Main text of web pages: rules for what is never text, and removal of subtrees that recur across a site.
 
-Every page is parsed once (tolerantly: void elements, implied end tags, unclosed and cut-off markup).  Each element
-outside the article has its subtree hashed; Spark counts each hash by host over different pages, and subtrees on many
-pages of a host are templates.  A page with an article (or main) element gives that element's text; of any other
-page the whole body counts, without its host's templates.  The article itself is never matched against templates,
-so copies of an article on one host do not delete each other.
+Every page is parsed once (tolerantly: void elements, implied end tags, unclosed and cut-off markup).  A page with an
+article (or main) element gives that element's text, any other page the whole body.  Within that, each element has
+its subtree hashed; Spark counts each hash by host over different articles (or main elements, or pages), and subtrees
+in many of them are templates, which every page of the host loses.  Equal articles count once, so copies of an
+article on one host do not delete each other.
 """
 
 from __future__ import annotations
 
 import html as entities
+import json
 import re
+import zlib
 
 import pyarrow as pa
 import xxhash
@@ -152,101 +154,164 @@ def parse(page: str) -> tuple[list, list[Element]]:
     return events, elements
 
 
-def hashes_of(events: list, elements: list[Element]) -> list[tuple[int, int]]:
-    """(element number, subtree hash) of the elements outside any article: a rolling hash over the events they span."""
+def regions_of(events: list, elements: list[Element], drop: bytearray) -> list[Element] | None:
+    """The elements that hold the page's text: articles, else main elements, else none (None: the whole body counts).
+
+    Articles in a main element stand for it only if one of them has at least as much text as it has outside of them;
+    shorter ones are teasers.  Articles outside of a main element that has text are none of the page's own.
+    """
+    size = [0]
+    for i, e in enumerate(events):
+        size.append(size[-1] + (len("".join(e.split())) if isinstance(e, str) and not drop[i] else 0))
+    length = lambda e: size[e.end] - size[e.start]
+    outer = [e for e in elements if e.main and not e.skip and (e.parent is None or e.parent.main != e.main)]
+    articles, mains = [e for e in outer if e.main == "article"], [e for e in outer if e.main == "main"]
+    if not any(map(length, mains)):
+        return articles or mains or None
+    inner = [e for e in articles if e.parent is not None and e.parent.main == "main"]
+    own = sum(map(length, mains)) - sum(map(length, inner))
+    return inner if inner and max(map(length, inner)) >= own else mains
+
+
+def pieces_of(events: list, elements: list[Element], page_hash: int = 0) -> tuple[list, list[tuple[int, int, int, int]]]:
+    """The text in pieces (None ends a block), and (subtree, unit, from, to) of the elements that may be templates.
+
+    A subtree is a rolling hash over the events it spans; from and to are the pieces in it.  Its unit is what it is
+    counted over: the outermost article around it, else the main element, else the page.  Such an article or main
+    element and what holds one is never a template itself, nor is a link or other inline element amid a block.
+    """
+    drop = bytearray(len(events) + 1)
+    for e in elements:
+        if e.skip:
+            drop[e.start:e.end] = b"\1" * (e.end - e.start)
+    regions = regions_of(events, elements, drop)
+    take = bytearray((b"\1" if regions is None else b"\0") * (len(events) + 1))
+    for e in regions or ():
+        take[e.start:e.end] = b"\1" * (e.end - e.start)
+    pieces, at = [], []
+    for i, e in enumerate(events):
+        at.append(len(pieces))
+        if isinstance(e, str):
+            if take[i] and not drop[i]:
+                pieces.append(e)
+        elif e[1] in BLOCK:
+            if pieces and pieces[-1] is not None:
+                pieces.append(None)
+        elif take[i] and e[1] in ("br", "td", "th", "img", "option"):
+            pieces.append(" ")
+    at.append(len(pieces))
+
+    unit: dict[Element, Element | None] = {}
+    holders = set()
+    for e in elements:  # parents come first
+        up = unit.get(e.parent) if e.parent is not None else None
+        if e.main and not e.skip and (e.parent is None or e.parent.main != e.main):
+            unit[e], up = e, e.parent
+            while up is not None and up not in holders:
+                holders.add(up)
+                up = up.parent
+        else:
+            unit[e] = up
+    shown, opens, shuts = [0], [True], [True] * (len(pieces) + 1)  # text so far; whether a block starts or ends here
+    for p in pieces:
+        shown.append(shown[-1] + bool(p and not p.isspace()))
+        opens.append(p is None or opens[-1] and p.isspace())
+    for k in range(len(pieces) - 1, -1, -1):
+        shuts[k] = pieces[k] is None or shuts[k + 1] and pieces[k].isspace()
+    inside = [
+        e for e in elements
+        if take[e.start] and not drop[e.start] and unit[e] is not e and e not in holders and e.tag not in ("html", "body", "head")
+        and shown[at[e.end]] > shown[at[e.start]] and (e.tag in BLOCK or opens[at[e.start]] and shuts[at[e.end]])
+    ]
+    if not inside:
+        return pieces, []
     prefix, powers = [0], [1]
     for e in events:
         one = xxhash.xxh64_intdigest(" ".join((e if isinstance(e, str) else "\0".join(e)).split()))
         prefix.append((prefix[-1] * BASE + one + 1) % PRIME)
         powers.append(powers[-1] * BASE % PRIME)
-    return [
-        (k, (prefix[e.end] - prefix[e.start] * powers[e.end - e.start]) % PRIME)
-        for k, e in enumerate(elements) if e.main != "article" and e.tag not in ("html", "body", "head") and e.end - e.start > 2
-    ]
+    span = lambda e: (prefix[e.end] - prefix[e.start] * powers[e.end - e.start]) % PRIME
+    units = {e: span(e) for e in {unit[e] for e in inside} if e is not None}
+    return pieces, [(span(e), units.get(unit[e], page_hash), at[e.start], at[e.end]) for e in inside]
 
 
-def text_of(events: list, elements: list[Element], templates: frozenset = frozenset()) -> str:
-    """Blocks of the article, the main element or the body, one a line."""
-    kinds = {e.main for e in elements if not e.skip}
-    want = "article" if "article" in kinds else "main" if "main" in kinds else ""
-    drop = bytearray(len(events) + 1)
-    take = bytearray(len(events) + 1)
-    if not want:
-        take = bytearray(b"\1") * (len(events) + 1)
-    for e in elements:
-        if e.skip:
-            drop[e.start:e.end] = b"\1" * (e.end - e.start)
-        elif want and e.main == want and (e.parent is None or e.parent.main != want):
-            take[e.start:e.end] = b"\1" * (e.end - e.start)
-    if templates and not want:
-        for k, h in hashes_of(events, elements):
-            if h in templates:
-                drop[elements[k].start:elements[k].end] = b"\1" * (elements[k].end - elements[k].start)
+def joined(pieces: list, spans=()) -> str:
+    """Blocks of the pieces outside the spans, one a line."""
+    pieces = list(pieces)
+    for start, end in spans:
+        pieces[start:end] = [None if p is None else "" for p in pieces[start:end]]
     blocks, run = [], []
-
-    def flush():
-        if run:
+    for p in [*pieces, None]:
+        if p is not None:
+            run.append(p)
+        elif run:
             block = " ".join(entities.unescape("".join(run)).split())
             if block:
                 blocks.append(block)
             run.clear()
-
-    for i, e in enumerate(events):
-        if isinstance(e, str):
-            if take[i] and not drop[i]:
-                run.append(e)
-        elif e[1] in BLOCK:
-            flush()
-        elif e[1] in ("br", "td", "th", "img", "option"):
-            run.append(" ")
-    flush()
     return "\n".join(blocks)
 
 
+def text_of(events: list, elements: list[Element], templates: frozenset = frozenset()) -> str:
+    """Text of the page's articles, main element or body without these templates."""
+    pieces, found = pieces_of(events, elements)
+    return joined(pieces, [(start, end) for subtree, _, start, end in found if subtree in templates])
+
+
+def packed(pieces: list) -> bytes:
+    """Pieces as they are written and shuffled: compressed one page at a time, since shuffles compress little."""
+    return zlib.compress(json.dumps(pieces, ensure_ascii=False, separators=(",", ":")).encode("utf-8", "surrogatepass"))
+
+
+def unpacked(data: bytes) -> list:
+    return json.loads(zlib.decompress(data).decode("utf-8", "surrogatepass"))
+
+
+FOUND = "array<struct<subtree:bigint,unit:bigint,first:int,last:int>>"
+
+
 def page_batches():
+    found_type = pa.list_(pa.struct([("subtree", pa.int64()), ("unit", pa.int64()), ("first", pa.int32()), ("last", pa.int32())]))
+
     def run(batches):
         part, row = TaskContext.get().partitionId(), 0
         for batch in batches:
-            cols: list[list] = [[] for _ in range(8)]
+            cols: list[list] = [[] for _ in range(7)]
             for page_id, url, page in zip(*(batch.column(c).to_pylist() for c in ("page_id", "url", "html"))):
-                events, elements = parse(page or "")
-                whole = any(e.main for e in elements)
-                found = sorted({h for _, h in hashes_of(events, elements)})
-                values = (
-                    (part << 40) + row, page_id, url, host_of(url), xxhash.xxh64_intdigest(page or "") >> 1,
-                    text_of(events, elements) if whole else None, None if whole else page or "", found,
-                )
-                for col, value in zip(cols, values):
+                page_hash = xxhash.xxh64_intdigest(page or "") >> 1
+                pieces, found = pieces_of(*parse(page or ""), page_hash)
+                for col, value in zip(cols, ((part << 40) + row, page_id, url, host_of(url), page_hash, packed(pieces), found)):
                     col.append(value)
                 row += 1
-            kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()))
+            kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.binary(), found_type)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(c, k) for c, k in zip(cols, kinds)], names=["row", "page_id", "url", "host", "page_hash", "text", "html", "subtrees"]
+                [pa.array(c, k) for c, k in zip(cols, kinds)], names=["row", "page_id", "url", "host", "page_hash", "pieces", "found"]
             )
 
     return run
 
 
-def body_batches():
+def text_batches():
     def run(batches):
         for batch in batches:
-            texts = []
-            for page, known in zip(batch.column("html").to_pylist(), batch.column("templates").to_pylist()):
-                texts.append(text_of(*parse(page), templates=frozenset(known or ())))
+            texts = [
+                joined(unpacked(pieces), [(s["first"], s["last"]) for s in spans or ()])
+                for pieces, spans in zip(batch.column("pieces").to_pylist(), batch.column("spans").to_pylist())
+            ]
             yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
 
     return run
 
 
 def site_templates(parsed: DataFrame) -> DataFrame:
-    """(host, subtree) of the subtrees on many different pages of a host.
+    """(host, subtree) of the subtrees in many different units (articles, main elements, pages) of a host.
 
-    Equal pages count once.  Each (host, subtree, page) is made distinct before it is counted, and counts are combined
+    Equal units count once.  Each (host, subtree, unit) is made distinct before it is counted, and counts are combined
     before the shuffle, so neither a large host nor a ubiquitous subtree gathers in one task.
     """
-    pages = parsed.groupBy("host", "page_hash").agg(F.first("subtrees").alias("subtrees"))
-    sizes = pages.groupBy("host").agg(F.count("*").alias("pages"))
-    counts = pages.select("host", F.explode("subtrees").alias("subtree")).groupBy("host", "subtree").agg(F.count("*").alias("n"))
+    sizes = parsed.select("host", "page_hash").distinct().groupBy("host").agg(F.count("*").alias("pages"))
+    units = parsed.select("host", F.explode("found").alias("f")).select("host", "f.subtree", "f.unit").distinct()
+    counts = units.groupBy("host", "subtree").agg(F.count("*").alias("n"))
     return counts.where(F.col("n") >= MIN_PAGES).join(sizes, "host").where(F.col("n") >= MIN_SHARE * F.col("pages")).select("host", "subtree")
 
 
@@ -259,14 +324,14 @@ def main_texts(pages: DataFrame) -> DataFrame:
     """
     scratch = Scratch(pages.sparkSession, "html")
     pages = fit_columns(pages, {"page_id": "long", "url": "string", "html": "string"})
-    schema = "row long, page_id long, url string, host string, page_hash long, text string, html string, subtrees array<long>"
+    schema = f"row long, page_id long, url string, host string, page_hash long, pieces binary, found {FOUND}"
     parsed = scratch.save(pages.mapInArrow(page_batches(), schema), "parsed")
-    templates = scratch.save(site_templates(parsed.select("host", "page_hash", "subtrees")), "templates")
-    bare = parsed.where("html is not null").select("row", "page_id", "url", "host", "html", "subtrees")
+    templates = scratch.save(site_templates(parsed), "templates")
     # a page's own templates: no more than it has elements
-    own = bare.select("row", "host", F.explode("subtrees").alias("subtree")).join(templates, ["host", "subtree"]).groupBy("row").agg(F.collect_list("subtree").alias("templates"))
-    rest = bare.join(own, "row", "left").select("page_id", "url", "html", "templates").mapInArrow(body_batches(), "page_id long, url string, text string")
-    out = parsed.where("html is null").select("page_id", "url", "text").unionByName(rest)
+    own = parsed.select("row", "host", F.explode("found").alias("f")).select("row", "host", "f.*").join(templates, ["host", "subtree"])
+    own = own.groupBy("row").agg(F.collect_list(F.struct("first", "last")).alias("spans"))
+    out = parsed.select("row", "page_id", "url", "pieces").join(own, "row", "left").select("page_id", "url", "pieces", "spans")
+    out = out.mapInArrow(text_batches(), "page_id long, url string, text string")
     return out.withColumn("n_chars", F.length("text").cast("long"))
 
 

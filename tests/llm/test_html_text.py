@@ -54,3 +54,27 @@ def test_given_pages(spark):
         body = re.search(r"<article>(.*?)(?:</article>|\Z)", r.html, re.S).group(1)
         want = [" ".join(entities.unescape(re.sub(r"<[^>]*(>|$)", " ", b)).split()) for b in re.split(r"</?(?:p|h1)>", body)]
         assert got[r.page_id] == "\n".join(b for b in want if b)
+
+
+def test_templates_inside_articles_and_main(spark):
+    box = "<div class='x'><p>Get our letter</p></div>"
+    rows = [(i, f"http://a.example/{i}", f"<nav>n</nav><article><h1>T{i}</h1><p>own {i}</p>{box}</article>") for i in range(20)]
+    rows += [(100 + i, f"http://a.example/m{i}", f"<main><p>main {i}</p>{box}</main>") for i in range(20)]
+    rows += [(400 + i, f"http://d.example/{i}", f"<article><p>a <a href='/p'>Paris</a> of {i}</p><span>More</span></article>") for i in range(20)]
+    # copies of an article, in the same and in different surroundings, stay whole; so do those of a main element
+    rows += [(200 + i, f"http://b.example/{i}", f"<p>page {i}</p><div><article><p>same</p><p>text</p></article></div>") for i in range(30)]
+    rows += [(300 + i, f"http://c.example/{i}", f"<p>page {i}</p><main><p>same</p><p>text</p></main>") for i in range(30)]
+    by = {r.page_id: r.text for r in main_texts(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(5)).collect()}
+    assert all(by[i] == f"T{i}\nown {i}" and by[100 + i] == f"main {i}" for i in range(20))
+    assert all(by[400 + i] == f"a Paris of {i}" for i in range(20))
+    assert all(by[200 + i] == by[300 + i] == "same\ntext" for i in range(30))
+
+
+@pytest.mark.parametrize("page, want", [
+    ("<main><p>A long story of its own</p><article>short</article><article>brief</article></main>", "A long story of its own\nshort\nbrief"),
+    ("<main><p>A long story of its own</p></main><section><article>teaser, however long it may be</article></section>", "A long story of its own"),
+    ("<main><p>aside</p><article><p>The story itself</p></article></main>", "The story itself"),
+    ("<main></main><article>a</article>", "a"),
+])
+def test_teasers_do_not_replace_main(page, want):
+    assert text(page) == want

@@ -77,6 +77,30 @@ def test_vectors(spark):
     assert near_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>, label int")).count() == 0
 
 
+def dense(n, pairs, cosine=0.9, size=64, seed=5):
+    """n vectors of one label with that mean cosine, and planted pairs at cosine 0.983."""
+    rng = np.random.default_rng(seed)
+    x = rng.normal(size=(n, size)) / np.sqrt(size)
+    x = np.sqrt(1 - cosine) * x + np.sqrt(cosine) * np.eye(size)[0]
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    off = rng.normal(size=(pairs, size))
+    off -= (off * x[:pairs]).sum(1, keepdims=True) * x[:pairs]
+    off /= np.linalg.norm(off, axis=1, keepdims=True)
+    return np.concatenate([x, 0.983 * x[:pairs] + np.sqrt(1 - 0.983**2) * off])
+
+
+def test_dense_label(spark):
+    import pandas as pd
+
+    x = dense(12000, 300)
+    table = pd.DataFrame({"vec_id": range(len(x)), "embedding": x.tolist(), "label": 1})
+    docs = spark.createDataFrame(table, "vec_id long, embedding array<double>, label int")
+    for options, least in (({}, 300), ({"all_pairs": 1000}, 297)):
+        got = {r.vec_id: r for r in near_vectors(docs, **options).collect()}
+        found = sum(got[12000 + i].component_id == got[i].component_id for i in range(300))
+        assert found >= least, (options, found)
+
+
 def test_toxicity_learns_and_scores_all(spark):
     rng = random.Random(1)
     rows, labels = [], []

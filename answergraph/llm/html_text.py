@@ -22,8 +22,8 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, fit_columns, table
 
-#: A subtree is a template if so many different pages of the host hold it, and at least this share of them.
-MIN_PAGES, MIN_SHARE = 10, 0.1
+#: A subtree is a template if so many different articles, main elements or pages of the host hold it, whatever the host's size.
+MIN_PAGES = 5
 
 # Fixed names of HTML elements by their role in the standard.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -276,16 +276,16 @@ def page_batches():
     def run(batches):
         part, row = TaskContext.get().partitionId(), 0
         for batch in batches:
-            cols: list[list] = [[] for _ in range(7)]
+            cols: list[list] = [[] for _ in range(6)]
             for page_id, url, page in zip(*(batch.column(c).to_pylist() for c in ("page_id", "url", "html"))):
                 page_hash = xxhash.xxh64_intdigest(page or "") >> 1
                 pieces, found = pieces_of(*parse(page or ""), page_hash)
-                for col, value in zip(cols, ((part << 40) + row, page_id, url, host_of(url), page_hash, packed(pieces), found)):
+                for col, value in zip(cols, ((part << 40) + row, page_id, url, host_of(url), packed(pieces), found)):
                     col.append(value)
                 row += 1
-            kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.binary(), found_type)
+            kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary(), found_type)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(c, k) for c, k in zip(cols, kinds)], names=["row", "page_id", "url", "host", "page_hash", "pieces", "found"]
+                [pa.array(c, k) for c, k in zip(cols, kinds)], names=["row", "page_id", "url", "host", "pieces", "found"]
             )
 
     return run
@@ -309,10 +309,9 @@ def site_templates(parsed: DataFrame) -> DataFrame:
     Equal units count once.  Each (host, subtree, unit) is made distinct before it is counted, and counts are combined
     before the shuffle, so neither a large host nor a ubiquitous subtree gathers in one task.
     """
-    sizes = parsed.select("host", "page_hash").distinct().groupBy("host").agg(F.count("*").alias("pages"))
     units = parsed.select("host", F.explode("found").alias("f")).select("host", "f.subtree", "f.unit").distinct()
     counts = units.groupBy("host", "subtree").agg(F.count("*").alias("n"))
-    return counts.where(F.col("n") >= MIN_PAGES).join(sizes, "host").where(F.col("n") >= MIN_SHARE * F.col("pages")).select("host", "subtree")
+    return counts.where(F.col("n") >= MIN_PAGES).select("host", "subtree")
 
 
 def main_texts(pages: DataFrame) -> DataFrame:
@@ -324,7 +323,7 @@ def main_texts(pages: DataFrame) -> DataFrame:
     """
     scratch = Scratch(pages.sparkSession, "html")
     pages = fit_columns(pages, {"page_id": "long", "url": "string", "html": "string"})
-    schema = f"row long, page_id long, url string, host string, page_hash long, pieces binary, found {FOUND}"
+    schema = f"row long, page_id long, url string, host string, pieces binary, found {FOUND}"
     parsed = scratch.save(pages.mapInArrow(page_batches(), schema), "parsed")
     templates = scratch.save(site_templates(parsed), "templates")
     # a page's own templates: no more than it has elements

@@ -78,3 +78,13 @@ def test_templates_inside_articles_and_main(spark):
 ])
 def test_teasers_do_not_replace_main(page, want):
     assert text(page) == want
+
+
+def test_templates_of_small_hosts_and_sections(spark):
+    box = "<div><p>About us</p></div>"
+    rows = [(i, f"http://small.example/{i}", f"<body>{box}<p>own {i}</p></body>") for i in range(5)]
+    rows += [(100 + i, f"http://few.example/{i}", f"<body>{box}<p>own {i}</p></body>") for i in range(4)]
+    rows += [(1000 + i, f"http://large.example/{i}", f"<body><p>own {i}</p>{box if i < 12 else ''}</body>") for i in range(400)]
+    by = {r.page_id: r.text for r in main_texts(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(by[i] == f"own {i}" for i in range(5)) and all(by[100 + i] == f"About us\nown {i}" for i in range(4))
+    assert all(by[1000 + i] == f"own {i}" for i in range(400))

@@ -227,8 +227,9 @@ def find(text: str, make: Surrogates) -> list[tuple[int, int, str, str, str]]:
 
     if "@" in text:
         scan(EMAIL, "email", make.email)
-    if re.search(r"\d", text):
+    if ":" in text or "=" in text:
         scan(SECRET, "secret", make.secret, 1)
+    if re.search(r"\d", text):
         for pattern, kind, build in (
             (CLOUD_KEY, "cloud_key", make.cloud_key), (IBAN, "iban", make.iban), (IPV4, "ipv4", make.ipv4), (SSN, "ssn", make.ssn),
             (CARD, "card", make.card), (PHONE, "phone", make.phone),

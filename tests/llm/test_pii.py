@@ -71,3 +71,8 @@ def test_rows(spark):
     assert got[0].text == got[1].text != rows[0][1] and got[2].text.lower() == got[0].text + "!" and got[0].entities == 5
     assert got[3].text is None and got[4].text == "" and collisions(out).isEmpty()
     assert surrogates(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_secret_without_digits():
+    new = swap("password: correcthorsebattery")
+    assert re.fullmatch(r"password: [a-z]{19}", new) and "correcthorse" not in new

@@ -45,6 +45,7 @@ PHONE = re.compile(r"(?<![\w.+])(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\)[ .-]?|\d{2,4}
 CLOUD_KEY = re.compile(r"(?<!\w)(?:AKIA|ASIA)[A-Z0-9]{16}(?!\w)", re.A)
 SECRET = re.compile(r"(?i:\b(?:token|secret|api[_-]?key|access[_-]?key|password|passwd|pwd|auth))[\"']?\s*[:=]\s*[\"']?([A-Za-z0-9_\-+/=.]{8,})(?<![.])", re.A)
 NAME = r"[^\W\d_a-zß-öø-ÿа-я][^\W\d_]*(?:-[^\W\d_]+)?"
+WORDS = re.compile(r"[^\W\d_]+(?:-[^\W\d_]+)*")
 TITLED = re.compile(rf"\b({'|'.join(TITLES)})\.?[ \t]+({NAME}(?:[ \t]+{NAME}){{0,2}})")
 PAIRED = re.compile(rf"\b({'|'.join(GENDER)})[ \t]+({NAME})")
 
@@ -238,18 +239,28 @@ def find(text: str, make: Surrogates) -> list[tuple[int, int, str, str, str]]:
         if "::" in text or text.count(":") > 6:
             scan(IPV6, "ipv6", make.ipv6)
 
+    known: dict[str, tuple[str, str]] = {}
+
     def name(start: int, words: str, gender: str) -> None:
         for k, m in enumerate(re.finditer(NAME, words)):
             own = m.group()
             new = make.given(own, gender) or make.surname(own)
             if new != own:
-                found.append((start + m.start(), start + m.end(), "given_name" if own in GENDER else "surname", own, new))
+                kind = "given_name" if own in GENDER else "surname"
+                found.append((start + m.start(), start + m.end(), kind, own, new))
+                if len(own) > 1 and own not in TITLES:  # an initial or a title is no name to look for
+                    known[own] = kind, new
 
     if any(t in text for t in TITLES):
         for m in TITLED.finditer(text):
             name(m.start(2), m.group(2), TITLES[m.group(1)])
     for m in PAIRED.finditer(text) if re.search(rf"(?:{'|'.join(GENDER)})[ \t]", text) else ():
         name(m.start(), m.group(), GENDER[m.group(1)][1])
+    for m in WORDS.finditer(text) if known else ():  # all mentions of these names, alone too
+        for w in (m,) if m.group() in known else re.finditer(r"[^-]+", m.group()):
+            if (own := w.group()) in known:
+                start = m.start() + (w.start() if w is not m else 0)
+                found.append((start, start + len(own), known[own][0], own, known[own][1]))
     found.sort(key=lambda e: (e[0], -e[1]))  # the kinds found first stay first where spans are equal
     out, end = [], 0
     for e in found:

@@ -76,3 +76,13 @@ def test_rows(spark):
 def test_secret_without_digits():
     new = swap("password: correcthorsebattery")
     assert re.fullmatch(r"password: [a-z]{19}", new) and "correcthorse" not in new
+
+
+def test_later_mentions_of_names():
+    new = swap("Weber rang. Mrs Anna Weber called. Weber's dog said (Weber) ... Anna agreed, Webern and annals stay, Anna-Weber.")
+    first, last = re.search(r"Mrs (\w+) (\w+) called", new).groups()
+    assert first != "Anna" and last != "Weber"
+    assert new == f"{last} rang. Mrs {first} {last} called. {last}'s dog said ({last}) ... {first} agreed, Webern and annals stay, {first}-{last}."
+    new = swap("Frau Müller-Lüd kam. Müller-Lüd ging. Dr W Weber. W stays")
+    assert "Müller" not in new and new.endswith("W stays")
+    assert swap("Mr Weber wrote Weber@corp.org").split("wrote ")[1].count("@") == 1

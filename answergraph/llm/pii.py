@@ -28,6 +28,8 @@ GIVEN = {
     ("cyrillic", "f"): "Анна Вера Дарья Елена Ирина Мария Наталья Ольга Светлана Татьяна".split(),
     ("cyrillic", "m"): "Александр Алексей Андрей Борис Виктор Дмитрий Иван Михаил Николай Сергей".split(),
 }
+# Country codes of two digits; 1 and 7 have one, all others three.
+COUNTRY_CODES = frozenset("20 27 30 31 32 33 34 36 39 40 41 43 44 45 46 47 48 49 51 52 53 54 55 56 57 58 60 61 62 63 64 65 66 81 82 84 86 90 91 92 93 94 95 98".split())
 TITLES = {"Mr": "m", "Mrs": "f", "Ms": "f", "Miss": "f", "Herr": "m", "Herrn": "m", "Frau": "f", "Mme": "f", "Mlle": "f", "Monsieur": "m", "Madame": "f", "Señor": "m", "Señora": "f", "Sr": "m", "Sra": "f", "Dr": "", "Prof": ""}
 ALPHABETS = ["aeiou", "bcdfghjklmnpqrstvwxyz", "áéíóúàèìòùâêîôûäëïöü", "ñçšžčćđ", "аеиоуыэюя", "бвгджзйклмнпрстфхцчшщ", "αεηιουω", "βγδζθκλμνξπρστφχψ", "0123456789"]
 CLASS_OF = {c: i for i, alphabet in enumerate(ALPHABETS) for c in alphabet}
@@ -171,14 +173,26 @@ class Surrogates:
         digits = "".join(c for c in text if c.isdigit())
         if not 7 <= len(digits) <= 15 or len(set(digits)) < 3:
             return None
-        m = re.match(r"\+(\d{1,3})[ .(-]", text)
-        code = m.group(1) if m else digits[:1] if text.startswith("+1") or len(digits) == 11 and digits[0] == "1" else ""
-        own = digits[len(code):]
+        code, own = self.phone_parts(text)
+        first = "23456789" if not code and len(own) == 11 else "123456789"  # eleven digits from 1 on have a country code
         if code in ("", "1") and len(own) == 10:  # the same number with and without its country code
             kinds = [("01" if c in "01" else "23456789") if i in (0, 3) else DIGITS for i, c in enumerate(own)]
-            return own, self.refill(text, code + self.classes(own, kinds, "phone1"))
-        kinds = [("0" if c == "0" else "123456789") if i == 0 else DIGITS for i, c in enumerate(own)]
-        return f"{code}-{own}", self.refill(text, code + self.classes(own, kinds, f"phone{code}"))
+            return self.phone_form(text), self.refill(text, code + self.classes(own, kinds, "phone1"))
+        kinds = [("0" if c == "0" else first) if i == 0 else DIGITS for i, c in enumerate(own)]
+        return self.phone_form(text), self.refill(text, code + self.classes(own, kinds, f"phone{code}"))
+
+    def phone_parts(self, text: str) -> tuple[str, str]:
+        """Country code and the rest of the digits, however they are separated."""
+        digits = "".join(c for c in text if c.isdigit())
+        if text.startswith("+"):
+            size = 1 if digits[0] in "17" else 2 if digits[:2] in COUNTRY_CODES else 3
+        else:
+            size = int(len(digits) == 11 and digits[0] == "1")
+        return digits[:size], digits[size:]
+
+    def phone_form(self, text: str) -> str:
+        code, own = self.phone_parts(text)
+        return own if code in ("", "1") and len(own) == 10 else f"{code}-{own}"
 
     def cloud_key(self, text: str) -> tuple[str, str]:
         return text, text[:4] + self.classes(text[4:], [DIGITS if c.isdigit() else UPPER for c in text[4:]], "cloud")
@@ -282,7 +296,7 @@ def replace_batches(key: str, columns: list[str]):
                 for start, end, kind, canonical, surrogate in find(text, make) if text else ():
                     parts += [text[at:start], surrogate]
                     at = end
-                    image = surrogate.lower() if kind == "email" else surrogate if kind in ("given_name", "surname", "secret", "cloud_key", "ipv4", "ipv6") else "".join(filter(str.isalnum, surrogate))
+                    image = surrogate.lower() if kind == "email" else make.phone_form(surrogate) if kind == "phone" else surrogate if kind in ("given_name", "surname", "secret", "cloud_key", "ipv4", "ipv6") else "".join(filter(str.isalnum, surrogate))
                     spans.append({"kind": kind, "start": start, "length": end - start, "surrogate": surrogate, "entity": make.digest(kind, canonical), "image": make.digest(kind, image)})
                 texts.append("".join([*parts, text[at:]]) if spans else text)
                 lists.append(spans)
@@ -296,9 +310,9 @@ def collisions(found: DataFrame) -> DataFrame:
     """Surrogates that stand for more than one entity: kind, image, n.  Empty unless something is broken.
 
     Entities are made distinct first and combined before the shuffle, so a frequent entity is one row.  Phone numbers
-    are left to their permutation: one number may be written with or without its country code.
+    count in one form, by country code and the other digits.
     """
-    pairs = found.select(F.explode("_entities").alias("e")).select("e.kind", "e.entity", "e.image").where("kind <> 'phone'").distinct()
+    pairs = found.select(F.explode("_entities").alias("e")).select("e.kind", "e.entity", "e.image").distinct()
     return pairs.groupBy("kind", "image").agg(F.count("*").alias("n")).where("n > 1")
 
 

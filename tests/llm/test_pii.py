@@ -86,3 +86,19 @@ def test_later_mentions_of_names():
     new = swap("Frau Müller-Lüd kam. Müller-Lüd ging. Dr W Weber. W stays")
     assert "Müller" not in new and new.endswith("W stays")
     assert swap("Mr Weber wrote Weber@corp.org").split("wrote ")[1].count("@") == 1
+
+
+def test_phone_forms(spark):
+    digits = lambda x: re.sub(r"\D", "", x)
+    plain, spaced = swap("+4915112345678"), swap("+49 151 12345678")
+    assert digits(plain) == digits(spaced) != "4915112345678" and plain.startswith("+49")
+    assert digits(swap("+1 (755) 555-9729"))[1:] == digits(swap("755-555-9729"))
+    for n in range(300):
+        for number in (f"+49 {151 + n} 12345678", f"+4{n % 10} 30 123 4{n:03d}", f"030 1234 5{n:03d}", f"2345 678 9{n:03d}"):
+            made = M.phone(number)
+            assert made and M.phone_parts(made[1])[0] == M.phone_parts(number)[0] and made[0] == M.phone_form(number)
+    docs = spark.createDataFrame([(i, f"call +49 {151 + i} 12345678 or +49{151 + i}12345678") for i in range(50)], "doc_id long, text string")
+    out = surrogates(docs)
+    assert collisions(out).isEmpty()
+    clash = out.selectExpr("transform(_entities, e -> named_struct('kind', e.kind, 'entity', e.start + doc_id * 1000L, 'image', 1L)) AS _entities")
+    assert not collisions(clash).isEmpty()

@@ -14,15 +14,17 @@ import zlib
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import fit_columns, table
+from .common import Scratch, fit_columns, table
 from .words import WordHasher, mix, not_letters
 
 BUCKETS, DIM, FILTERS, WIDTHS = 1 << 18, 8, 12, (1, 2, 3)
 HEADS = (4, 5, 6)
-#: At most so many labelled rows of each class are learnt from: the documented bound of the training sample.
-SAMPLE_TOXIC, SAMPLE_CLEAN = 3000, 7000
+#: At most so many labelled rows of each class, and bytes of text in all, are learnt from: the documented bound of the
+#: training sample.
+SAMPLE_TOXIC, SAMPLE_CLEAN, SAMPLE_BYTES = 3000, 7000, 64 << 20
 EPOCHS, BATCH = 8, 32
 FOLDS, HELD_OUT, CALIBRATION = 5, 0, 4
 
@@ -72,22 +74,28 @@ class ConvText:
         x[rows[:, 0] < 0] = 0
         return x
 
-    def maps(self, x: np.ndarray) -> list[np.ndarray]:
+    def maps(self, x: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
+        """Responses of each filter at each word; -inf where its window would reach beyond a text's own blanks."""
         out = []
         for k, w, b in zip(WIDTHS, self.conv, self.bias):
             z = x @ w[0]
             for j in range(1, k):
                 z[:-j] += x[j:] @ w[j]
-            out.append(z + b)
+            z += b
+            for j in range(1, k):
+                z[ends - j] = -np.inf
+            out.append(z)
         return out
 
     def logits(self, rows: list[np.ndarray]) -> np.ndarray:
+        """In double precision, so that a text's value does not depend on the texts around it."""
         packed, starts = self.pack(rows)
-        pooled = [np.maximum(np.maximum.reduceat(z, starts, axis=0), 0) for z in self.maps(self.embed(packed))]
-        return np.concatenate(pooled, axis=1) @ self.out + self.const
+        maps = self.maps(self.embed(packed).astype(np.float64), np.append(starts[1:], len(packed)))
+        pooled = [np.maximum(np.maximum.reduceat(z, starts, axis=0), 0) for z in maps]
+        return np.concatenate(pooled, axis=1) @ self.out + float(self.const)
 
     def scores(self, rows: list[np.ndarray]) -> np.ndarray:
-        return 1 / (1 + np.exp(-np.clip(self.logits(rows).astype(np.float64) - self.shift, -500, 500)))
+        return 1 / (1 + np.exp(-np.clip(self.logits(rows) - self.shift, -500, 500)))
 
     def fit(self, rows: list[np.ndarray], labels: np.ndarray, seed: int = 11) -> None:
         rng = np.random.default_rng(seed)
@@ -101,7 +109,7 @@ class ConvText:
                 packed, starts = self.pack([rows[i] for i in pick])
                 x = self.embed(packed)
                 ends = np.append(starts[1:], len(packed))
-                maps = self.maps(x)
+                maps = self.maps(x, ends)
                 where = [np.stack([s + z[s:e].argmax(axis=0) for s, e in zip(starts, ends)]) for z in maps]
                 tops = [np.take_along_axis(z, w, axis=0) for z, w in zip(maps, where)]
                 pooled = np.concatenate([np.maximum(t, 0) for t in tops], axis=1)
@@ -140,7 +148,7 @@ class ConvText:
     def calibrate(self, rows: list[np.ndarray], labels: np.ndarray, langs: list[str | None]) -> None:
         if not len(rows) or labels.min() == labels.max():
             return
-        raw = np.concatenate([self.logits(rows[i:i + 256]) for i in range(0, len(rows), 256)]).astype(np.float64)
+        raw = np.concatenate([self.logits(rows[i:i + 256]) for i in range(0, len(rows), 256)])
         self.shift = best_cut(raw, labels)
         for lang in sorted({x for x in langs if x}):
             own = np.array([x == lang for x in langs])
@@ -159,7 +167,7 @@ def best_cut(raw: np.ndarray, labels: np.ndarray) -> float:
     return float((raw[order][at] + low[at]) / 2)
 
 
-def train(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> ConvText:
+def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample_bytes: int = SAMPLE_BYTES) -> ConvText:
     """Fit on labelled rows outside the held-out fold.  Without labels of both classes the prior decides alone."""
     ids = fit_columns(labels, {"doc_id": "long", label: "int"}).where(
         (F.crc32(F.col("doc_id").cast("string")) % FOLDS != HELD_OUT) & F.col(label).isin(0, 1)
@@ -170,8 +178,12 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> ConvText:
     ]
     chosen = F.broadcast(ranked[0].unionByName(ranked[1]))  # at most SAMPLE_TOXIC + SAMPLE_CLEAN rows of two numbers
     rows = fit_columns(docs, {"doc_id": "long", "text": "string", "lang": "string"}).join(chosen, "doc_id")
-    sample = rows.groupBy("doc_id").agg(F.min_by(F.struct("text", "lang", "label"), F.struct("text", "lang")).alias("r")).select("doc_id", "r.*").toArrow()
-    sample = sample.sort_by("doc_id")
+    sample = rows.groupBy("doc_id").agg(F.min_by(F.struct("text", "lang", "label"), F.struct("text", "lang")).alias("r")).select("doc_id", "r.*")
+    scratch = Scratch(docs.sparkSession, "toxicity")
+    sample = scratch.save(sample, "sample")
+    upto = F.sum(F.octet_length(F.coalesce("text", F.lit("")))).over(W.orderBy(F.xxhash64("doc_id"), "doc_id"))  # a number for each sampled row
+    within = sample.select("doc_id", upto.alias("upto")).where(F.col("upto") <= sample_bytes).select("doc_id")
+    sample = sample.join(F.broadcast(within), "doc_id").toArrow().sort_by("doc_id")
     net, featurize = ConvText(), Featurizer()
     y = np.array(sample.column("label").to_pylist(), dtype=np.float32)
     if not len(y) or y.min() == y.max():

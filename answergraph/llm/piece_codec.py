@@ -77,6 +77,8 @@ class PieceModel:
         self.unknown = self.kinds.index(UNKNOWN)
         self.bytes = {int(p[1:-1], 16): i for i, p in enumerate(self.pieces) if self.kinds[i] == BYTE}
         self.longest = max(len(self.pieces[i]) for i in usable)
+        if self.longest >= SPAN or len(self.pieces) >= 1 << 25:
+            raise ValueError(f"a piece has {self.longest} characters or the model {len(self.pieces)} pieces: more than edges have room for")
         letters = sorted({c for i in usable for c in self.pieces[i]})
         # ranks of characters: 0 ends a word, the highest is any character that no piece has
         self.codes = np.array([ord(c) for c in letters], dtype=np.uint32)
@@ -136,17 +138,21 @@ def find_edges(model: PieceModel, ranks: np.ndarray) -> tuple[np.ndarray, np.nda
     return packed >> 32, packed >> 25 & 127, packed & (1 << 25) - 1
 
 
+#: Spans are kept as start * SPAN + size, in one number.
+SPAN = 128
+
+
 class Edges:
     def __init__(self, start, size, piece):
-        self.key, self.piece = start * 64 + size, piece
+        self.key, self.piece = start * SPAN + size, piece
 
     def at(self, start: np.ndarray, size: np.ndarray) -> np.ndarray:
         """The piece on each span, -1 where there is none."""
         if not len(self.key):
             return np.full(len(start), -1)
-        key = start * 64 + size
+        key = start * SPAN + size
         i = np.minimum(np.searchsorted(self.key, key), len(self.key) - 1)
-        return np.where((self.key[i] == key) & (size < 64), self.piece[i], -1)
+        return np.where((self.key[i] == key) & (size < SPAN), self.piece[i], -1)
 
 
 def relax_merges(model: PieceModel, edges: Edges, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -188,8 +194,8 @@ def relax_merges(model: PieceModel, edges: Edges, starts: np.ndarray, ends: np.n
 
 def relax_long(model: PieceModel, edges: Edges, start: int, end: int) -> list[int]:
     """The same in one long word, with a heap."""
-    span = edges.key[np.searchsorted(edges.key, start * 64):np.searchsorted(edges.key, end * 64)]
-    own = edges.piece[np.searchsorted(edges.key, start * 64):np.searchsorted(edges.key, end * 64)]
+    span = edges.key[np.searchsorted(edges.key, start * SPAN):np.searchsorted(edges.key, end * SPAN)]
+    own = edges.piece[np.searchsorted(edges.key, start * SPAN):np.searchsorted(edges.key, end * SPAN)]
     rank = dict(zip(span.tolist(), model.rank[own].tolist()))
     after = {i: i + 1 for i in range(start, end)}
     before = {i + 1: i for i in range(start, end)}
@@ -198,7 +204,7 @@ def relax_long(model: PieceModel, edges: Edges, start: int, end: int) -> list[in
     def offer(i):
         j = after.get(i)
         k = after.get(j)
-        if k is not None and k - i < 64 and (r := rank.get(i * 64 + k - i)) is not None:
+        if k is not None and k - i < SPAN and (r := rank.get(i * SPAN + k - i)) is not None:
             heapq.heappush(heap, (-r, i, j, k))
 
     for i in range(start, end):
@@ -217,10 +223,10 @@ def relax_long(model: PieceModel, edges: Edges, start: int, end: int) -> list[in
 
 def relax_path(model: PieceModel, edges: Edges, start: int, end: int) -> list[int]:
     """Unigram: the best-scored path of edges through a word; a character without a piece costs more than any edge."""
-    lo, hi = np.searchsorted(edges.key, (start * 64, end * 64))
+    lo, hi = np.searchsorted(edges.key, (start * SPAN, end * SPAN))
     by_start: dict[int, list] = {}
     for key, piece in zip(edges.key[lo:hi].tolist(), edges.piece[lo:hi].tolist()):
-        by_start.setdefault(key // 64, []).append((key % 64, model.score[piece]))
+        by_start.setdefault(key // SPAN, []).append((key % SPAN, model.score[piece]))
     worst = min(model.score[k] for k in model.ids) - 10
     best, came = {start: 0.0}, {}
     for i in range(start, end):

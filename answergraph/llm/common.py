@@ -2,11 +2,9 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 import uuid
 
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -16,10 +14,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def checkpoint_root(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or one set here where a test has none."""
+    """The folder all executors share: spark.checkpoint.dir.  Where it is unset, the warehouse on a cluster; a temporary
+    folder only in local mode, where there is no other machine."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
-        root = f"file://{tempfile.gettempdir()}/answergraph-checkpoints"
+        local = spark.sparkContext.master.startswith("local")
+        root = f"file://{tempfile.gettempdir()}/answergraph-checkpoints" if local else f"{spark.conf.get('spark.sql.warehouse.dir')}/answergraph-checkpoints"
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
 
@@ -85,11 +85,9 @@ def fit_columns(df: DataFrame, types: dict[str, str]) -> DataFrame:
     ])
 
 
-def binary(values: list[bytes]) -> pa.Array:
-    return pa.array(values, type=pa.binary())
-
-
-def read_shared_text(path: str) -> str:
-    """A small file that every machine has (a vocabulary), read where it is needed."""
-    with open(os.fspath(path), encoding="utf-8") as f:
-        return f.read()
+def free_name(df: DataFrame, name: str) -> str:
+    """The name, with underscores behind it until no column has it in any case."""
+    have = {c.lower() for c in df.columns}
+    while name.lower() in have:
+        name += "_"
+    return name

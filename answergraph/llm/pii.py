@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import Scratch, table
+from .common import Scratch, free_name, table
 
 # Given names by script and gender, titles, vowels.  A surrogate is taken from the same list.
 GIVEN = {
@@ -35,7 +35,11 @@ ALPHABETS = ["aeiou", "bcdfghjklmnpqrstvwxyz", "áéíóúàèìòùâêîôûä
 CLASS_OF = {c: i for i, alphabet in enumerate(ALPHABETS) for c in alphabet}
 DIGITS, HEX, UPPER = "0123456789", "0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LETTER_CLASS = {c: "abcdefghijklmnopqrstuvwxyz" for c in "abcdefghijklmnopqrstuvwxyz"} | {c: DIGITS for c in DIGITS}
-GENDER = {n: (script, g) for (script, g), names in GIVEN.items() for n in names}
+# Address blocks with a meaning of their own: a surrogate stays in its block, or outside of all of them.
+BLOCKS = [ipaddress.IPv4Network(n) for n in (
+    "0.0.0.0/8", "10.0.0.0/8", "100.64.0.0/10", "127.0.0.0/8", "169.254.0.0/16", "172.16.0.0/12", "192.0.0.0/24", "192.0.2.0/24", "192.88.99.0/24",
+    "192.168.0.0/16", "198.18.0.0/15", "198.51.100.0/24", "203.0.113.0/24", "224.0.0.0/4", "240.0.0.0/4",
+)]
 
 EMAIL = re.compile(r"(?<![\w.+%-])[A-Za-z0-9](?:[\w.+%-]*[A-Za-z0-9_])?@(?:[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?\.)+[A-Za-z]{2,}(?![\w-])", re.A)
 IPV4 = re.compile(r"(?<![\w.])(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)(?![\w]|\.\d)", re.A)
@@ -49,19 +53,24 @@ SECRET = re.compile(r"(?i:\b(?:token|secret|api[_-]?key|access[_-]?key|password|
 NAME = r"[^\W\d_a-zß-öø-ÿа-я][^\W\d_]*(?:-[^\W\d_]+)?"
 WORDS = re.compile(r"[^\W\d_]+(?:-[^\W\d_]+)*")
 TITLED = re.compile(rf"\b({'|'.join(TITLES)})\.?[ \t]+({NAME}(?:[ \t]+{NAME}){{0,2}})")
-PAIRED = re.compile(rf"\b({'|'.join(GENDER)})[ \t]+({NAME})")
+HEXADECIMAL = re.compile(r"[0-9a-f]+")
 
 
 class Surrogates:
-    """Keyed permutations and the formats built on them."""
+    """Keyed permutations and the formats built on them.  `given`: given names by script and gender, found and made."""
 
     ROUNDS = 8
 
-    def __init__(self, key: str):
+    def __init__(self, key: str, given: dict[tuple[str, str], list[str]] | None = None):
         self.key = hashlib.blake2b(key.encode(), digest_size=32).digest()
+        self.names = GIVEN if given is None else given
+        self.gender = {n: kind for kind, names in self.names.items() for n in names}
+        names = "|".join(map(re.escape, self.gender))
+        self.paired = re.compile(rf"\b({names})[ \t]+({NAME})" if names else r"(?!)")
 
-    def digest(self, kind: str, value: str) -> int:
-        return int.from_bytes(hashlib.blake2b(f"{kind}\0{value}".encode(), key=self.key, digest_size=8).digest(), "little", signed=True)
+    def digest(self, kind: str, value: str) -> bytes:
+        """16 bytes: even of 10^12 entities no two are likely to share one."""
+        return hashlib.blake2b(f"{kind}\0{value}".encode("utf-8", "surrogatepass"), key=self.key, digest_size=16).digest()
 
     def _walk(self, x: int, n: int, tweak: str, back: bool) -> int:
         half = max(1, (max(n - 1, 1).bit_length() + 1) // 2)
@@ -85,6 +94,13 @@ class Surrogates:
         """A bijection of 0..n-1 without fixed points (for n > 1): one step along a keyed cycle through all values."""
         return self._walk((self._walk(x, n, tweak, False) + 1) % n, n, tweak, True) if n > 1 else x
 
+    def within(self, x: int, n: int, tweak: str, member) -> int:
+        """The same on the members among 0..n-1, of which x is one: it steps on to the next member."""
+        x = self.move(x, n, tweak)
+        while not member(x):
+            x = self.move(x, n, tweak)
+        return x
+
     def classes(self, text: str, alphabets: list[str], tweak: str) -> str:
         """Moves each character within its alphabet, all of them as one number in mixed radix."""
         x, n = 0, 1
@@ -119,14 +135,12 @@ class Surrogates:
 
     def ipv4(self, text: str) -> tuple[str, str]:
         x = int(ipaddress.IPv4Address(text))
-        for net in ("10.0.0.0/8", "127.0.0.0/8", "172.16.0.0/12", "192.168.0.0/16", "169.254.0.0/16", "0.0.0.0/8", "224.0.0.0/3"):
-            own = ipaddress.IPv4Network(net)
-            if ipaddress.IPv4Address(x) in own:
-                base = int(own.network_address)
-                return text, str(ipaddress.IPv4Address(base + self.move(x - base, own.num_addresses, net)))
-        y = self.move(x, 1 << 32, "ipv4")
-        while not ipaddress.IPv4Address(y).is_global:  # walks on to the next address of the same kind
-            y = self.move(y, 1 << 32, "ipv4")
+        for own in BLOCKS:
+            base = int(own.network_address)
+            if 0 <= x - base < own.num_addresses:
+                return text, str(ipaddress.IPv4Address(base + self.move(x - base, own.num_addresses, str(own))))
+        blocks = [(int(b.network_address), b.num_addresses) for b in BLOCKS]
+        y = self.within(x, 1 << 32, "ipv4", lambda y: not any(0 <= y - base < n for base, n in blocks))
         return text, str(ipaddress.IPv4Address(y))
 
     def ipv6(self, text: str) -> tuple[str, str] | None:
@@ -154,8 +168,15 @@ class Surrogates:
         return digits, self.refill(text, body + str((check(body) + off) % 10))
 
     def ssn(self, text: str) -> tuple[str, str]:
+        """Numbers that may be issued stay such numbers, all others stay others."""
         digits = text.replace("-", "")
-        return digits, self.refill(text, self.classes(digits, [DIGITS] * 9, "ssn"))
+
+        def valid(x: int) -> bool:
+            area, rest = divmod(x, 10**6)
+            return 0 < area < 900 and area != 666 and rest // 10**4 > 0 and rest % 10**4 > 0
+
+        own = valid(int(digits))
+        return digits, self.refill(text, f"{self.within(int(digits), 10**9, 'ssn', lambda x: valid(x) == own):09d}")
 
     def iban(self, text: str) -> tuple[str, str] | None:
         plain = text.replace(" ", "")
@@ -198,20 +219,23 @@ class Surrogates:
         return text, text[:4] + self.classes(text[4:], [DIGITS if c.isdigit() else UPPER for c in text[4:]], "cloud")
 
     def secret(self, text: str) -> tuple[str, str]:
-        if re.fullmatch(r"[0-9a-f]+", text):
+        """Hexadecimal strings stay such, and others never become one: so the two kinds share no surrogate."""
+        if HEXADECIMAL.fullmatch(text):
             return text, self.classes(text, [HEX] * len(text), "secret")
         upper = {c: UPPER for c in UPPER} | LETTER_CLASS
+        out = list(text)
         at = [i for i, c in enumerate(text) if c in upper]
-        new, out = self.classes("".join(text[i] for i in at), [upper[text[i]] for i in at], "secret"), list(text)
-        for i, c in zip(at, new):
-            out[i] = c
-        return text, "".join(out)
+        while True:
+            for i, c in zip(at, self.classes("".join(out[i] for i in at), [upper[text[i]] for i in at], "secret")):
+                out[i] = c
+            if not HEXADECIMAL.fullmatch(new := "".join(out)):
+                return text, new
 
     def given(self, name: str, gender: str) -> str | None:
-        if name not in GENDER:
+        if name not in self.gender:
             return None
-        script, own = GENDER[name]
-        names = GIVEN[script, own]
+        script, own = self.gender[name]
+        names = self.names[script, own]
         return names[self.move(names.index(name), len(names), f"given{script}{own}")]
 
     def surname(self, name: str) -> str:
@@ -260,7 +284,7 @@ def find(text: str, make: Surrogates) -> list[tuple[int, int, str, str, str]]:
             own = m.group()
             new = make.given(own, gender) or make.surname(own)
             if new != own:
-                kind = "given_name" if own in GENDER else "surname"
+                kind = "given_name" if own in make.gender else "surname"
                 found.append((start + m.start(), start + m.end(), kind, own, new))
                 if len(own) > 1 and own not in TITLES:  # an initial or a title is no name to look for
                     known[own] = kind, new
@@ -268,8 +292,8 @@ def find(text: str, make: Surrogates) -> list[tuple[int, int, str, str, str]]:
     if any(t in text for t in TITLES):
         for m in TITLED.finditer(text):
             name(m.start(2), m.group(2), TITLES[m.group(1)])
-    for m in PAIRED.finditer(text) if re.search(rf"(?:{'|'.join(GENDER)})[ \t]", text) else ():
-        name(m.start(), m.group(), GENDER[m.group(1)][1])
+    for m in make.paired.finditer(text):
+        name(m.start(), m.group(), make.gender[m.group(1)][1])
     for m in WORDS.finditer(text) if known else ():  # all mentions of these names, alone too
         for w in (m,) if m.group() in known else re.finditer(r"[^-]+", m.group()):
             if (own := w.group()) in known:
@@ -284,15 +308,15 @@ def find(text: str, make: Surrogates) -> list[tuple[int, int, str, str, str]]:
     return out
 
 
-def replace_batches(key: str, columns: list[str]):
-    entity = pa.struct([("kind", pa.string()), ("start", pa.int32()), ("length", pa.int32()), ("surrogate", pa.string()), ("entity", pa.int64()), ("image", pa.int64())])
+def replace_batches(key: str, given: dict | None, columns: list[str], text_column: str | None, entities: str):
+    entity = pa.struct([("kind", pa.string()), ("start", pa.int32()), ("length", pa.int32()), ("surrogate", pa.string()), ("entity", pa.binary()), ("image", pa.binary())])
 
     def run(batches):
-        make = Surrogates(key)
+        make = Surrogates(key, given)
         for batch in batches:
             texts, lists = [], []
-            for value in batch.column("text"):
-                text, parts, at, spans = value.as_py(), [], 0, []
+            for value in batch.column(text_column) if text_column else [None] * batch.num_rows:
+                text, parts, at, spans = value.as_py() if value is not None else None, [], 0, []
                 for start, end, kind, canonical, surrogate in find(text, make) if text else ():
                     parts += [text[at:start], surrogate]
                     at = end
@@ -300,33 +324,38 @@ def replace_batches(key: str, columns: list[str]):
                     spans.append({"kind": kind, "start": start, "length": end - start, "surrogate": surrogate, "entity": make.digest(kind, canonical), "image": make.digest(kind, image)})
                 texts.append("".join([*parts, text[at:]]) if spans else text)
                 lists.append(spans)
-            cols = [pa.array(texts, pa.string()) if c == "text" else batch.column(c) for c in columns]
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(lists, pa.list_(entity))], names=[*columns, "_entities"])
+            cols = [pa.array(texts, pa.string()) if c == text_column else batch.column(c) for c in columns]
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(lists, pa.list_(entity))], names=[*columns, entities])
 
     return run
 
 
-def collisions(found: DataFrame) -> DataFrame:
+def collisions(found: DataFrame, entities: str = "_entities") -> DataFrame:
     """Surrogates that stand for more than one entity: kind, image, n.  Empty unless something is broken.
 
     Entities are made distinct first and combined before the shuffle, so a frequent entity is one row.  Phone numbers
     count in one form, by country code and the other digits.
     """
-    pairs = found.select(F.explode("_entities").alias("e")).select("e.kind", "e.entity", "e.image").distinct()
+    pairs = found.select(F.explode(f"`{entities}`").alias("e")).select("e.kind", "e.entity", "e.image").distinct()
     return pairs.groupBy("kind", "image").agg(F.count("*").alias("n")).where("n > 1")
 
 
-def surrogates(docs: DataFrame, key: str = "surrogates") -> DataFrame:
-    """The rows with their text replaced, and `_entities`: kind, start and length in the old text, surrogate, keyed digests.
+def surrogates(docs: DataFrame, key: str = "surrogates", given: dict[tuple[str, str], list[str]] | None = None, entities: str = "_entities") -> DataFrame:
+    """The rows with their text replaced, and `entities`: kind, start and length in the old text, surrogate, keyed digests.
 
-    Null and empty texts have no entities, repeated rows are replaced alike, all other columns stay as they are, and an
+    `given` are the given names, by script and gender, that are known without a title.  Null and empty texts have no
+    entities, nor has a table without a column text (in any case); repeated rows are replaced alike, all other columns
+    stay as they are (one that has the name `entities` already is a ValueError: choose it by free_name), and an
     empty table gives an empty result.  Raises if two entities of the corpus were to share a surrogate.
     """
+    if free_name(docs, entities) != entities:
+        raise ValueError(f"there is a column {entities} already")
     scratch = Scratch(docs.sparkSession, "pii")
-    spans = T.StructType.fromDDL("_entities array<struct<kind:string,start:int,length:int,surrogate:string,entity:bigint,image:bigint>>")
+    spans = T.StructType.fromDDL(f"`{entities}` array<struct<kind:string,start:int,length:int,surrogate:string,entity:binary,image:binary>>")
     schema = T.StructType([*docs.schema.fields, *spans.fields])
-    found = scratch.save(docs.mapInArrow(replace_batches(key, docs.columns), schema), "replaced")
-    if not (bad := collisions(found)).isEmpty():
+    text = next((c for c in docs.columns if c.lower() == "text"), None)
+    found = scratch.save(docs.mapInArrow(replace_batches(key, given, docs.columns, text, entities), schema), "replaced")
+    if not (bad := collisions(found, entities)).isEmpty():
         raise ValueError(f"surrogates collide: {bad.limit(5).collect()}")
     return found
 

@@ -100,5 +100,41 @@ def test_phone_forms(spark):
     docs = spark.createDataFrame([(i, f"call +49 {151 + i} 12345678 or +49{151 + i}12345678") for i in range(50)], "doc_id long, text string")
     out = surrogates(docs)
     assert collisions(out).isEmpty()
-    clash = out.selectExpr("transform(_entities, e -> named_struct('kind', e.kind, 'entity', e.start + doc_id * 1000L, 'image', 1L)) AS _entities")
+    clash = out.selectExpr("transform(_entities, e -> named_struct('kind', e.kind, 'entity', cast(cast(e.start + doc_id * 1000L as string) as binary), 'image', X'01')) AS _entities")
     assert not collisions(clash).isEmpty()
+
+
+def test_addresses_stay_apart():
+    blocks = ["8.8.8.8", "192.0.2.1", "198.51.100.7", "203.0.113.9", "100.64.0.5", "198.18.0.1", "192.0.0.9", "10.1.2.3", "240.0.0.1"]
+    from answergraph.llm.pii import BLOCKS
+    import ipaddress
+
+    def block(a):
+        return next((b for b in BLOCKS if ipaddress.IPv4Address(a) in b), None)
+
+    for a in blocks:
+        assert block(M.ipv4(a)[1]) == block(a) and M.ipv4(a)[1] != a
+    small = [f"192.0.2.{i}" for i in range(256)]  # the whole block, onto itself
+    assert {M.ipv4(a)[1] for a in small} == set(small)
+
+
+def test_social_numbers_and_secrets_keep_their_kind():
+    valid = lambda t: t[:3] not in ("000", "666") and t[0] != "9" and t[4:6] != "00" and t[7:] != "0000"
+    for n in range(400):
+        number = f"{(n * 37) % 1000:03d}-{n % 100:02d}-{n * 7919 % 10000:04d}"
+        assert valid(M.ssn(number)[1]) == valid(number)
+    for text in ("cea155d250e3acf5", "ghij1234", "zzzz1111", "abcg0000"):
+        hexed = re.fullmatch("[0-9a-f]+", M.secret(text)[1])
+        assert bool(hexed) == bool(re.fullmatch("[0-9a-f]+", text))
+
+
+def test_other_names_and_columns(spark):
+    own = Surrogates("k", {("latin", "f"): ["Zelda", "Xenia"], ("latin", "m"): ["Ulf"]})
+    assert [e[2] for e in find("Zelda Quist met Anna Quast", own)] == ["given_name", "surname"]
+    assert [e[4] for e in find("Zelda Quist", own)][0] == "Xenia"
+    docs = spark.createDataFrame([(1, "mail a.b@c.example.com", "x")], "doc_id long, TEXT string, _entities string")
+    with pytest.raises(ValueError):
+        surrogates(docs)
+    row = surrogates(docs, entities="found").first()
+    assert row["TEXT"] != "mail a.b@c.example.com" and row["_entities"] == "x" and len(row["found"]) == 1
+    assert surrogates(spark.createDataFrame([(1,)], "doc_id long")).first()["_entities"] == []

@@ -1,10 +1,11 @@
 """Main text of web pages: rules for what is never text, and removal of subtrees that recur across a site.
 
 Every page is parsed once (tolerantly: void elements, implied end tags, unclosed and cut-off markup).  A page with an
-article (or main) element gives that element's text, any other page the whole body.  Within that, each element has
-its subtree hashed; Spark counts each hash by host over different articles (or main elements, or pages), and subtrees
-in many of them are templates, which every page of the host loses.  Equal articles count once, so copies of an
-article on one host do not delete each other.
+article (or main) element gives that element's text, any other page the whole body.  Within that, elements have their
+subtrees hashed; Spark counts each hash by host over different articles (or main elements, or pages), and subtrees
+in many of them are templates, which every page of the host loses.  In an article or main element these are containers
+(boxes, lists, tables): a paragraph, heading or list item that other articles have too is the author's, and stays.
+Articles that share their prose count once, so copies of an article on one host do not delete each other's boxes.
 """
 
 from __future__ import annotations
@@ -36,6 +37,8 @@ BLOCK = frozenset(
     "address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form "
     "h1 h2 h3 h4 h5 h6 header hgroup hr html li main menu nav ol p pre section summary table tbody tfoot thead tr ul".split()
 )
+#: Blocks that hold an article's own running text, and parts of tables that are no box by themselves.
+PROSE = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd blockquote pre figcaption address summary tr tbody thead tfoot hr".split())
 CLOSES_P = BLOCK - {"body", "html", "li", "dd", "dt", "tr", "tbody", "tfoot", "thead"}
 ENDS_BEFORE = {  # an element that a new one of these names ends, and where the search for it stops
     "li": ({"li"}, {"ul", "ol", "menu", "dir"}), "dt": ({"dt", "dd"}, {"dl"}), "dd": ({"dt", "dd"}, {"dl"}),
@@ -51,7 +54,7 @@ MARKS = frozenset(
 )
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alertdialog menu menubar toolbar alert".split())
 
-TAG = re.compile(r"<(?:!--(?:.*?)(?:-->|--!>|\Z)|[!?][^>]*(?:>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(>|\Z)|/[^a-zA-Z>][^>]*(?:>|\Z)|/?>)", re.S)
+TAG = re.compile(r"<(?:!--(?:.*?)(?:-->|--!>|\Z)|[!?][^>]*(?:>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:[^>=]|=\s*(?:\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z))?)*+)(>|\Z)|/[^a-zA-Z>][^>]*(?:>|\Z)|/?>)", re.S)
 ATTRIBUTE = re.compile(r"([^\s\"'>/=]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 WORD = re.compile(r"[a-z0-9]+")
 PRIME, BASE = (1 << 61) - 1, 0x1F3D5B79A2C4E687 % ((1 << 61) - 1)
@@ -178,7 +181,9 @@ def pieces_of(events: list, elements: list[Element], page_hash: int = 0) -> tupl
 
     A subtree is a rolling hash over the events it spans; from and to are the pieces in it.  Its unit is what it is
     counted over: the outermost article around it, else the main element, else the page.  Such an article or main
-    element and what holds one is never a template itself, nor is a link or other inline element amid a block.
+    element and what holds one is never a template itself, nor is a link or other inline element amid a block, nor
+    running text in an article or main element.  Pages differ if any character does; articles and main elements by the
+    two lowest hashes of their running text's blocks, which most near copies share.
     """
     drop = bytearray(len(events) + 1)
     for e in elements:
@@ -218,11 +223,15 @@ def pieces_of(events: list, elements: list[Element], page_hash: int = 0) -> tupl
         opens.append(p is None or opens[-1] and p.isspace())
     for k in range(len(pieces) - 1, -1, -1):
         shuts[k] = pieces[k] is None or shuts[k + 1] and pieces[k].isspace()
-    inside = [
+    prose: dict[Element, bool] = {}
+    for e in elements:
+        prose[e] = e.tag in PROSE or e.tag not in BLOCK and e.parent is not None and prose[e.parent]
+    texts = [
         e for e in elements
         if take[e.start] and not drop[e.start] and unit[e] is not e and e not in holders and e.tag not in ("html", "body", "head")
-        and shown[at[e.end]] > shown[at[e.start]] and (e.tag in BLOCK or opens[at[e.start]] and shuts[at[e.end]])
+        and shown[at[e.end]] > shown[at[e.start]]
     ]
+    inside = [e for e in texts if (unit[e] is None or not prose[e]) and (e.tag in BLOCK or opens[at[e.start]] and shuts[at[e.end]])]
     if not inside:
         return pieces, []
     prefix, powers = [0], [1]
@@ -231,7 +240,24 @@ def pieces_of(events: list, elements: list[Element], page_hash: int = 0) -> tupl
         prefix.append((prefix[-1] * BASE + one + 1) % PRIME)
         powers.append(powers[-1] * BASE % PRIME)
     span = lambda e: (prefix[e.end] - prefix[e.start] * powers[e.end - e.start]) % PRIME
-    units = {e: span(e) for e in {unit[e] for e in inside} if e is not None}
+    length = [0]
+    for p in pieces:
+        length.append(length[-1] + len((p or "").strip()))
+    size = lambda e: length[at[e.end]] - length[at[e.start]]
+    wraps = {e for e in unit if unit[e] is e}  # the unit, and boxes that hold at least half of its text
+    for e in texts:
+        if unit[e] is not None and not prose[e] and e.parent in wraps and 2 * size(e) >= size(unit[e]):
+            wraps.add(e)
+    own: dict[Element, set[int]] = {}
+    for e in texts:
+        if e.tag in PROSE and e.parent in wraps:
+            own.setdefault(unit[e], set()).add(span(e))
+
+    def sketch(e: Element) -> int:
+        low = sorted(own.get(e, ()))[:2]
+        return (low[0] * BASE + low[-1]) % PRIME if low else span(e)
+
+    units = {e: sketch(e) for e in {unit[e] for e in inside} if e is not None}
     return pieces, [(span(e), units.get(unit[e], page_hash), at[e.start], at[e.end]) for e in inside]
 
 

@@ -88,3 +88,27 @@ def test_templates_of_small_hosts_and_sections(spark):
     by = {r.page_id: r.text for r in main_texts(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
     assert all(by[i] == f"own {i}" for i in range(5)) and all(by[100 + i] == f"About us\nown {i}" for i in range(4))
     assert all(by[1000 + i] == f"own {i}" for i in range(400))
+
+
+def test_running_text_of_articles_stays(spark):
+    """Lines that many articles of a host share are text; boxes are templates, however little the class says."""
+    box = "<section><h3>About</h3><p>The author</p><ul><li>a</li><li>b</li></ul></section>"
+    rows = [(i, f"http://a.example/{i}", f"<article><h1>T{i}</h1><p>All rights kept.</p><p><b>own {i}.<br><p>All rights kept.</p>{box}</article>") for i in range(20)]
+    rows += [(100 + i, f"http://b.example/{i}", f"<article><div class='q'><h1>T{i}</h1><p>All rights kept.</p><p>own {i} own</p></div>{box}</article>") for i in range(20)]
+    # near copies: one word differs, so their lists, tables and boxes are not templates
+    same = "".join(f"<p>paragraph {k}</p>" for k in range(40)) + "<table><tr><td>1<td>2</table><ul><li>x</ul>"
+    rows += [(200 + i, f"http://c.example/{i}", f"<article><p>word {i}</p>{same}</article>") for i in range(12)]
+    by = {r.page_id: r.text for r in main_texts(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(5)).collect()}
+    for i in range(20):
+        assert by[i] == f"T{i}\nAll rights kept.\nown {i}.\nAll rights kept." and by[100 + i] == f"T{i}\nAll rights kept.\nown {i} own"
+    assert all(by[200 + i].endswith("paragraph 39\n1 2\nx") for i in range(12))
+
+
+def test_unclosed_quotes_take_linear_time():
+    import time
+
+    start = time.perf_counter()
+    assert text("<p>a</p>" + "<a \"" * 100_001 + "<p>b</p>").startswith("a")
+    assert text("<p>a</p>" + "<a x=\"" * 100_001 + "<p>b</p>") == "a"
+    assert text("<p title=\"x\"\">kept</p><p title='a>b'>too</p>") == "kept\ntoo"
+    assert time.perf_counter() - start < 20

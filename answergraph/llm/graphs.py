@@ -47,3 +47,10 @@ def connected_components(edges: DataFrame, scratch: Scratch) -> DataFrame:
     return now.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(
         now.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct()
     )
+
+
+def distinct_nodes(classes: DataFrame, scratch: Scratch, key: list[str]) -> DataFrame:
+    """Classes with their smallest id in `rep`, made a node id: a class that shares it with another one (rows that repeat
+    an id) gets a hash of its key instead."""
+    shared = scratch.save(classes.groupBy("rep").agg(F.count("*").alias("n")).where("n > 1").select("rep", F.lit(True).alias("_shared")), "shared")
+    return classes.join(shared, "rep", "left").withColumn("rep", F.when(F.col("_shared"), F.xxhash64(F.lit("node"), *key)).otherwise(F.col("rep"))).drop("_shared")

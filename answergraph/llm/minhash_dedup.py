@@ -6,10 +6,11 @@ every chunk with each one of its symbols masked: 40 exact keys, and every pair w
 meets under one of them.  At similarity 0.85 more than 19 of 40 symbols differ with a probability of about
 1e-7, at 0.8 about 2e-5.
 
-Groups of copies never become all pairs.  Equal sets collapse to one representative.  Star rounds compare each key's
-members with one centre and merge what is confirmed.  What is left in different components is compared by signature
-in blocks of bounded size: pairs whose signatures, set sizes and private shingles (those of a set that no other
-candidate has) still allow the similarity join members to clusters, and each cluster's full sets are compared exactly,
+Groups of copies never become all pairs.  Equal sets collapse to one representative.  Each key's members are first
+compared with one centre, its lowest, and merged where their full sets confirm it.  Keys whose members are then not
+all in one component are compared by signature in blocks of bounded size, which gives the candidates; one more round
+compares them with a centre of their key.  Last, pairs whose signatures, set sizes and private shingles (those of a set
+that no other candidate has) still allow the similarity join members to clusters, and each cluster's full sets are compared exactly,
 again in blocks, by products of incidence matrices.  Blocks give spanning links alone, never their pairs.
 """
 
@@ -21,7 +22,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Scratch, fit_columns, table
-from .graphs import connected_components
+from .graphs import connected_components, distinct_nodes
 from .words import WordHasher, mix, shingle_sets, whitespace
 
 SYMBOLS, CHUNK = 40, 4
@@ -81,10 +82,10 @@ def signature_batches(ngram: int):
                 lo.append(int(mix(found ^ np.uint64(0x5851F42D4C957F2D)).sum(dtype=np.uint64)) if len(found) else 0)
                 signatures.append(signature_of(found) if len(found) else None)
             yield pa.RecordBatch.from_arrays([
-                batch.column("doc_id"), pa.array(n, pa.int64()),
+                batch.column("doc_id"), batch.column("text_key"), pa.array(n, pa.int64()),
                 pa.array(np.array(hi, dtype=np.uint64).view(np.int64)), pa.array(np.array(lo, dtype=np.uint64).view(np.int64)),
                 pa.array(signatures, pa.list_(pa.int64())),
-            ], names=["doc_id", "n", "hi", "lo", "signature"])
+            ], names=["doc_id", "text_key", "n", "hi", "lo", "signature"])
 
     return run
 
@@ -119,7 +120,7 @@ def shingle_batches(ngram: int):
     def run(batches):
         hasher = WordHasher(whitespace())
         for batch in batches:
-            ids = batch.column("doc_id").to_pylist()
+            ids = batch.column("rep").to_pylist()
             for doc_id, found in zip(ids, shingle_sets(batch.column("text").to_pylist(), ngram, hasher)):
                 for at in range(0, len(found), 50_000):
                     part = found[at:at + 50_000].view(np.int64)
@@ -275,10 +276,14 @@ class _Finder:
             F.expr(fits.format("common"))
         ).where(within_reach("signature_u", "signature_v")).select("u", "v")
 
-    def confirm(self, pairs: DataFrame) -> DataFrame:
-        texts = self.texts
-        both = pairs.join(texts.select(F.col("doc_id").alias("u"), F.col("text").alias("text_u")), "u").join(
-            texts.select(F.col("doc_id").alias("v"), F.col("text").alias("text_v")), "v"
+    def texts_of(self, wanted: DataFrame) -> DataFrame:
+        """rep and text of the given representatives (rep, distinct), by the id and the text of the first row of each."""
+        named = self.reps.join(wanted, "rep", "left_semi").select("rep", F.col("first.doc_id").alias("doc_id"), F.col("first.text_key").alias("text_key"))
+        return self.scratch.save(self.docs.join(named, ["doc_id", "text_key"]).select("rep", "text"), "texts")
+
+    def confirm(self, pairs: DataFrame, texts: DataFrame) -> DataFrame:
+        both = pairs.join(texts.select(F.col("rep").alias("u"), F.col("text").alias("text_u")), "u").join(
+            texts.select(F.col("rep").alias("v"), F.col("text").alias("text_v")), "v"
         )
         out = both.mapInArrow(verify_batches(self.ngram, self.num, self.den), "u long, v long")
         return self.scratch.save(out, "confirmed")
@@ -302,23 +307,23 @@ class _Finder:
         units = units.select("key", "low", "high", "rep", "comp", "size", "common", "signature")
         return units.mapInArrow(block_batches(self.num, self.den, spanning), "u long, v long" if spanning else "rep long").distinct()
 
-    def exact(self, rows: DataFrame, comp: DataFrame) -> DataFrame:
+    def exact(self, rows: DataFrame, comp: DataFrame, texts: DataFrame) -> DataFrame:
         """Links between different components, within the clusters that allowed pairs connect."""
         clusters = connected_components(self.compared(rows, spanning=True), self.scratch).select(F.col("id").alias("rep"), F.col("component").alias("cluster"))
         clusters = self.scratch.save(clusters, "clusters")
         members = clusters.join(clusters.groupBy("cluster").agg(F.count("*").alias("n_cluster")), "cluster")
         members = members.join(comp.withColumnRenamed("id", "rep"), "rep", "left").withColumn("comp", F.coalesce("component", "rep"))
-        members = members.join(self.texts.withColumnRenamed("doc_id", "rep"), "rep")
+        members = members.join(texts, "rep")
         units = in_units(members, "cluster", "n_cluster", SET_BLOCK).select("cluster", "low", "high", "rep", "comp", "text")
         return self.scratch.save(units.mapInArrow(exact_batches(self.ngram, self.num, self.den), "u long, v long"), "exact")
 
-    def run(self, sets: DataFrame) -> DataFrame:
+    def run(self, sets: DataFrame, by_row: bool) -> DataFrame:
+        """hi, lo, n of each class of equal sets and `first`, the lowest (doc_id, text_key) of its component."""
         s = self.scratch
-        reps = s.save(
-            sets.where("n > 0 and doc_id is not null").groupBy("hi", "lo", "n").agg(
-                F.min("doc_id").alias("rep"), F.first("signature").alias("signature")
-            ), "representatives",
-        )
+        classes = sets.where("n > 0 and doc_id is not null").groupBy("hi", "lo", "n").agg(
+            F.min(F.struct("doc_id", "text_key")).alias("first"), F.first("signature").alias("signature")
+        ).withColumn("rep", F.col("first.doc_id"))
+        self.reps = reps = s.save(distinct_nodes(s.save(classes, "classes"), s, ["hi", "lo", "n"]), "representatives")
         filed = reps.select("rep", F.explode(F.expr(keys_of("signature"))).alias("key"))
         shared = filed.groupBy("key").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high")
         filed = s.save(filed.join(shared.select("key", "low"), "key"), "filed")
@@ -327,64 +332,79 @@ class _Finder:
         self.signed = reps.select("rep", F.col("n").alias("size"), F.col("n").alias("common"), "signature")
         first = filed.where("rep <> low").select(F.col("rep").alias("u"), F.col("low").alias("v")).distinct()
         first = s.save(self.reachable(first).groupBy("u").agg(F.min("v").alias("v")), "first")
-        nothing = reps.select(F.col("rep").alias("id"), F.col("rep").alias("component")).limit(0)
-        near = s.save(self.compared(self.labelled(filed.drop("low"), nothing), spanning=False), "candidates")
-        self.texts = s.save(self.docs.select("doc_id", "text").join(near.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi"), "texts")
+        self.links = self.confirm(first, self.texts_of(first.select(F.explode(F.array("u", "v")).alias("rep")).distinct()))
+        if not by_row:
+            self.links = self.links.unionByName(self.same_id(sets))
+        comp = self.components()
         s.tidy()
-        filed = s.save(filed.drop("low").join(near, "rep", "left_semi"), "filed")
-        single = self.texts.mapInArrow(shingle_batches(self.ngram), "rep long, shingle long").groupBy("shingle").agg(
+        filed = filed.drop("low")
+        near = s.save(self.compared(self.labelled(filed, comp), spanning=False), "candidates")
+        texts = self.texts_of(near)
+        filed = s.save(filed.join(near, "rep", "left_semi"), "filed")
+        single = texts.mapInArrow(shingle_batches(self.ngram), "rep long, shingle long").groupBy("shingle").agg(
             F.min("rep").alias("rep"), F.max("rep").alias("last")
         ).where("rep = last").groupBy("rep").agg(F.count("*").alias("private"))
         self.signed = s.save(reps.join(near, "rep", "left_semi").join(single, "rep", "left").select(
             "rep", F.col("n").alias("size"), (F.col("n") - F.coalesce("private", F.lit(0))).alias("common"), "signature"
         ), "signed")
         s.tidy()
-        self.links = self.confirm(first)
-        comp = self.components()
         for turn in range(STAR_ROUNDS + 1):
             rows = self.labelled(filed, comp)
             if rows.isEmpty():
                 break
             if turn == STAR_ROUNDS:
-                more = self.exact(rows, comp)
+                more = self.exact(rows, comp, texts)
             else:  # the centre is the member with the least share of its own
                 sized = rows.join(self.signed.select("rep", "size", "common"), "rep")
                 centre = sized.groupBy("key").agg(F.min_by(F.struct("rep", "comp"), F.struct((F.col("size") - F.col("common")) / F.col("size"), "rep")).alias("c"))
                 pairs = rows.join(centre, "key").where("comp <> c.comp").select(F.col("rep").alias("u"), F.col("c.rep").alias("v")).distinct()
-                more = self.confirm(self.reachable(pairs))
+                more = self.confirm(self.reachable(pairs), texts)
             self.links = self.links.unionByName(more)
             comp = self.components()
             s.drop(rows)
-        return reps.select("hi", "lo", "n", "rep").join(comp.withColumnRenamed("id", "rep"), "rep", "left").select(
-            "hi", "lo", "n", F.coalesce("component", "rep").alias("component_id")
-        )
-
-
-def near_duplicates(docs: DataFrame, ngram: int = 5, num: int = 4, den: int = 5) -> DataFrame:
+        owned = reps.select("hi", "lo", "n", "rep", "first").join(comp.withColumnRenamed("id", "rep"), "rep", "left")
+        owned = s.save(owned.withColumn("component", F.coalesce("component", "rep")), "owned")
+        lowest = owned.groupBy("component").agg(F.min("first").alias("lowest"))
+        return owned.join(lowest, "component").select("hi", "lo", "n", F.col("lowest").alias("first"))
+
+    def same_id(self, sets: DataFrame) -> DataFrame:
+        """Links between the classes of one doc_id, for rows that repeat it with different sets."""
+        own = sets.where("n > 0 and doc_id is not null").select("doc_id", "hi", "lo", "n")
+        key = F.struct("hi", "lo", "n")
+        several = self.scratch.save(own.groupBy("doc_id").agg(F.min(key).alias("a"), F.max(key).alias("b")).where("a <> b").select("doc_id"), "several")
+        rows = own.join(several, "doc_id").distinct().join(self.reps.select("hi", "lo", "n", "rep"), ["hi", "lo", "n"])
+        low = rows.groupBy("doc_id").agg(F.min("rep").alias("v"))
+        return self.scratch.save(rows.join(low, "doc_id").where("rep <> v").select(F.col("rep").alias("u"), "v").distinct(), "same-id")
+
+
+def near_duplicates(docs: DataFrame, ngram: int = 5, num: int = 4, den: int = 5, by_row: bool = False) -> DataFrame:
     """Classes of documents linked by a shingle Jaccard similarity of at least num/den.
 
-    Takes doc_id and text (other columns are ignored) and gives a row per input row: doc_id, n_shingles,
-    component_id (the smallest doc_id reachable over links, itself included) and kept (doc_id = component_id).
+    Takes doc_id and text (other columns are ignored) and gives a row per input row: doc_id, text_key (a hash of the
+    text), n_shingles, component_id (the smallest doc_id reachable over links, itself included) and kept.
     Null or wordless texts have no shingles and link with nothing; a text shorter than the shingle is one shingle.
-    A null doc_id links with nothing, has a null component and is kept.  Rows that repeat a doc_id count as one
-    node.  An empty table gives an empty result.
+    A null doc_id links with nothing, has a null component and is kept.  An empty table gives an empty result.
+
+    Rows that repeat a doc_id count as one node, so their texts are linked, and kept is doc_id = component_id.  With
+    `by_row` they are documents of their own: kept are the rows with the lowest doc_id and, of that, the lowest text_key.
     """
     scratch = Scratch(docs.sparkSession, "minhash")
-    docs = fit_columns(docs, {"doc_id": "long", "text": "string"})
+    docs = fit_columns(docs, {"doc_id": "long", "text": "string"}).withColumn("text_key", F.xxhash64("text"))
     sets = scratch.save(
-        docs.mapInArrow(signature_batches(ngram), "doc_id long, n long, hi long, lo long, signature array<long>"), "signatures"
+        docs.mapInArrow(signature_batches(ngram), "doc_id long, text_key long, n long, hi long, lo long, signature array<long>"), "signatures"
     )
-    classes = _Finder(docs, scratch, ngram, num, den).run(sets)
-    out = sets.select("doc_id", "hi", "lo", "n").join(classes, ["hi", "lo", "n"], "left")
-    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
+    classes = _Finder(docs, scratch, ngram, num, den).run(sets, by_row)
+    out = sets.select("doc_id", "text_key", "hi", "lo", "n").join(classes, ["hi", "lo", "n"], "left")
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("first.doc_id", "doc_id"))
+    lowest = (F.col("text_key") == F.col("first.text_key")) if by_row else F.lit(True)
     return out.select(
-        "doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"),
-        F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"),
+        "doc_id", "text_key", F.col("n").alias("n_shingles"), component.alias("component_id"),
+        F.coalesce((F.col("doc_id") == component) & F.coalesce(lowest, F.lit(True)), F.lit(True)).alias("kept"),
     )
 
 
 def op10_near_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(table(spark, sf_dir, "documents"), ngram=3, num=85, den=100)
+    return near_duplicates(table(spark, sf_dir, "documents"), ngram=3, num=85, den=100).drop("text_key")
 
 
 QUERIES = {"op10_near_documents": op10_near_documents}

@@ -55,3 +55,32 @@ def test_odd_rows(spark):
     assert got == [(-1, None, True), (-1, None, True), (4, 4, True), (4, 4, True), (7, 4, False)]
     assert near_duplicates(df.limit(0), 3, 85, 100).count() == 0
     assert near_duplicates(df.select(F.col("doc_id"))).count() == 5
+
+
+def test_repeated_ids(spark):
+    a, b = "one two three four", "five six seven eight"
+    df = spark.createDataFrame([(5, a), (5, b), (3, b), (7, a), (9, "nine ten eleven"), (9, "nine ten eleven")], "doc_id long, text string").repartition(3)
+    got = sorted((r.doc_id, r.component_id, r.kept) for r in near_duplicates(df, 3, 85, 100).collect())
+    assert got == [(3, 3, True), (5, 3, False), (5, 3, False), (7, 3, False), (9, 9, True), (9, 9, True)]
+    rows = sorted((r.doc_id, r.component_id, r.kept) for r in near_duplicates(df, 3, 85, 100, by_row=True).collect())
+    assert rows == [(3, 3, True), (5, 3, False), (5, 5, True), (7, 5, False), (9, 9, True), (9, 9, True)]
+
+
+def test_repeated_ids_equal_brute_force(spark):
+    """Ids that repeat with other texts, against a union-find over rows."""
+    rng = random.Random(8)
+    words = [f"w{i}" for i in range(60)]
+    base = [[rng.choice(words) for _ in range(80)] for _ in range(6)]
+    rows = []
+    for i in range(60):
+        copy = list(rng.choice(base))
+        for _ in range(rng.randint(0, 3)):
+            copy[rng.randrange(len(copy))] = rng.choice(words)
+        rows.append((i % 40, " ".join(copy)))
+    groups = brute(list(enumerate(t for _, t in rows)), 3, 85, 100)
+    low = {}
+    for k, (_, root) in groups.items():
+        low[root] = min(low.get(root, rows[k][0]), rows[k][0])
+    frame = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    got = sorted((r.doc_id, r.component_id) for r in near_duplicates(frame, 3, 85, 100, by_row=True).collect())
+    assert got == sorted((rows[k][0], low[root]) for k, (_, root) in groups.items())

@@ -1,8 +1,9 @@
 """Quality rules: base rules on counts, then robust multivariate outliers by minimum-covariance-determinant estimates.
 
 Everything is DataFrame functions.  Each text gives a vector of transformed statistics; for each language and
-source a robust centre and scatter are found by concentration steps (keep the H nearest, re-estimate, repeat), and
-texts whose Mahalanobis distance passes a chi-square cut are rejected.  Groups with too few texts are pooled by
+source a robust centre and scatter are found by concentration steps (keep the H nearest, re-estimate, repeat) from two
+starts, of which that with the lesser determinant counts, and texts whose Mahalanobis distance passes a chi-square cut
+are rejected.  Groups with too few texts are pooled by
 language, and those left by all.  Group sums are combined before they are shuffled, and the H-quantile comes from
 counts of distance bins, so no group is ever gathered in one task.
 """
@@ -67,23 +68,20 @@ def with_statistics(df: DataFrame) -> DataFrame:
         "n_symbols": (F.octet_length("_t") - F.octet_length(reduce(lambda x, c: F.replace(x, F.lit(c), F.lit("")), SYMBOLS, F.col("_t")))).cast("long"),
         "n_lines": F.size("_lines").cast("long"),
         "n_dup_lines": F.expr("cast(size(_lines) - size(array_distinct(_lines)) as long)"),
-        # a window's hash above, its position in the low bits that the text needs
-        "_bits": F.expr("length(bin(size(_words)))"),
     })
+    # windows in order of a hash, then of their words and position: equal ones stand together, whatever the hash
     df = df.withColumn("_windows", F.expr(
         "CASE WHEN n_words < 4 THEN array() ELSE sort_array(transform(sequence(0, size(_words) - 3), "
-        "i -> shiftleft(xxhash64(_words[i], _words[i + 1], _words[i + 2]), _bits) + i)) END"
+        "i -> named_struct('h', xxhash64(_words[i], _words[i + 1], _words[i + 2]), 'a', _words[i], 'b', _words[i + 1], 'c', _words[i + 2], 'at', i))) END"
     ))
+    same = "coalesce(x.h = {o}.h AND x.a = {o}.a AND x.b = {o}.b AND x.c = {o}.c, false)"
     df = df.withColumn("_twice", F.expr(
-        "sort_array(transform(filter(_windows, (x, k) -> "
-        "coalesce(shiftright(get(_windows, k - 1), _bits) = shiftright(x, _bits), false) "
-        "OR coalesce(shiftright(get(_windows, k + 1), _bits) = shiftright(x, _bits), false)), "
-        "x -> x & (shiftleft(1L, _bits) - 1)))"
+        f"sort_array(transform(filter(_windows, (x, k) -> {same.format(o='get(_windows, k - 1)')} OR {same.format(o='get(_windows, k + 1)')}), x -> x.at))"
     ))
     df = df.withColumn("n_repeat_words", F.expr(
         "aggregate(transform(_twice, (p, k) -> least(3L, coalesce(get(_twice, k + 1) - p, 3L))), 0L, (a, x) -> a + x)"
     ))
-    return df.drop("_t", "_words", "_lines", "_bits", "_windows", "_twice")
+    return df.drop("_t", "_words", "_lines", "_windows", "_twice")
 
 
 def _row_failed() -> Column:
@@ -91,13 +89,19 @@ def _row_failed() -> Column:
 
 
 class _Estimates:
-    """Centre and scatter of each group as columns of a small table, and distances from them as expressions."""
+    """Centres and scatters of each group as columns of a small table, and distances from them as expressions.
+
+    Two deterministic starts are concentrated side by side: medians with quartile ranges, and means with covariances of
+    all.  Of the subsets that they end in, that of the lesser determinant counts.
+    """
+
+    STARTS = ("quartiles", "moments")
 
     def __init__(self, scratch: Scratch):
         self.scratch = scratch
 
     def cholesky(self, groups: DataFrame) -> DataFrame:
-        """From c_i and s_i_j (i >= j) to the lower factor l_i_j; the floors on the diagonal keep it regular."""
+        """From c_i and s_i_j (i >= j) to the lower factor l_i_j and log_det; the floors on the diagonal keep it regular."""
         for i, a in enumerate(NAMES):
             for j in range(i + 1):
                 inner = " + ".join(f"l_{i}_{k} * l_{j}_{k}" for k in range(j)) or "0"
@@ -106,47 +110,58 @@ class _Estimates:
                 else:
                     groups = groups.withColumn(f"l_{i}_{j}", F.expr(f"(s_{i}_{j} - ({inner})) / l_{j}_{j}"))
         keep = [f"c_{i}" for i in range(len(NAMES))] + [f"l_{i}_{j}" for i in range(len(NAMES)) for j in range(i + 1)]
-        return groups.select("unit", *keep)
+        log_det = F.expr(" + ".join(f"2 * ln(l_{i}_{i})" for i in range(len(NAMES)))).alias("log_det")
+        return groups.select("unit", "start", *keep, log_det)
+
+    def moments(self, rows: DataFrame, keys: list[str], grow: float) -> DataFrame:
+        """Means and covariances, the latter grown by a factor, with the least spreads on the diagonal."""
+        pairs = [(i, j) for i in range(len(NAMES)) for j in range(i + 1)]
+        sums = rows.groupBy(*keys).agg(
+            *[F.avg(a).alias(f"c_{i}") for i, a in enumerate(NAMES)], *[F.avg(F.expr(f"{NAMES[i]} * {NAMES[j]}")).alias(f"m_{i}_{j}") for i, j in pairs],
+        )
+        return sums.withColumns({
+            f"s_{i}_{j}": F.expr(f"{grow} * (m_{i}_{j} - c_{i} * c_{j})" + (f" + {FEATURES[NAMES[i]][1] ** 2}" if i == j else "")) for i, j in pairs
+        })
 
     def start(self, rows: DataFrame) -> DataFrame:
-        """Medians and scaled quartile ranges, without covariances."""
         quart = rows.groupBy("unit").agg(*[F.percentile_approx(a, [0.25, 0.5, 0.75], 1000).alias(f"q_{i}") for i, a in enumerate(NAMES)])
-        cols = {}
+        cols = {"start": F.lit(0)}
         for i, a in enumerate(NAMES):
             cols[f"c_{i}"] = F.expr(f"q_{i}[1]")
             for j in range(i + 1):
                 cols[f"s_{i}_{j}"] = F.expr(f"pow((q_{i}[2] - q_{i}[0]) / 1.349, 2) + {FEATURES[a][1] ** 2}") if i == j else F.lit(0.0)
-        return self.scratch.save(self.cholesky(quart.withColumns(cols)), "start")
+        all_ = self.moments(rows, ["unit"], 1.0).withColumn("start", F.lit(1))
+        return self.scratch.save(self.cholesky(quart.withColumns(cols)).unionByName(self.cholesky(all_)), "start")
 
     def distances(self, rows: DataFrame, groups: DataFrame) -> DataFrame:
-        out = rows.join(groups, "unit", "left")
+        """Squared distances of each row from each estimate of its group."""
+        out = rows.join(groups.drop("log_det"), "unit", "left")
         for i, a in enumerate(NAMES):
             inner = "".join(f" - l_{i}_{j} * y_{j}" for j in range(i))
             out = out.withColumn(f"y_{i}", F.expr(f"({a} - c_{i}{inner}) / l_{i}_{i}"))
         total = " + ".join(f"y_{i} * y_{i}" for i in range(len(NAMES)))
-        drop = [c for c in groups.columns if c != "unit"] + [f"y_{i}" for i in range(len(NAMES))]
+        drop = [c for c in groups.columns if c.startswith(("c_", "l_"))] + [f"y_{i}" for i in range(len(NAMES))]
         return out.withColumn("distance", F.expr(total)).drop(*drop)
 
     def concentrate(self, rows: DataFrame, groups: DataFrame) -> DataFrame:
-        far = self.distances(rows, groups).withColumn("bin", F.expr("cast(floor(50 * ln(1 + least(distance, 1e15))) as int)"))
-        counts = far.groupBy("unit", "bin").agg(F.count("*").alias("n"))
-        by_bin = W.partitionBy("unit").orderBy("bin")  # a row per bin: at most 1,730 in a group, whatever its size
-        reach = counts.withColumns({"upto": F.sum("n").over(by_bin), "all": F.sum("n").over(W.partitionBy("unit"))}).where(
+        bin_ = F.expr("cast(floor(50 * ln(1 + least(distance, 1e15))) as int)")
+        counts = self.distances(rows, groups).groupBy("unit", "start", bin_.alias("bin")).agg(F.count("*").alias("n"))
+        by_bin = W.partitionBy("unit", "start").orderBy("bin")  # a row per bin: at most 1,730 in a group, whatever its size
+        reach = counts.withColumns({"upto": F.sum("n").over(by_bin), "all": F.sum("n").over(W.partitionBy("unit", "start"))}).where(
             F.expr(f"upto >= {CORE} * all")
-        ).groupBy("unit").agg(F.min("bin").alias("reach"))
-        core = far.join(reach, "unit").where("bin <= reach")
-        pairs = [(i, j) for i in range(len(NAMES)) for j in range(i + 1)]
-        sums = core.groupBy("unit").agg(
-            F.count("*").alias("n"), *[F.avg(a).alias(f"c_{i}") for i, a in enumerate(NAMES)],
-            *[F.avg(F.expr(f"{NAMES[i]} * {NAMES[j]}")).alias(f"m_{i}_{j}") for i, j in pairs],
-        )
+        ).groupBy("unit", "start").agg(F.min("bin").alias("reach"))
+        # written with the groups, so that the rows meet one small table and none of them is shuffled by its group
+        within = self.scratch.save(groups.join(reach, ["unit", "start"]), "reach")
+        core = self.distances(rows, within).where(bin_ <= F.col("reach"))
         dof = len(NAMES)
         grow = CORE / chi_square_cdf(chi_square_quantile(CORE, dof), dof + 2)
-        spread = {
-            f"s_{i}_{j}": F.expr(f"{grow} * (m_{i}_{j} - c_{i} * c_{j})" + (f" + {FEATURES[NAMES[i]][1] ** 2}" if i == j else ""))
-            for i, j in pairs
-        }
-        return self.scratch.save(self.cholesky(sums.withColumns(spread)), "step")
+        return self.scratch.save(self.cholesky(self.moments(core, ["unit", "start"], grow)), "step")
+
+    def least(self, groups: DataFrame) -> DataFrame:
+        """The estimate of the least determinant of each group."""
+        rest = [c for c in groups.columns if c not in ("unit", "start")]
+        best = groups.groupBy("unit").agg(F.min_by(F.struct(*rest), F.struct("log_det", "start")).alias("best"))
+        return self.scratch.save(best.select("unit", "best.*"), "least")
 
 
 def judged(docs: DataFrame, carry: bool = False) -> DataFrame:
@@ -183,6 +198,7 @@ def judged(docs: DataFrame, carry: bool = False) -> DataFrame:
     groups = estimates.start(members)
     for _ in range(STEPS):
         groups = estimates.concentrate(members, groups)
+    groups = estimates.least(groups)
     vectors = rows.withColumns({n: F.when(F.col("n_words") > 0, F.expr(e)).otherwise(0.0) for n, (e, _) in FEATURES.items()})
     out = estimates.distances(grouped(vectors), groups).withColumn("distance", F.when(~F.col("base_failed"), F.sqrt("distance")))
     limit = math.sqrt(chi_square_quantile(CUT, len(NAMES)))

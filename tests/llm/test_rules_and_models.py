@@ -56,6 +56,32 @@ def test_lines(spark):
     assert line_verdicts(odd.limit(0)).count() == 0
 
 
+def brute_links(rows, threshold=0.98):
+    """n_links and component_id of each row by all pairs."""
+    usable = [k for k, (i, v, label) in enumerate(rows) if i is not None and label is not None and v and None not in v and np.all(np.isfinite(v)) and np.any(np.array(v))]
+    links, comp = [0] * len(rows), list(range(len(rows)))
+
+    def find(k):
+        while comp[k] != k:
+            k = comp[k]
+        return k
+
+    for n, k in enumerate(usable):
+        for m in usable[n + 1:]:
+            (_, a, la), (_, b, lb) = rows[k], rows[m]
+            if la == lb and len(a) == len(b):
+                a, b = np.array(a, dtype=float), np.array(b, dtype=float)
+                if a @ b / np.sqrt((a @ a) * (b @ b)) >= threshold:
+                    links[k] += 1
+                    links[m] += 1
+                    comp[find(m)] = find(k)
+    low = {}
+    for k in range(len(rows)):
+        if rows[k][0] is not None:
+            low[find(k)] = min(low.get(find(k), rows[k][0]), rows[k][0])
+    return [(rows[k][0], links[k], low.get(find(k))) for k in range(len(rows))]
+
+
 def test_vectors(spark):
     rng = np.random.default_rng(4)
     base = rng.normal(size=(40, 16))
@@ -63,20 +89,36 @@ def test_vectors(spark):
     for i in range(200):
         v = base[rng.integers(40)] + rng.normal(scale=0.05, size=16)
         rows.append((i, [float(x) for x in v], int(rng.integers(2))))
-    rows += [(300, rows[0][1], rows[0][2]), (301, [0.0] * 16, 1), (302, None, 1), (303, [float("nan")] * 16, 1), (304, rows[1][1], None), (305, [1.0, None], 1)]
-    got = {r.vec_id: r for r in near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()}
-    usable = [r for r in rows if r[0] not in (301, 302, 303, 304, 305)]
-    x = np.array([r[1] for r in usable])
-    x /= np.linalg.norm(x, axis=1, keepdims=True)
-    same = np.array([r[2] for r in usable])
-    close = (x @ x.T >= 0.98) & (same[:, None] == same[None])
-    np.fill_diagonal(close, False)
-    hit = sum(got[r[0]].n_links for r in usable)
-    assert all(got[r[0]].n_links <= n for r, n in zip(usable, close.sum(1))) and hit >= 0.9 * close.sum()
-    assert all(got[i].n_links == 0 and got[i].component_id == i and got[i].kept for i in (301, 302, 303, 304, 305))
+    rows += [(300, rows[0][1], rows[0][2]), (301, [0.0] * 16, 1), (302, None, 1), (303, [float("nan")] * 16, 1), (304, rows[1][1], None), (305, [1.0, None], 1), (None, rows[2][1], 1)]
+    # rows that repeat an id: with the same vector, with another one, and under another label
+    rows += [(7, rows[7][1], rows[7][2]), (8, rows[150][1], rows[150][2]), (9, rows[9][1], 5), (400, rows[9][1], 5), (8, rows[150][1], 6), (401, rows[150][1], 6)]
+    key = lambda r: (r[0] is None, r)
+    for options in ({}, {"all_pairs": 20}):
+        got = near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int").repartition(3), **options).collect()
+        assert sorted(((r.vec_id, r.n_links, r.component_id) for r in got), key=key) == sorted(brute_links(rows), key=key)
+        assert all(r.kept == (r.vec_id is None or r.vec_id == r.component_id) for r in got)
     assert near_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>, label int")).count() == 0
 
 
+def test_given_vectors(spark):
+    table = spark.read.parquet(f"{SF}/embeddings.parquet")
+    rows = [(r.vec_id, r.embedding, r.label) for r in table.collect()]
+    assert sorted((r.vec_id, r.n_links, r.component_id) for r in near_vectors(table).collect()) == sorted(brute_links(rows))
+
+
+def test_blocks_of_a_dense_component(spark, monkeypatch):
+    """Counts in several blocks, some of them grown, equal all pairs."""
+    from answergraph.llm import embedding_dedup
+
+    monkeypatch.setattr(embedding_dedup, "BLOCK", 8)
+    monkeypatch.setattr(embedding_dedup, "MOST", 3)
+    rng = np.random.default_rng(6)
+    centre = rng.normal(size=8)
+    rows = [(i, [float(x) for x in centre + rng.normal(scale=0.12, size=8)], 1) for i in range(90)]
+    got = near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()
+    assert sorted((r.vec_id, r.n_links, r.component_id) for r in got) == sorted(brute_links(rows))
+
+
 def dense(n, pairs, cosine=0.9, size=64, seed=5):
     """n vectors of one label with that mean cosine, and planted pairs at cosine 0.983."""
     rng = np.random.default_rng(seed)
@@ -119,3 +161,60 @@ def test_toxicity_learns_and_scores_all(spark):
     held = [r for r in out if r.held_out and r.doc_id in truth]
     assert np.mean([r.predicted == truth[r.doc_id] for r in held]) > 0.95
     assert score_toxicity(docs.limit(0), spark.createDataFrame(labels[:4], "doc_id long, toxic int")).count() == 0
+
+
+def test_scores_do_not_depend_on_the_batch():
+    """Alone, in any batch, and by a plain forward pass, a text's score is the same."""
+    from answergraph.llm.toxicity import WIDTHS, ConvText, Featurizer
+
+    net, featurize, rng = ConvText(), Featurizer(), random.Random(2)
+    texts = ["", "a", "bad"] + [" ".join(rng.choice(["vile", "good", "x", "zebra", "and"]) for _ in range(rng.randint(1, 40))) for _ in range(60)]
+    rows = [featurize(t) for t in texts]
+
+    def naive(words):
+        x = [sum(net.table[i].astype(float) for i in w) for w in words] + [np.zeros(net.table.shape[1])] * 3
+        tops = []
+        for k, w, b in zip(WIDTHS, net.conv, net.bias):
+            tops += np.maximum(np.max([sum(x[i + j] @ w[j].astype(float) for j in range(k)) + b for i in range(len(x) - k + 1)], axis=0), 0).tolist()
+        return 1 / (1 + np.exp(-(np.array(tops) @ net.out + float(net.const) - net.shift)))
+
+    together = net.scores(rows)
+    assert np.allclose(together, [net.scores([r])[0] for r in rows], atol=1e-12, rtol=0)
+    assert np.allclose(net.scores(rows[::-1])[::-1], together, atol=1e-12, rtol=0)
+    assert np.allclose(together, [naive(r) for r in rows], atol=1e-6)
+
+
+def test_distances_equal_numpy(spark):
+    """Concentration steps from both starts and the choice by determinant, recomputed in numpy."""
+    from answergraph.llm.quality import CORE, CUT, FEATURES, STEPS
+
+    rng = random.Random(9)
+    rows = []
+    for i in range(260):
+        words = [f"w{rng.randint(0, 4000)}" + "x" * rng.randint(0, 4) for _ in range(rng.randint(60, 200))]
+        if i % 9 == 0:
+            words = words + ["#$#"] * rng.randint(5, 30)
+        rows.append((i, "\n".join(" ".join(words[k:k + 12]) for k in range(0, len(words), 12)) + ("\nsame line here" * rng.randint(0, 3)), "en", "s"))
+    got = {r.doc_id: r for r in judged(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    stats = []
+    for i, text, *_ in rows:
+        r, lines = got[i], [x for x in text.split("\n") if x.split()]
+        stats.append([np.log(r.n_words), r.word_chars / r.n_words, np.sqrt(r.n_symbols / r.n_words), np.sqrt(r.n_dup_lines / len(lines)), np.sqrt(r.n_repeat_words / r.n_words)])
+    x, floor = np.array(stats), np.diag([f**2 for _, f in FEATURES.values()])
+    assert not any(r.base_failed for r in got.values())
+    cut = lambda a, p: np.sort(a)[int(np.ceil(p * len(a))) - 1]
+    quart = np.array([(cut(c, 0.75) - cut(c, 0.25)) / 1.349 for c in x.T])
+    starts = [(np.array([cut(c, 0.5) for c in x.T]), np.diag(quart**2) + floor), (x.mean(0), np.cov(x.T, bias=True) + floor)]
+    grow, ends = CORE / chi_square_cdf(chi_square_quantile(CORE, 5), 7), []
+    for centre, scatter in starts:
+        for _ in range(STEPS):
+            d = np.einsum("ij,jk,ik->i", x - centre, np.linalg.inv(scatter), x - centre)
+            bins = np.floor(50 * np.log(1 + d)).astype(int)
+            core = x[bins <= np.sort(bins)[int(np.ceil(CORE * len(x))) - 1]]
+            centre, scatter = core.mean(0), grow * np.cov(core.T, bias=True) + floor
+        ends.append((np.linalg.slogdet(scatter)[1], centre, scatter))
+    _, centre, scatter = min(ends, key=lambda e: e[0])
+    want = np.sqrt(np.einsum("ij,jk,ik->i", x - centre, np.linalg.inv(scatter), x - centre))
+    assert np.allclose([got[r[0]].distance for r in rows], want, rtol=1e-6)
+    limit = np.sqrt(chi_square_quantile(CUT, 5))
+    assert [got[r[0]].kept for r in rows] == (want <= limit).tolist()

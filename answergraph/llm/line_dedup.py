@@ -1,7 +1,8 @@
 """Line deduplication over the whole corpus by a deletion-neighbourhood join; all of it DataFrame functions.
 
-Lines are compared as words.  A line goes if an equal line, or one within an edit of one word (a word changed, added
-or left out), occurs earlier; the earliest stays.  Lines with fewer than MIN_WORDS words need an equal line.
+Lines are compared as words.  The edit bound is one word (changed, added or left out) where both lines have at least
+`min_words` words and none in shorter ones: a line goes if one within its bound occurs earlier; the earliest stays.
+The default, MIN_WORDS, is a bound of a fifth of the line; with 1 the bound is one word in lines of any length.
 
 The neighbourhood is emitted in two steps, so that most lines emit four keys and not one for each word:
 
@@ -23,6 +24,7 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, fit_columns, table
 
+#: One word in so many may differ; the parameter `min_words` of the functions below.
 MIN_WORDS = 5
 
 
@@ -57,11 +59,11 @@ KEPT = {  # SQL for the half that stays of a line taken as one of {n} words
 }
 
 
-def with_keys(lines: DataFrame) -> DataFrame:
+def with_keys(lines: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """Adds the keys of both halves for the line's own length (`own_head`, `own_tail`) and for one word less."""
     cols = {}
     for side, kept in KEPT.items():
-        for name, n, least in (("own", "n_words", MIN_WORDS), ("less", "(n_words - 1)", MIN_WORDS + 1)):
+        for name, n, least in (("own", "n_words", min_words), ("less", "(n_words - 1)", min_words + 1)):
             key = f"xxhash64({n}, '{side}', {kept.format(n=n)})"
             cols[f"{name}_{side}"] = F.expr(f"CASE WHEN n_words >= {least} THEN {key} END")
     return lines.withColumns(cols)
@@ -110,7 +112,7 @@ def one_word_apart(a: str, b: str) -> str:
     )
 
 
-def line_verdicts(docs: DataFrame) -> DataFrame:
+def line_verdicts(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """doc_id, doc_hash, line_no, n_words, duplicate ('none', 'exact', 'near') and kept for every line of every text.
 
     Blank lines are kept.  Earlier means by doc_id (null last), then line number; rows that repeat a doc_id and its
@@ -118,12 +120,15 @@ def line_verdicts(docs: DataFrame) -> DataFrame:
     """
     scratch = Scratch(docs.sparkSession, "lines")
     full = lines_of(fit_columns(docs, {"doc_id": "long", "text": "string"}))
-    lines = scratch.save(with_keys(hashed(counted(full))).drop("line"), "lines")  # numbers alone: the texts stay where they are
-    worded = lines.where("n_words > 0")
-    firsts = scratch.save(worded.groupBy("h1", "h2").agg(F.min(_order()).alias("first")), "firsts")
-    rows = filed(lines)
+    keys = [f"{name}_{side}" for side in KEPT for name in ("own", "less")]
+    lines = scratch.save(with_keys(hashed(counted(full)), max(1, min_words)).drop("line"), "lines")  # numbers alone: the texts stay where they are
+    # each different line once, with its first place; occurrences are combined before the shuffle
+    firsts = lines.where("n_words > 0").groupBy("h1", "h2").agg(F.min(_order()).alias("first"), *[F.first(k).alias(k) for k in keys])
+    firsts = scratch.save(firsts, "firsts")
+    rows = filed(firsts)
+    firsts = firsts.drop(*keys)
     crowded = rows.groupBy("key").agg(F.min("h1").alias("low"), F.max("h1").alias("high")).where("low < high").select("key")
-    members = scratch.save(rows.join(crowded, "key").distinct(), "members")
+    members = scratch.save(rows.join(crowded, "key"), "members")
     scratch.tidy()
     wanted = members.select("h1", "h2").distinct()
     texts = scratch.save(
@@ -149,9 +154,9 @@ def line_verdicts(docs: DataFrame) -> DataFrame:
     )
 
 
-def drop_repeated_lines(docs: DataFrame) -> DataFrame:
+def drop_repeated_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """The documents without their repeated lines: `text` and `n_chars` (if there) change, all other columns stay."""
-    flags = line_verdicts(docs).groupBy("doc_id", "doc_hash").agg(F.sort_array(F.collect_list(F.struct("line_no", "kept"))).alias("flags"))
+    flags = line_verdicts(docs, min_words).groupBy("doc_id", "doc_hash").agg(F.sort_array(F.collect_list(F.struct("line_no", "kept"))).alias("flags"))
     flags = flags.where(F.exists("flags", lambda x: ~x["kept"])).select(F.col("doc_id").alias("_id"), F.col("doc_hash").alias("_hash"), "flags")
     packed = docs.select(F.struct("*").alias("row"))
     joined = packed.join(flags, F.col("row.doc_id").eqNullSafe(F.col("_id")) & (F.xxhash64("row.text") == F.col("_hash")), "left")
@@ -166,8 +171,9 @@ def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_verdicts(table(spark, sf_dir, "documents")).select("doc_id", "line_no", "n_words", "duplicate", "kept")
 
 
-#: An independent rendering: the whole one-word deletion neighbourhood as word lists, without halves or hashes.
-ORACLE = rf"""
+def oracle(min_words: int = MIN_WORDS) -> str:
+    """An independent rendering: the whole one-word deletion neighbourhood as word lists, without halves or hashes."""
+    return rf"""
 WITH raw AS (
   SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) - 1 AS line_no
   FROM documents
@@ -178,13 +184,13 @@ WITH raw AS (
 ), f AS (
   SELECT line, n, min((doc_id, line_no)) AS first FROM w WHERE n > 0 GROUP BY line, n
 ), p AS (
-  SELECT line, n, first, string_split(line, ' ') AS ws, unnest(range(1, n + 1)) AS i FROM f WHERE n >= {MIN_WORDS}
+  SELECT line, n, first, string_split(line, ' ') AS ws, unnest(range(1, n + 1)) AS i FROM f WHERE n >= {min_words}
 ), v AS (
   SELECT line, n, first, i, array_to_string(list_concat(ws[1:i - 1], ws[i + 1:n]), ' ') AS rest FROM p
 ), sub AS (
   SELECT a.line FROM (SELECT line, first, min(first) OVER (PARTITION BY n, i, rest) AS e FROM v) a WHERE e < first
 ), pairs AS (
-  SELECT DISTINCT v.line AS longer, v.first AS f1, f.line AS shorter, f.first AS f2 FROM v JOIN f ON f.line = v.rest WHERE f.n >= {MIN_WORDS}
+  SELECT DISTINCT v.line AS longer, v.first AS f1, f.line AS shorter, f.first AS f2 FROM v JOIN f ON f.line = v.rest WHERE f.n >= {min_words}
 ), near AS (
   SELECT line FROM sub UNION SELECT longer FROM pairs WHERE f2 < f1 UNION SELECT shorter FROM pairs WHERE f1 < f2
 )
@@ -193,5 +199,6 @@ FROM w LEFT JOIN f ON f.line = w.line LEFT JOIN near ON near.line = w.line,
 LATERAL (SELECT CASE WHEN w.n = 0 THEN 'none' WHEN (w.doc_id, w.line_no) <> f.first THEN 'exact' WHEN near.line IS NOT NULL THEN 'near' ELSE 'none' END AS duplicate) d
 """
 
+
 QUERIES = {"op8_line_dedup": op8_line_dedup}
-ORACLES = {"op8_line_dedup": ORACLE}
+ORACLES = {"op8_line_dedup": oracle()}

@@ -5,7 +5,7 @@ from collections import Counter
 import duckdb
 import numpy as np
 from answergraph.llm.embedding_dedup import near_vectors
-from answergraph.llm.line_dedup import ORACLE, drop_repeated_lines, line_verdicts
+from answergraph.llm.line_dedup import drop_repeated_lines, oracle, line_verdicts
 from answergraph.llm.quality import chi_square_cdf, chi_square_quantile, judged
 from answergraph.llm.toxicity import score_toxicity
 
@@ -46,10 +46,11 @@ def test_lines(spark):
     documents = spark.createDataFrame(rows, "doc_id long, text string")
     con = duckdb.connect()
     con.register("documents", documents.toPandas())
-    want = sorted(con.execute(ORACLE).fetchall(), key=str)
-    got = sorted((tuple(r) for r in line_verdicts(documents).select("doc_id", "line_no", "n_words", "duplicate", "kept").collect()), key=str)
-    names = [c[0] for c in con.execute(ORACLE).description]
-    assert names == ["doc_id", "line_no", "n_words", "duplicate", "kept"] and got == want
+    for least in (1, 2, 5):
+        want = sorted(con.execute(oracle(least)).fetchall(), key=str)
+        got = sorted((tuple(r) for r in line_verdicts(documents, least).select("doc_id", "line_no", "n_words", "duplicate", "kept").collect()), key=str)
+        names = [c[0] for c in con.execute(oracle(least)).description]
+        assert names == ["doc_id", "line_no", "n_words", "duplicate", "kept"] and got == want
     odd = spark.createDataFrame([(None, "a b\nc", "x"), (1, None, "y"), (2, "a b\nc d", "z"), (2, "a b\nc d", "z")], "doc_id long, text string, flags string")
     out = sorted((r.doc_id or 0, r.text, r.flags) for r in drop_repeated_lines(odd).collect())
     assert out == [(0, "c", "x"), (1, None, "y"), (2, "a b\nc d", "z"), (2, "a b\nc d", "z")]

@@ -17,9 +17,7 @@ def queries() -> dict:
     found = {}
     for name in _MODULES:
         found |= getattr(importlib.import_module(f"{__name__}.{name}"), "QUERIES", {})
-    import corpus_pipeline
-
-    return found | {"pipeline": corpus_pipeline.run}
+    return found
 
 
 def oracle_sql() -> dict:

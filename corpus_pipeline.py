@@ -6,13 +6,14 @@ columns of documents; the last returns a row per packed piece.
 
 from __future__ import annotations
 
-from answergraph.llm.common import Scratch
+from answergraph.llm.common import Scratch, free_name
 from answergraph.llm.line_dedup import drop_repeated_lines
 from answergraph.llm.minhash_dedup import near_duplicates
 from answergraph.llm.packing import pack_documents
 from answergraph.llm.pii import surrogates
 from answergraph.llm.quality import judged
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -26,16 +27,28 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that of the lowest id, of each group of five-word-shingle similarity 0.8 or more; rows without an id stay."""
-    kept = near_duplicates(docs, ngram=5, num=4, den=5).where("kept and doc_id is not null").select("doc_id").distinct()
-    return docs.where("doc_id is null").unionByName(docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns))
+    """One document, that of the lowest id, of each group of five-word-shingle similarity 0.8 or more.
+
+    Documents are told apart by id and text, so another text under a repeated id is a document of its own; of rows that
+    repeat both, one stays (the lowest as JSON).  Rows without an id stay.
+    """
+    found = near_duplicates(docs, ngram=5, num=4, den=5, by_row=True).where("kept and doc_id is not null")
+    found = found.groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.count("*").alias("_n"))
+    found = Scratch(spark, "copies").save(found, "kept")
+    rows = docs.select(F.struct("*").alias("row"))
+
+    def those(which: str) -> DataFrame:
+        return rows.join(found.where(which), (F.col("row.doc_id") == F.col("_id")) & (F.xxhash64("row.text") == F.col("_key")))
+
+    once = those("_n = 1").select("row")
+    again = those("_n > 1").groupBy("_id", "_key").agg(F.min_by("row", F.to_json("row")).alias("row")).select("row")
+    return rows.where("row.doc_id is null").unionByName(once).unionByName(again).select("row.*")
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Entities are replaced by their surrogates; n_chars follows the text."""
-    from pyspark.sql import functions as F
-
-    out = surrogates(docs).drop("_entities")
+    spans = free_name(docs, "_entities")
+    out = surrogates(docs, entities=spans).drop(spans)
     return out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else out
 
 

@@ -14,16 +14,27 @@ KIND_SHIFT = 58
 LOCAL = (1 << KIND_SHIFT) - 1
 
 
+def bounded(number: Column, limit: int, what: str) -> Column:
+    """The number, or an error where it does not fit below the limit: ids never run into one another silently."""
+    number = number.cast("long")
+    return F.when(number.isNull() | ((number >= 0) & (number < limit)), number).otherwise(F.raise_error(F.lit(f"{what} does not fit below {limit}")))
+
+
+def packed(high: Column, low: Column, width: int, what: str) -> Column:
+    return high.cast("long") * width + bounded(low, width, what)
+
+
 def node_key(kind: int, number: Column) -> Column:
-    return F.lit(kind << KIND_SHIFT) + number.cast("long")
+    return F.lit(kind << KIND_SHIFT) + bounded(number, 1 << KIND_SHIFT, "a node number")
 
 
 @dataclass(frozen=True)
 class GraphDB:
     """nodes(node_id, attrs), edges(src, dst, feature, ord), labels(node_id, label).
 
-    `kind` is S, T, D or G.  Sequences also carry positions(node_id, seq_id, pos); trees ancestors(node_id, anc), the
-    ancestors from the root down, and, where siblings are ordered, intervals(node_id, tree_id, pre, last_pre).
+    `kind` is S, T, D or G.  Sequences also carry positions(node_id, seq_id, pos), numbered without gaps along the edges
+    (and, when stored, labels carry them too); trees ancestors(node_id, anc), the ancestors from the root down, and, where
+    siblings are ordered, intervals(node_id, tree_id, pre, last_pre).
     """
 
     nodes: DataFrame
@@ -35,6 +46,12 @@ class GraphDB:
     intervals: DataFrame | None = None
     #: The feature of all edges, where there is but one.
     only_feature: str | None = None
+    #: Whether a pair of nodes may have edges of several features.
+    multi_label_edges: bool = False
+    #: Longest path that the kinds of nodes allow, where their graph has no cycle: so many steps close any walk.
+    depth: int | None = None
+    #: Candidates that a base graph left, by variable: a refined query begins with them.
+    base: dict[str, DataFrame] | None = None
 
     @property
     def spark(self) -> SparkSession:
@@ -52,18 +69,20 @@ class GraphDB:
         edges, labels = edges.dropDuplicates(["src", "dst", "feature"]), labels.distinct()
         if not multi_label_edges and edges.groupBy("src", "dst").count().where("count > 1").limit(1).count():
             raise ValueError("a pair of nodes has two edges")
-        db = cls(nodes, edges, labels, kind or "G", **more)
+        db = cls(nodes, edges, labels, kind or "G", multi_label_edges=multi_label_edges, **more)
         return db if kind else replace(db, kind=classify_database(db))
 
     def stored(self) -> GraphDB:
         """The same database read from written tables: adapters' unions are computed once, label and feature filters
         skip row groups (rows are sorted by them), and plans of queries stay small."""
         tables = Tables(self.spark, "database")
-        return replace(
-            self, nodes=tables.save(self.nodes, "nodes"), edges=tables.save(self.edges.sortWithinPartitions("feature", "src"), "edges"),
-            labels=tables.save(self.labels.sortWithinPartitions("label"), "labels"),
-            **{n: tables.save(df, n) for n in ("positions", "ancestors", "intervals") if (df := getattr(self, n)) is not None},
-        )
+        labels = self.labels
+        if self.kind == "S" and self.positions is not None and "pos" not in labels.columns:
+            labels = labels.join(self.positions, "node_id")
+        frames = {"nodes": self.nodes, "edges": self.edges.sortWithinPartitions("feature", "src"), "labels": labels.sortWithinPartitions("label")}
+        frames |= {n: df for n in ("positions", "ancestors", "intervals") if (df := getattr(self, n)) is not None}
+        saved = replace(self, **tables.save_all(frames))
+        return replace(saved, depth=schema_depth(saved.edges))
 
     def with_positions(self) -> GraphDB:
         """Numbers the nodes of each sequence; rounds grow with the logarithm of the longest one."""
@@ -91,19 +110,61 @@ class GraphDB:
             found = found.unionByName(level)
 
 
+def schema_depth(edges: DataFrame) -> int | None:
+    """The longest path in the graph of node kinds (at most 16 squared pairs), None if that graph has a cycle."""
+    kind = lambda c: F.shiftrightunsigned(c, KIND_SHIFT).cast("int")
+    pairs = {(r.a, r.b) for r in edges.select(kind("src").alias("a"), kind("dst").alias("b")).distinct().collect()}
+    depth = 0
+    while pairs:
+        if depth > 64:
+            return None
+        above = {a for a, _ in pairs}
+        pairs = {(a, b) for a, b in pairs if b in above}  # a step shorter
+        depth += 1
+    return depth
+
+
+def violations(db: GraphDB) -> DataFrame:
+    """check, n: repeated node ids, edges and labels without their nodes, and pairs of nodes with several edges."""
+    ids = db.nodes.select("node_id")
+    ends = db.edges.select(F.explode(F.array("src", "dst")).alias("node_id"))
+    rows = {
+        "repeated node": db.nodes.groupBy("node_id").count().where("count > 1"),
+        "edge without node": ends.distinct().join(ids, "node_id", "left_anti"),
+        "label without node": db.labels.select("node_id").distinct().join(ids, "node_id", "left_anti"),
+        "double edge": db.edges.groupBy("src", "dst").count().where("count > 1"),
+    }
+    frames = [df.agg(F.count("*").alias("n")).select(F.lit(what).alias("check"), "n") for what, df in rows.items()]
+    out = frames[0]
+    for f in frames[1:]:
+        out = out.unionByName(f)
+    return out
+
+
 def classify_database(db: GraphDB) -> str:
-    """S, T, D or G from degrees and by peeling sources."""
+    """S, T, D or G.  Where no node has two parents, cycles show by following parents twice as far each round; else
+    sources are peeled, unless the kinds of nodes exclude cycles already."""
     edges = db.edges.select("src", "dst").distinct()
-    tables = Tables(db.spark, "peel")
-    left = tables.save(edges, "edges")
-    while True:
-        rest = tables.save(left.join(left.select(F.col("dst").alias("src")).distinct(), "src", "left_semi"), "edges")
-        now, was = rest.count(), left.count()
-        if not now:
-            break
-        if now == was:
-            return "G"
-        left = rest
-    if not edges.groupBy("dst").count().where("count > 1").isEmpty():
-        return "D"
-    return "S" if edges.groupBy("src").count().where("count > 1").isEmpty() else "T"
+    tables = Tables(db.spark, "classify")
+    several = not edges.groupBy("dst").count().where("count > 1").isEmpty()
+    if not several:
+        jump = tables.save(edges.select(F.col("dst").alias("node"), F.col("src").alias("up")), "jump")
+        left = jump.count()
+        while left:  # who still has an ancestor that far up; on a cycle everyone always has
+            jump = tables.save(jump.join(jump.select(F.col("node").alias("up"), F.col("up").alias("further")), "up").select("node", F.col("further").alias("up")), "jump")
+            now = jump.count()
+            if now == left:
+                return "G"
+            left = now
+        return "S" if edges.groupBy("src").count().where("count > 1").isEmpty() else "T"
+    if schema_depth(edges) is None:
+        rest = tables.save(edges, "edges")
+        while True:
+            peeled = tables.save(rest.join(rest.select(F.col("dst").alias("src")).distinct(), "src", "left_semi"), "edges")
+            now, was = peeled.count(), rest.count()
+            if not now:
+                break
+            if now == was:
+                return "G"
+            rest = peeled
+    return "D"

@@ -8,23 +8,23 @@ from pyspark.sql import functions as F
 from ..model import GraphDB
 from ..plans.classify import merge_parallel
 from ..plans.query import PathQuery
-from .general import build_loose, value_links
-from .graph import AnswerGraph, _product
+from ..storage import Tables
+from .general import build_loose
+from .graph import AnswerGraph
 from .reduce import pairs_all, seed_slot
 
 
 def flat(db: GraphDB, q: PathQuery) -> DataFrame:
     """All answers, a row each, by joining the pairs of every edge: no reduction beforehand, n^q rows at worst."""
+    q = q.with_value_edges()
     slots = {v: seed_slot(db, q, v) for v in q.vars}
     links = {p: pairs_all(db, edges, slots[p[0]], slots[p[1]]) for p, edges in merge_parallel(q).items()}
-    for (x, y), df in value_links(db, q, slots).items():
-        links[x, y] = links[x, y].join(df, ["src", "dst"], "left_semi") if (x, y) in links else df
     return AnswerGraph(db.spark, q, slots, links, "loose", db).answers()
 
 
 def flat_projected(db: GraphDB, q: PathQuery) -> AnswerGraph:
     """The tight graph by its definition: list all answers, project them to slots and links."""
-    rows = flat(db, q).cache()
+    rows = Tables(db.spark, "flat").save(flat(db, q), "answers")
     slots = {v: rows.select(F.col(v).alias("node_id")).distinct() for v in q.vars if v not in q.hidden}
     links = {(e.x, e.y): rows.select(F.col(e.x).alias("src"), F.col(e.y).alias("dst")).distinct() for e in q.edges if not {e.x, e.y} & q.hidden}
     return AnswerGraph(db.spark, q, slots, links, "tight", db)
@@ -41,12 +41,9 @@ def assignments(db: GraphDB, q: PathQuery) -> DataFrame:
     return flat(db, q).select(F.struct(*q.vars).alias("assignment"))
 
 
-def spanning_only(db: GraphDB, q: PathQuery) -> AnswerGraph:
-    return build_loose(db, q, prune="none")
+def spanning_only(db: GraphDB, q: PathQuery, spanning: list[tuple[str, str]] | None = None) -> AnswerGraph:
+    return build_loose(db, q, spanning, prune="none")
 
 
 def arc_consistency(db: GraphDB, q: PathQuery) -> AnswerGraph:
     return build_loose(db, q, method="ac")
-
-
-__all__ = ["flat", "flat_projected", "nested_group", "assignments", "spanning_only", "arc_consistency", "_product"]

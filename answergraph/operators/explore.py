@@ -14,7 +14,7 @@ from ..model import GraphDB
 from ..plans.query import PathQuery
 from ..storage import Tables
 from . import axes
-from .graph import AnswerGraph
+from .graph import AnswerGraph, Lazy
 from .support import prune_supports
 
 
@@ -66,18 +66,27 @@ def having_degree(g: AnswerGraph, var: str, other: str, op: str, k: int) -> Data
 def aggregate(g: AnswerGraph, var: str, other: str, *measures: str, attr: str = "num", weight: str = "candidates") -> DataFrame:
     """Several aggregates (avg, min, max, sum, count) of an attribute of the linked candidates, in one pass.
 
-    With weight='answers' each linked candidate counts once for every answer that holds both.
+    With weight='answers' each linked candidate counts once for every answer that holds both: by sums of products where
+    the two variables share a link of a tree query, else by listing the answers.  Nulls take no part in avg, min, max
+    and sum; count counts linked candidates (or answers), null or not.
     """
     pairs = neighbours(g, var, other)
     values = g.db.nodes.select(F.col("node_id").alias("other_id"), F.col(attr).alias("value"))
     rows = pairs.join(values, "other_id")
     if weight == "answers":
-        both = g.answers(vars=None).groupBy(F.col(var).alias("node_id"), F.col(other).alias("other_id")).agg(F.count("*").alias("w"))
+        pair = next((p for p in ((var, other), (other, var)) if p in g.links), None)
+        if pair is not None and len(g.links) < len(g.slots) and not g.query.orders:
+            far = {var: "node_id", other: "other_id"}
+            both = g.link_counts(*pair).select(F.col("src").alias(far[pair[0]]), F.col("dst").alias(far[pair[1]]), F.col("n_answers").alias("w"))
+        else:
+            both = g.answers(vars=None).groupBy(F.col(var).alias("node_id"), F.col(other).alias("other_id")).agg(F.count("*").alias("w"))
         rows = rows.join(both, ["node_id", "other_id"])
     else:
         rows = rows.withColumn("w", F.lit(1))
+    weighed = F.sum(F.col("value") * F.col("w").cast("double"))
     made = {
-        "avg": F.sum(F.col("value") * F.col("w")) / F.sum("w"), "min": F.min("value"), "max": F.max("value"), "sum": F.sum(F.col("value") * F.col("w")), "count": F.sum("w"),
+        "avg": F.try_divide(weighed, F.sum(F.when(F.col("value").isNotNull(), F.col("w").cast("double")))), "min": F.min("value"), "max": F.max("value"),
+        "sum": weighed, "count": F.sum("w"),
     }
     return rows.groupBy("node_id").agg(*[made[m].alias(m) for m in measures])
 
@@ -133,26 +142,35 @@ def follow(g: AnswerGraph, var: str, ids: DataFrame, to: str) -> DataFrame:
 
 
 def restrict(g: AnswerGraph, var: str, keep: DataFrame) -> AnswerGraph:
-    """The view of the answers whose candidate for `var` is among `keep`; the rest of the graph is tightened after it."""
-    slots = g.slots | {var: g.slots[var].join(keep.select("node_id"), "node_id", "left_semi")}
-    return prune_supports(replace(g, slots=slots), "both")
+    """The view of the answers whose candidate for `var` is among `keep`; the rest of the graph is tightened after it.
+
+    The result is tight if the graph is a tight one of a tree query; of others it stays complete and is marked loose.
+    """
+    slots = Lazy({}) | g.slots
+    slots[var] = g.slots[var].join(keep.select("node_id"), "node_id", "left_semi")
+    return _retightened(g, slots)
+
+
+def _retightened(g: AnswerGraph, slots: dict) -> AnswerGraph:
+    tree = len(g.links) < len(g.slots) and not g.query.orders
+    return prune_supports(replace(g, slots=slots), "both", status=g.status if tree else "loose")
 
 
 def hide(g: AnswerGraph, *names: str) -> AnswerGraph:
     """Drops variables; links through a hidden one are inherited by composition.
 
-    A hidden variable of three or more neighbours leaves links pair by pair, which say less than the graph did: the
-    result is then marked loose.
+    A hidden variable of three or more neighbours leaves links pair by pair, which say less than the graph did, and where
+    the links form a cycle a composed link need not be in an answer: the result is then marked loose.
     """
-    slots, links, status = dict(g.slots), dict(g.links.items()), g.status
+    slots, links, status = Lazy({}) | g.slots, dict(g.links.items()), g.status
     for v in names:
-        del slots[v]
+        slots = Lazy({w: dict.__getitem__(slots, w) for w in slots if w != v})
         near = []
         for p in [p for p in links if v in p]:
             df = links.pop(p)
             if p[0] != p[1]:
                 near.append((p[1] if p[0] == v else p[0], df.select(F.col("src" if p[0] == v else "dst").alias("mid"), F.col("dst" if p[0] == v else "src").alias("end")), p[1] == v))
-        if len(near) > 2:
+        if len(near) > 2 or len(near) == 2 and len(g.links) >= len(g.slots):
             status = "loose"
         for i, (a, left, a_first) in enumerate(near):
             for b, right, _ in near[i + 1:]:
@@ -210,23 +228,42 @@ def as_database(g: AnswerGraph) -> GraphDB:
     edges = g.link_rows().select("src", "dst", F.concat_ws("_", "src_var", "dst_var").alias("feature"), F.lit(0).alias("ord"))
     labels = g.candidates().select("node_id", F.concat(F.lit("slot:"), "var").alias("label"))
     if g.db is None:
-        return GraphDB(ids.select("node_id", F.lit(None).cast("string").alias("text"), F.lit(None).cast("double").alias("num")), edges, labels, "G")
-    return GraphDB(g.db.nodes.join(ids, "node_id", "left_semi"), edges, labels.unionByName(g.db.labels.join(ids, "node_id", "left_semi")), "G" if g.db.kind == "G" else "D")
+        return GraphDB(ids.select("node_id", F.lit(None).cast("string").alias("text"), F.lit(None).cast("double").alias("num")), edges, labels, "G", multi_label_edges=True)
+    own = g.db.labels.select("node_id", "label").join(ids, "node_id", "left_semi")
+    return GraphDB(g.db.nodes.join(ids, "node_id", "left_semi"), edges, labels.unionByName(own), "G" if g.db.kind == "G" else "D", multi_label_edges=True)
 
 
 def refine(g: AnswerGraph, labels: dict[str, list[str]] | None = None, keep: dict[str, DataFrame] | None = None) -> AnswerGraph:
     """A stricter query answered from a base graph: more labels or conditions on its slots, then tightened."""
-    slots = dict(g.slots)
+    slots = Lazy({}) | g.slots
     for v, wanted in (labels or {}).items():
         for label in wanted:
             slots[v] = slots[v].join(g.db.labels.where(F.col("label") == label).select("node_id"), "node_id", "left_semi")
     for v, df in (keep or {}).items():
         slots[v] = slots[v].join(df.select("node_id"), "node_id", "left_semi")
-    return prune_supports(replace(g, slots=slots), "both")
+    return _retightened(g, slots)
+
+
+def extend(g: AnswerGraph, more: PathQuery | str, mode: str = "auto") -> AnswerGraph:
+    """The base graph's query with further constraints of any kind (edges, variables, labels, comparisons): built anew, but
+    from the candidates that the base graph left, not from the whole database."""
+    from ..plans.query import parse_query
+    from .planner import build
+
+    more = parse_query(more) if isinstance(more, str) else more
+    base = {v: g.slots[v] for v in g.slots}
+    graph = build(replace(g.db, base=base), g.query.and_(more), mode)
+    return replace(graph, db=g.db)
 
 
 def construct(g: AnswerGraph, root: str) -> DataFrame:
-    """Nested rows from the links, without listing answers: node_id and, per child variable, an array of such rows."""
+    """Nested rows from the links, without listing answers: node_id and, per child variable, an array of such rows.
+
+    For queries without undirected cycles; what a cycle ties together cannot be nested (hide or restrict first).
+    """
+    if len(g.links) >= len(g.slots) or root not in g.slots:
+        raise ValueError("only tree queries nest, and from one of their variables")
+
     def rows(v: str, above: str | None) -> DataFrame:
         out = g.slots[v]
         for x, y in g.links:

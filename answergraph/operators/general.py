@@ -3,94 +3,182 @@
 from __future__ import annotations
 
 from dataclasses import replace
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..model import GraphDB
-from ..plans.classify import choose_spanning, classify_query, merge_parallel
-from ..plans.query import PathQuery
+from ..plans.classify import choose_spanning, classify_query, elimination, merge_parallel
+from ..plans.query import Edge, PathQuery
 from ..storage import Tables
+from . import axes
 from .graph import AnswerGraph, Lazy, empty_graph
-from .reduce import all_or_nothing, build_tree, pairs_all, seed_slot
+from .reduce import build_tree, pairs_all, seed_slot, semi_all
 from .support import prune_supports
 
+#: Rows that a bag, or the answers, of an exact graph may have before build() settles for a loose one, unless told otherwise.
+BUDGET_ROWS = 1_000_000_000
+
 
 class BudgetExceeded(RuntimeError):
     """The exact graph would take more intermediate rows than allowed."""
 
 
+def pair_sizes(db: GraphDB, q: PathQuery) -> dict[tuple[str, str], float]:
+    """Rough numbers of pairs for each ordered pair of variables: edges of the feature, and more for longer paths.
+
+    One pass over the features of the edges; candidates by label are counted in one pass over the labels.
+    """
+    by_feature = {r.feature: r.n for r in db.edges.groupBy("feature").agg(F.count("*").alias("n")).collect()}  # a row a feature
+    wanted = sorted({label for _, label in q.labels})
+    by_label = {r.label: r.n for r in db.labels.where(F.col("label").isin(wanted)).groupBy("label").agg(F.count("*").alias("n")).collect()} if wanted else {}
+    every = sum(by_feature.values()) or 1
+    nodes = max(every, 1)
+    share = {v: min([by_label.get(label, 0) / nodes for label in q.labels_of(v)] or [1.0]) for v in q.vars}
+    out = {}
+    for pair, edges in merge_parallel(q).items():
+        rows = min(
+            {"feature": by_feature.get(e.arg, 0), "child": every, "descendant": every * (db.depth or 8), "path": every * (db.depth or 8), "value": nodes * nodes}[e.kind] for e in edges
+        )
+        out[pair] = rows * min(share[pair[0]], share[pair[1]], 1.0)
+    return out
+
+
 def build_loose(db: GraphDB, q: PathQuery, spanning: list[tuple[str, str]] | None = None, prune: str = "ac", method: str = "tree") -> AnswerGraph:
     """An upper approximation: every answer is in it, perhaps more.
 
-    `tree`: the tight graph of a spanning forest, the links of the omitted edges between its candidates, then (unless
-    prune is 'none') pruning by supports.  `ac`: all links between label-fitting nodes, pruned, without a forest.
+    `tree`: the tight graph of a spanning forest (by default the one with the fewest pairs, from counts of features and
+    labels), the links of the omitted edges between its candidates, then (unless prune is 'none') pruning by supports.
+    `ac`: all links between label-fitting nodes, pruned, without a forest.
     """
+    q = q.with_value_edges()
     merged = merge_parallel(q)
     if method == "ac":
         slots = {v: seed_slot(db, q, v) for v in q.vars}
         links = {p: pairs_all(db, edges, slots[p[0]], slots[p[1]]) for p, edges in merged.items()}
-        return prune_supports(AnswerGraph(db.spark, q, slots, links, "loose", db))
-    tables = Tables(db.spark, "loose")
-    base = build_tree(db, q.without(orders=True), spanning or choose_spanning(q), tables=tables)
-    links = base.links.copy()
-    for p, edges in merged.items():
-        if p not in links:
-            links[p] = pairs_all(db, edges, base.slots[p[0]], base.slots[p[1]])
-    graph = AnswerGraph(db.spark, q, base.slots, {p: links[p] for p in merged}, "loose", db)
+        return prune_supports(AnswerGraph(db.spark, q, {v: df.select("node_id") for v, df in slots.items()}, links, "loose", db))
+    base = build_tree(db, q.without(orders=True), spanning or choose_spanning(q, pair_sizes(db, q)), tables=Tables(db.spark, "loose"))
+    links = Lazy({p: partial(pairs_all, db, edges, base.slots[p[0]], base.slots[p[1]]) if p not in base.links else dict.__getitem__(base.links, p) for p, edges in merged.items()})
+    graph = AnswerGraph(db.spark, q, base.slots, links, "loose", db)
     return prune_supports(graph) if prune == "ac" else graph
 
 
-def value_links(db: GraphDB, q: PathQuery, slots: dict[str, DataFrame]) -> dict[tuple[str, str], DataFrame]:
-    """Pairs of candidates whose values compare as asked: equality joins on the value, others are looked at per pair of distinct values."""
-    out = {}
-    for x, op, y, attr in q.values:
-        a = db.nodes.join(slots[x], "node_id", "left_semi").where(F.col(attr).isNotNull()).select(F.col("node_id").alias("src"), F.col(attr).alias("a"))
-        b = db.nodes.join(slots[y], "node_id", "left_semi").where(F.col(attr).isNotNull()).select(F.col("node_id").alias("dst"), F.col(attr).alias("b"))
-        if op == "=":
-            out[x, y] = a.join(b, F.col("a") == F.col("b")).select("src", "dst")
-        else:  # distinct values are compared, then joined back by equality
-            values = a.select("a").distinct().join(b.select("b").distinct(), F.expr(f"a {op} b"))
-            out[x, y] = a.join(values, "a").join(b, "b").select("src", "dst")
-    return out
-
-
 def build_values(db: GraphDB, q: PathQuery, values: str = "exact", budget_rows: int | None = None) -> AnswerGraph:
-    """Value comparisons: `coarsen` leaves them out, `prune` takes them as links and prunes (both loose), `exact` joins."""
+    """Value comparisons: `coarsen` leaves them out (loose), `prune` takes them as links and prunes (tight only if the
+    query has no undirected cycle with them), `exact` joins."""
     from .planner import build
 
-    base = build(db, q.without(values=True))
     if values == "coarsen":
-        return replace(base, query=q, status="loose")
-    links = base.links | {k if k not in base.links else (k[0], k[1]): df for k, df in value_links(db, q, base.slots).items()}
-    for k, df in value_links(db, q, base.slots).items():
-        if k in base.links:  # an edge and a comparison on one pair hold together
-            links[k] = base.links[k].join(df, ["src", "dst"], "left_semi")
-    pruned = prune_supports(AnswerGraph(db.spark, q, base.slots, links, "loose", db))
+        return replace(build(db, q.without(values=True)), query=q, status="loose")
     if values == "prune":
-        shape = classify_query(replace(q, edges=q.edges + tuple(replace(q.edges[0], x=x, y=y) for x, _, y, _ in q.values) if q.edges else q.edges))
-        return replace(pruned, status="tight" if shape.forest and q.edges else "loose")
-    return exact_by_join(pruned, budget_rows)
+        return replace(build_loose(db, q), status="tight" if classify_query(q.with_value_edges()).forest else "loose")
+    return build(db, q, "auto" if budget_rows else "tight", budget_rows)
+
+
+def joined_size(a: DataFrame, b: DataFrame, on: list[str]) -> int:
+    """How many rows the join would have, from counts of its keys alone."""
+    counts = a.groupBy(*on).agg(F.count("*").alias("_a")).join(b.groupBy(*on).agg(F.count("*").alias("_b")), on)
+    return counts.agg(F.coalesce(F.sum(F.col("_a").cast("decimal(38,0)") * F.col("_b")), F.lit(0))).first()[0]
+
+
+def joined(a: DataFrame, b: DataFrame, budget_rows: int | None, what: str) -> DataFrame:
+    """The join on all common columns; its size is known, and compared with the budget, before it is made."""
+    on = [c for c in a.columns if c in b.columns]
+    if set(b.columns) <= set(a.columns):
+        return a.join(b, on, "left_semi")
+    if not on:
+        from .graph import _product
+
+        if budget_rows is not None and a.count() * b.count() > budget_rows:
+            raise BudgetExceeded(f"{what}: the product is larger than the budget of {budget_rows} rows")
+        return _product(a, b)
+    if budget_rows is not None and (size := joined_size(a, b, on)) > budget_rows:
+        raise BudgetExceeded(f"{what}: {size} rows, the budget is {budget_rows}")
+    return a.join(b, on)
+
+
+def link_columns(links, x: str, y: str) -> DataFrame:
+    df = links[x, y]
+    if x == y:
+        return df.where("src = dst").select(F.col("src").alias(x)).distinct()
+    return df.select(F.col("src").alias(x), F.col("dst").alias(y))
 
 
 def exact_by_join(loose: AnswerGraph, budget_rows: int | None = None) -> AnswerGraph:
-    """Joins the pruned links to the answers once (written) and projects them to slots and links."""
+    """Joins the links to the answers once (written) and projects them to slots and links."""
     if not loose.links:
         return replace(loose, status="tight")
-    tables = Tables(loose.spark, "exact")
-    if budget_rows is not None:
-        worst = max((df.count() for df in loose.links.values()), default=0)
-        if worst > budget_rows:
-            raise BudgetExceeded(f"a link set holds {worst} rows, the budget is {budget_rows}")
-    rows = tables.save(loose.answers(), "answers")
-    if budget_rows is not None and rows.limit(budget_rows + 1).count() > budget_rows:
-        raise BudgetExceeded(f"more than {budget_rows} answers")
+    tables, rows = Tables(loose.spark, "exact"), None
+    for x, y in loose.order():
+        link = link_columns(loose.links, x, y)
+        rows = link if rows is None else joined(rows, link, budget_rows, "answers")
+    for v, df in loose.slots.items():
+        rows = joined(rows, df.select(F.col("node_id").alias(v)), budget_rows, "answers")
+    rows = tables.save(loose._checked(rows).select(*loose.slots), "answers")
     slots = {v: rows.select(F.col(v).alias("node_id")).distinct() for v in loose.slots}
     links = {(x, y): rows.select(F.col(x).alias("src"), F.col(y).alias("dst")).distinct() for x, y in loose.links}
     return replace(loose, slots=slots, links=links, status="tight")
 
 
+def bags_of(graph: AnswerGraph, tables: Tables, budget_rows: int | None, stop_if_empty: bool = False) -> list[tuple[str, list, DataFrame, list]] | None:
+    """Variables leave one by one: all relations that hold a variable are joined to its bag, and what the bag says of the
+    others goes on as a relation among them.  A row for each variable: it, the links in the bag, the bag, its message's
+    variables.  None as soon as a bag is found empty, if asked."""
+    q = graph.query
+    pool: list[tuple[list, DataFrame]] = [([p], link_columns(graph.links, *p)) for p in graph.links]
+    pool += [([], df.select(F.col("node_id").alias(v))) for v, df in graph.slots.items() if not any(v in p for p in graph.links)]
+    out = []
+    for v in elimination(replace(q, vars=tuple(graph.slots), edges=tuple(Edge(x, y, "child") for x, y in graph.links))):
+        mine = [r for r in pool if v in r[1].columns]
+        pool = [r for r in pool if v not in r[1].columns]
+        mine.sort(key=lambda r: -len(r[1].columns))
+        bag, held = mine[0][1], list(mine[0][0])
+        for links, df in mine[1:]:
+            bag, held = joined(bag, df, budget_rows, f"the bag of {v}"), held + links
+        rest = [c for c in bag.columns if c != v]
+        last = not rest and not pool
+        bag = tables.save(bag, f"bag-{v}") if len(mine) > 1 or held == [] or rest else bag
+        if stop_if_empty and bag.isEmpty():
+            return None
+        if rest:
+            pool.append(([], bag.select(*rest).distinct()))
+        out.append((v, held, bag, rest))
+        if last:
+            break
+    return out
+
+
+def exact_by_bags(graph: AnswerGraph, budget_rows: int | None = None) -> AnswerGraph:
+    """The tight graph of any query from its links: bags are joined forwards and reduced backwards by semi-joins, so each
+    row left in a bag is in an answer.  Bags hold as many variables as the query's width asks for, never whole answers.
+    Order constraints are not between two variables' links alone: with them, answers are joined in full."""
+    if graph.query.orders:
+        return exact_by_join(graph, budget_rows)
+    if not graph.links:
+        return replace(graph, status="tight")
+    tables = Tables(graph.spark, "bags")
+    bags = bags_of(graph, tables, budget_rows)
+    final: dict[str, DataFrame] = {}
+    order = [v for v, *_ in bags]
+    slots, links = {}, {}
+    for v, held, bag, rest in reversed(bags):
+        if rest:  # the bag that took this one's message: the next one to go among its variables
+            above = min(rest, key=order.index)
+            own = [c for c in rest if c in final[above].columns]
+            bag = bag.join(final[above].select(*own).distinct(), own, "left_semi")
+        takes = any(r and min(r, key=order.index) == v for _, _, _, r in bags)
+        final[v] = tables.save(bag, f"final-{v}") if takes and rest else bag
+        slots[v] = final[v].select(F.col(v).alias("node_id")).distinct()
+        for x, y in held:
+            links[x, y] = final[v].select(F.col(x).alias("src"), F.col(y).alias("dst")).distinct()
+    if any(slots[v].isEmpty() for v, _, _, rest in bags if not rest):
+        return replace(empty_graph(graph.spark, graph.query, graph.db, list(graph.slots), list(graph.links)), metrics=graph.metrics)
+    metrics = graph.metrics | {"width": max(len(bag.columns) for _, _, bag, _ in bags) - 1}
+    return replace(graph, slots={v: slots[v] for v in graph.slots}, links={p: links[p] for p in graph.links}, status="tight", metrics=metrics)
+
+
 def cut_variables(q: PathQuery) -> list[str]:
     """Variables whose removal leaves a forest: greedily, the one on most remaining edges of a cycle."""
     pinned: list[str] = []
@@ -102,124 +190,196 @@ def cut_variables(q: PathQuery) -> list[str]:
         pinned.append(max(sorted(degree), key=degree.get))
 
 
-def pinned_reduction(loose: AnswerGraph, pins: list[str]) -> AnswerGraph:
-    """Exact by conditioning: assignments of the pinned variables are key columns of every slot, and the forest that
-    is left is reduced for all assignments at once, by semi-joins on (assignment, node)."""
+def pinned_reduction(loose: AnswerGraph, pins: list[str], budget_rows: int | None = None) -> AnswerGraph:
+    """Exact by conditioning: assignments of the pinned variables are key columns of the links, and the forest that is
+    left is reduced for all assignments at once.
+
+    The assignments are taken into each link that touches a pinned variable, which leaves relations over the key and one
+    or two variables more; these are met like the bags of a forest.
+    """
+    pins = [v for v in loose.slots if v in pins]
+    rows = None
+    for v in pins:
+        own = loose.slots[v].select(F.col("node_id").alias(v))
+        rows = own if rows is None else joined(rows, own, None, "pins") if not any({v, w} <= set(p) for w in rows.columns for p in loose.links) else rows
+        for p in loose.links:
+            if v in p and set(p) <= set(rows.columns) | {v} and set(p) <= set(pins):
+                rows = joined(rows, link_columns(loose.links, *p), budget_rows, "pinned assignments")
     tables = Tables(loose.spark, "pins")
-    keys = [f"pin_{v}" for v in pins]
-    # candidate assignments: joins of the links among pinned variables, else of their slots along shared neighbours
-    sub = replace(loose, slots={v: loose.slots[v] for v in pins}, links={p: df for p, df in loose.links.items() if set(p) <= set(pins)})
-    assigned = tables.save(sub.answers().select(*[F.col(v).alias(f"pin_{v}") for v in pins]), "assigned")
-    keyed: dict[str, DataFrame] = {}
-    inner = {p: df for p, df in loose.links.items() if not set(p) & set(pins)}
+    assigned = tables.save(rows.distinct(), "assigned")
+    keyed = {}
     for v in loose.slots:
         if v in pins:
             continue
         own = None
-        for (x, y), df in loose.links.items():
-            if v in (x, y) and (other := y if v == x else x) in pins:
-                link = df.select(F.col("src" if v == x else "dst").alias("node_id"), F.col("dst" if v == x else "src").alias(f"pin_{other}"))
-                own = assigned.join(link, f"pin_{other}") if own is None else own.join(link, ["node_id", f"pin_{other}"], "left_semi")
+        for p in loose.links:
+            if v in p and (set(p) - {v}) & set(pins):
+                link = link_columns(loose.links, *p)
+                own = joined(assigned, link, budget_rows, f"{v} by assignment") if own is None else own.join(link, [c for c in link.columns], "left_semi")
         if own is not None:
-            keyed[v] = tables.save(own.select(*keys, "node_id"), f"keyed-{v}")
-    order = [v for v in loose.slots if v not in pins]
-    rounds = 0
-    sizes: dict[str, int] = {}
-    while True:  # a forest needs as many rounds as it is deep; keys spread to slots that touch no pinned variable
-        for x, y in inner:
-            df = inner[x, y]
-            for v, w, a, b in ((x, y, "src", "dst"), (y, x, "dst", "src")):
-                if w in keyed:
-                    step = df.select(F.col(a).alias("node_id"), F.col(b).alias("far")).join(keyed[w].withColumnRenamed("node_id", "far"), "far").select(*keys, "node_id").distinct()
-                    keyed[v] = tables.save(step if v not in keyed else keyed[v].join(step, [*keys, "node_id"], "left_semi"), f"keyed-{v}")
-        for v in order:
-            if v in keyed:
-                alive = keyed[v].select(*keys).distinct()
-                assigned = assigned.join(alive, keys, "left_semi")
-        assigned = tables.save(assigned, "assigned")
-        keyed = {v: tables.save(df.join(assigned, keys, "left_semi"), f"keyed-{v}") for v, df in keyed.items()}
-        now = {v: df.count() for v, df in keyed.items()} | {"": assigned.count()}
-        rounds += 1
-        if now == sizes:
-            break
-        sizes = now
-    slots, links = {}, {}
-    for v in loose.slots:
-        slots[v] = assigned.select(F.col(f"pin_{v}").alias("node_id")).distinct() if v in pins else keyed[v].select("node_id").distinct() if v in keyed else loose.slots[v]
-    for (x, y), df in loose.links.items():
-        if x in pins and y in pins:
-            links[x, y] = assigned.select(F.col(f"pin_{x}").alias("src"), F.col(f"pin_{y}").alias("dst")).distinct()
-        elif x in pins or y in pins:
-            v, other = (y, x) if x in pins else (x, y)
-            rows = keyed[v].select(F.col(f"pin_{other}").alias("src" if other == x else "dst"), F.col("node_id").alias("dst" if other == x else "src")).distinct()
-            links[x, y] = rows.select("src", "dst")
-        else:
-            a = keyed[x].withColumnRenamed("node_id", "src")
-            links[x, y] = df.join(a, "src").join(keyed[y].withColumnRenamed("node_id", "dst"), [*keys, "dst"], "left_semi").select("src", "dst").distinct()
-    out = replace(loose, slots=slots, links=links, status="tight")
-    out.metrics["rounds"] = rounds
-    return out
+            keyed[v] = own
+    # the forest that is left, every relation with the whole key: pins as one more shared set of columns
+    forest = [(p, link_columns(loose.links, *p)) for p in loose.links if not set(p) & set(pins)]
+    order = elimination(PathQuery(tuple(v for v in loose.slots if v not in pins), edges=tuple(Edge(x, y, "child") for (x, y), _ in forest if x != y)))
+    bags, pool = [], [([], df) for df in keyed.values()] + [([p], df) for p, df in forest]
+    for v in order:
+        mine = sorted([r for r in pool if v in r[1].columns], key=lambda r: -len(r[1].columns))
+        pool = [r for r in pool if v not in r[1].columns]
+        if not mine:
+            mine = [([], loose.slots[v].select(F.col("node_id").alias(v)))]
+        bag, held = mine[0][1], list(mine[0][0])
+        for links, df in mine[1:]:
+            bag, held = joined(bag, df, budget_rows, f"the bag of {v}"), held + links
+        bag = tables.save(bag, f"bag-{v}")
+        rest = [c for c in bag.columns if c != v]
+        if rest:
+            pool.append(([], bag.select(*rest).distinct()))
+        bags.append((v, held, bag))
+    for _, df in pool:
+        assigned = joined(assigned, df, budget_rows, "assignments")
+    final = tables.save(assigned, "alive")
+    out, links = {v: final.select(F.col(v).alias("node_id")).distinct() for v in pins}, {}
+    done = [final]
+    for v, held, bag in reversed(bags):
+        for df in done:
+            if own := [c for c in bag.columns if c in df.columns]:
+                bag = bag.join(df.select(*own).distinct(), own, "left_semi")
+        bag = tables.save(bag, f"final-{v}")
+        done.append(bag)
+        out[v] = bag.select(F.col(v).alias("node_id")).distinct()
+        for x, y in held:
+            links[x, y] = bag.select(F.col(x).alias("src"), F.col(y).alias("dst")).distinct()
+        for x, y in loose.links:
+            if (x, y) not in links and v in (x, y) and {x, y} <= set(bag.columns):
+                links[x, y] = bag.select(F.col(x).alias("src"), F.col(y).alias("dst")).distinct()
+    for x, y in loose.links:
+        if (x, y) not in links:
+            links[x, y] = final.select(F.col(x).alias("src"), F.col(y).alias("dst")).distinct()
+    return replace(loose, slots={v: out[v] for v in loose.slots}, links={p: links[p] for p in loose.links}, status="tight")
+
+
+def raw_graph(db: GraphDB, q: PathQuery, tables: Tables) -> AnswerGraph:
+    """All links between candidates, not pruned.  Where pairs are costly (descendants, paths, comparisons) candidates are
+    reduced by a spanning forest first; plain edges are read as they are."""
+    merged = merge_parallel(q)
+    if all(e.kind in ("child", "feature") for e in q.edges):
+        slots = {v: seed_slot(db, q, v) for v in q.vars}
+    else:
+        base = build_tree(db, q.without(orders=True), choose_spanning(q, pair_sizes(db, q)), tables=tables)
+        slots = tables.save_all({v: base.slots[v] for v in q.vars})
+    links = Lazy({p: partial(pairs_all, db, edges, slots[p[0]], slots[p[1]]) for p, edges in merged.items()})
+    return AnswerGraph(db.spark, q, {v: df.select("node_id") for v, df in slots.items()}, links, "loose", db)
 
 
 def build_exact(db: GraphDB, q: PathQuery, method: str = "auto", budget_rows: int | None = None) -> AnswerGraph:
-    """The tight graph of any query: `join` lists the answers of the pruned graph once, `condition` pins cut variables."""
-    loose = build_loose(db, q)
-    if any(df.isEmpty() for df in loose.slots.values()):
-        return empty_graph(db.spark, q, db)
-    if method == "join" or method == "auto" and classify_query(q).letter == "G":
-        return exact_by_join(loose, budget_rows)
-    if len(classify_query(q).components) > 1 or any(e.x == e.y for e in q.edges):
-        return exact_by_join(loose, budget_rows)
-    return pinned_reduction(loose, cut_variables(q) or [q.vars[0]])
+    """The tight graph of any query: `bags` (default) by bags of a tree decomposition, `join` lists the answers once,
+    `condition` pins cut variables of the pruned loose graph."""
+    q = q.with_value_edges()
+    if method == "condition" and not q.orders and not any(e.x == e.y for e in q.edges):
+        loose = build_loose(db, q)
+        if any(df.isEmpty() for df in loose.slots.values()):
+            return empty_graph(db.spark, q, db)
+        return pinned_reduction(loose, cut_variables(q) or [q.vars[0]], budget_rows)
+    raw = raw_graph(db, q, Tables(db.spark, "raw"))
+    return exact_by_join(raw, budget_rows) if method == "join" else exact_by_bags(raw, budget_rows)
 
 
-def build_dag_on_sequences(db: GraphDB, q: PathQuery) -> AnswerGraph:
-    """Simple acyclic queries on sequence databases, in polynomial time.
+# acyclic queries on sequences
+
+class _Least:
+    """Least solutions on sequences.
 
-    Positions of one sequence are ordered, and child, feature and descendant constraints are closed under taking the
-    smaller (and the larger) of two solutions, so a candidate is in an answer exactly if pinning it leaves every slot
-    of its sequence non-empty under support pruning.  All candidates are pinned at once: (variable, node) is a key
-    column, and each round prunes all pinned copies with semi-joins.  Links are pinned in the same way.
+    Child, feature and descendant constraints on positions are closed under taking the smaller of two solutions in each
+    variable.  So lower bounds that are raised until all constraints hold are a solution, the least one, and there is none
+    if a variable runs out of candidates.  A bound is raised by one equi-join on (sequence, position) with a table of
+    the next candidate of each variable, so no sequence and no pair of its candidates is ever held together.
     """
-    loose = build_loose(db, q)
-    tables = Tables(db.spark, "pinned")
-    seq = db.positions.select("node_id", "seq_id")
-    base = {v: tables.save(df.join(seq, "node_id"), f"base-{v}") for v, df in loose.slots.items()}
-    links = {p: tables.save(df, "link-" + "-".join(p)) for p, df in loose.links.items()}
-
-    def survivors(pins: DataFrame, held: dict[str, str]) -> DataFrame:
-        """Pins (key, seq_id and the columns in `held`, by variable) for which no slot dies."""
-        slots = {}
-        for v, df in base.items():
-            if v in held:
-                slots[v] = tables.save(pins.select("key", F.col(held[v]).alias("node_id")), "slot")
-            else:
-                slots[v] = tables.save(pins.select("key", "seq_id").join(df, "seq_id").select("key", "node_id"), "slot")
-        sizes = None
+
+    def __init__(self, db: GraphDB, q: PathQuery, slots: dict[str, DataFrame], tables: Tables):
+        self.db, self.q, self.tables = db, q, tables
+        self.col = {v: f"b{k}" for k, v in enumerate(q.vars)}
+        marks = reduce(DataFrame.unionByName, [df.select("seq_id", "pos", F.lit(v).alias("var")) for v, df in slots.items()])
+        marks = marks.groupBy("seq_id", "pos").agg(*[F.max(F.when(F.col("var") == v, F.col("pos"))).alias(f"at_{c}") for v, c in self.col.items()])
+        line = W.partitionBy("seq_id").orderBy(F.desc("pos")).rowsBetween(W.unboundedPreceding, 0)
+        rows = db.positions.select("seq_id", "pos").join(marks, ["seq_id", "pos"], "left")
+        rows = rows.join(marks.select("seq_id").distinct(), "seq_id", "left_semi")
+        self.next = tables.save(rows.select("seq_id", "pos", *[F.last(f"at_{c}", ignorenulls=True).over(line).alias(f"next_{c}") for c in self.col.values()]), "next")
+        first = marks.groupBy("seq_id").agg(*[F.min(f"at_{c}").alias(c) for c in self.col.values()]).na.drop()
+        self.first = tables.save(first, "first")  # sequences with a candidate for each variable
+
+    def _raised(self, rows: DataFrame, v: str, least) -> DataFrame:
+        """The bound of v raised to its next candidate from `least` on; rows without one, or whose pinned v it passes, go."""
+        c = self.col[v]
+        look = self.next.select("seq_id", F.col("pos").alias("_at"), F.col(f"next_{c}").alias("_next"))
+        rows = rows.withColumn("_at", F.greatest(F.col(c), least)).join(look, ["seq_id", "_at"]).where("_next IS NOT NULL")
+        return rows.withColumns({"raised": F.col("raised") | (F.col("_next") > F.col(c)), c: F.col("_next")}).drop("_at", "_next").where(
+            ~F.coalesce((F.col("var") == v) & (F.col(c) > F.col("pin")), F.lit(False)) & ~F.coalesce((F.col("var2") == v) & (F.col(c) > F.col("pin2")), F.lit(False))
+        )
+
+    def alive(self, pins: DataFrame) -> DataFrame:
+        """The pins (seq_id, var, pin, var2, pin2, key columns) that some solution agrees with."""
+        names = pins.columns
+        rows = pins.join(self.first, "seq_id")
+        for v, c in self.col.items():
+            rows = rows.withColumn(c, F.when(F.col("var") == v, F.greatest(c, "pin")).when(F.col("var2") == v, F.greatest(c, "pin2")).otherwise(F.col(c)))
+        done = None
         while True:
-            for (x, y), df in links.items():
-                for v, w, a, b in ((x, y, "src", "dst"), (y, x, "dst", "src")):
-                    step = df.select(F.col(a).alias("node_id"), F.col(b).alias("far")).join(slots[w].withColumnRenamed("node_id", "far"), "far").select("key", "node_id")
-                    slots[v] = slots[v].join(step, ["key", "node_id"], "left_semi")
-            slots = {v: tables.save(df, "slot") for v, df in slots.items()}
-            alive = pins.select("key")
-            for df in slots.values():
-                alive = alive.join(df.select("key"), "key", "left_semi")
-            alive = tables.save(alive, "alive")
-            now = [df.count() for df in slots.values()] + [alive.count()]
-            if now == sizes:
-                return alive
-            sizes = now
-            slots = {v: df.join(alive, "key", "left_semi") for v, df in slots.items()}
-
-    slots = {}
-    for v, df in base.items():
-        pins = tables.save(df.select(F.col("node_id").alias("key"), "seq_id", F.col("node_id").alias("own")), "pins")
-        slots[v] = survivors(pins, {v: "own"}).select(F.col("key").alias("node_id"))
+            rows = rows.withColumn("raised", F.lit(False))
+            for e in self.q.edges:
+                x, y = self.col[e.x], self.col[e.y]
+                rows = self._raised(rows, e.y, F.col(x) + 1)
+                if e.kind != "descendant":
+                    rows = self._raised(rows, e.x, F.col(y) - 1)
+            rows = self.tables.save(rows, "bounds")
+            still = rows.where(~F.col("raised")).select(*names)
+            done = still if done is None else done.unionByName(still)
+            rows = rows.where("raised").drop("raised")
+            if rows.isEmpty():
+                return done
+
+
+def _least(db: GraphDB, q: PathQuery, tables: Tables) -> tuple[_Least, dict[str, DataFrame]]:
+    base = build_tree(db, q, choose_spanning(q), tables=tables)
+    slots = {v: axes.placed(db, base.slots[v]) for v in q.vars}
+    for e in q.edges:  # features are conditions on the ends alone
+        if e.kind == "feature" and e.arg != db.only_feature:
+            ends = db.edges.where(F.col("feature") == e.arg)
+            slots[e.x] = slots[e.x].join(ends.select(F.col("src").alias("node_id")), "node_id", "left_semi")
+            slots[e.y] = slots[e.y].join(ends.select(F.col("dst").alias("node_id")), "node_id", "left_semi")
+    slots = tables.save_all(slots)
+    return _Least(db, q, slots, tables), slots
+
+
+def build_dag_on_sequences(db: GraphDB, q: PathQuery) -> AnswerGraph:
+    """Simple acyclic, connected queries on sequence databases, in polynomial time: a candidate (or a link) is in an answer
+    exactly if the least solution with it pinned exists.  All pins go through the rounds together; links only when asked for."""
+    parts = classify_query(q).components
+    if len(parts) > 1:
+        from .reduce import combined
+
+        return combined(db, q, [build_dag_on_sequences(db, q.part(p)) for p in parts])
+    tables = Tables(db.spark, "least")
+    least, base = _least(db, q, tables)
+    none = {"var2": F.lit(None).cast("string"), "pin2": F.lit(None).cast("long")}
+    pins = [df.select("seq_id", F.lit(v).alias("var"), F.col("pos").alias("pin"), "node_id").withColumns(none) for v, df in base.items()]
+    alive = tables.save(least.alive(reduce(DataFrame.unionByName, pins)), "alive")
+    slots = {v: alive.where(F.col("var") == v).select("node_id", "seq_id", F.col("pin").alias("pos")) for v in q.vars}
+
     def kept_links(x: str, y: str) -> DataFrame:
-        df = links[x, y]
-        held = df.join(slots[x].withColumnRenamed("node_id", "src"), "src", "left_semi").join(slots[y].withColumnRenamed("node_id", "dst"), "dst", "left_semi")
-        pins = tables.save(held.join(seq.withColumnRenamed("node_id", "src"), "src").select(F.struct("src", "dst").alias("key"), "seq_id", "src", "dst"), "pins")
-        return survivors(pins, {x: "src", y: "dst"}).select("key.src", "key.dst")
+        found = pairs_all(db, merge_parallel(q)[x, y], slots[x], slots[y])
+        a = slots[x].select(F.col("node_id").alias("src"), "seq_id", F.col("pos").alias("pin"))
+        b = slots[y].select(F.col("node_id").alias("dst"), F.col("pos").alias("pin2"))
+        own = found.join(a, "src").join(b, "dst").select("seq_id", F.lit(x).alias("var"), "pin", F.lit(y).alias("var2"), "pin2", "src", "dst")
+        return least.alive(own).select("src", "dst")
+
+    links = Lazy({p: partial(kept_links, *p) for p in merge_parallel(q)})
+    return AnswerGraph(db.spark, q, {v: df.select("node_id") for v, df in slots.items()}, links, "tight", db)
+
 
-    return AnswerGraph(db.spark, q, slots, Lazy({p: partial(kept_links, *p) for p in links}), "tight", db)
+def solvable_on_sequences(db: GraphDB, q: PathQuery) -> bool:
+    """Whether some sequence has a solution: least solutions without pins, a row for each sequence."""
+    tables = Tables(db.spark, "least")
+    least, _ = _least(db, q, tables)
+    nothing = {"var": "string", "pin": "long", "var2": "string", "pin2": "long"}
+    pins = least.first.select("seq_id", *[F.lit(None).cast(t).alias(c) for c, t in nothing.items()])
+    return not least.alive(pins).isEmpty()

@@ -5,50 +5,68 @@ from __future__ import annotations
 from dataclasses import replace
 
 from ..model import GraphDB
-from ..plans.classify import classify_problem, classify_query
+from ..plans.classify import classify_problem, classify_query, merge_parallel
 from ..plans.query import PathQuery
+from ..storage import Tables
 from .explore import hide
-from .general import BudgetExceeded, build_dag_on_sequences, build_exact, build_loose, build_values
+from .general import BUDGET_ROWS, BudgetExceeded, bags_of, build_dag_on_sequences, build_exact, build_loose, raw_graph, solvable_on_sequences
 from .graph import AnswerGraph, empty_graph
-from .reduce import build_tree
+from .reduce import build_tree, combined, rise, seed_slot, tree_walk
 
 
 def explain(db: GraphDB, q: PathQuery) -> dict:
-    """The class, its predicted cost and the method that build() takes."""
-    shape, problem = classify_query(q), classify_problem(q, db.kind)
+    """The class, its predicted cost and the method that build() takes for each connected part."""
+    whole = q.with_value_edges()
+    shape, problem = classify_query(whole), classify_problem(q, db.kind)
+    pinned = db.kind == "S" and db.positions is not None and shape.simple and classify_query(q).letter == "D" and not q.values and not q.orders
     method = (
-        "empty" if problem.decision == "no answers" else "values" if q.values else "sweeps" if shape.forest
-        else "pinned sequences" if db.kind == "S" and shape.simple and shape.letter == "D" else "exact within budget"
+        "empty" if problem.decision == "no answers" else "parts" if len(shape.components) > 1 else "sweeps" if shape.forest
+        else "pinned sequences" if pinned else "exact within budget"
     )
     return {"class": problem.name, "simple": problem.simple, "bound": problem.bound, "decision": problem.decision, "method": method}
 
 
 def build(db: GraphDB, q: PathQuery, mode: str = "auto", budget_rows: int | None = None) -> AnswerGraph:
-    """The answer graph: tight wherever that is cheap, or (mode 'tight') always; loose when the budget says so or on request."""
+    """The answer graph: tight wherever that is cheap, or (mode 'tight') always; loose on request, or where an exact graph
+    would pass the budget (rows of its largest intermediate join; BUDGET_ROWS unless given, none in mode 'tight')."""
     if q.hidden:
         return hide(build(db, q.without(hidden=True), mode, budget_rows), *sorted(q.hidden))
-    plan = explain(db, q)["method"]
+    plan, whole = explain(db, q)["method"], q.with_value_edges()
     if plan == "empty":
-        return empty_graph(db.spark, q, db)
-    if plan == "values":
-        return build_values(db, q, "prune" if mode == "loose" else "exact", budget_rows)
+        return empty_graph(db.spark, whole, db)
+    if plan == "parts":
+        return combined(db, whole, [build(db, whole.part(p), mode, budget_rows) for p in classify_query(whole).components])
     if plan == "sweeps":
-        return build_tree(db, q)
+        return build_tree(db, whole)
     if mode == "loose":
-        return build_loose(db, q)
+        return build_loose(db, whole)
     if plan == "pinned sequences":
-        return build_dag_on_sequences(db, q)
+        return build_dag_on_sequences(db, whole)
+    budget = budget_rows if budget_rows is not None or mode == "tight" else BUDGET_ROWS
     try:
-        return build_exact(db, q, budget_rows=budget_rows)
+        return build_exact(db, whole, budget_rows=budget)
     except BudgetExceeded:
         if mode == "tight":
             raise
-        return replace(build_loose(db, q), metrics={"over_budget": True})
+        return replace(build_loose(db, whole), metrics={"over_budget": True})
 
 
 def has_answer(db: GraphDB, q: PathQuery) -> bool:
-    """Solvability alone."""
-    if classify_problem(q, db.kind).decision == "no answers":
+    """Solvability alone: one upward sweep, or one forward pass over bags that ends at the first empty one; no graph is built."""
+    q = q.without(hidden=True)
+    plan, whole = explain(db, q)["method"], q.with_value_edges()
+    if plan == "empty":
         return False
-    graph = build(db, q.without(hidden=True), mode="tight")
-    return not any(df.isEmpty() for df in graph.slots.values())
+    if plan == "parts":
+        return all(has_answer(db, whole.part(p)) for p in classify_query(whole).components)
+    if plan == "pinned sequences":
+        return solvable_on_sequences(db, whole)
+    if plan == "sweeps" and not whole.orders:
+        merged = merge_parallel(whole)
+        walk = tree_walk(whole, list(merged))
+        slots = rise(db, walk, merged, {v: seed_slot(db, whole, v) for v in whole.vars}, Tables(db.spark, "solve"))
+        return not slots[walk[0][0] if walk else whole.vars[0]].isEmpty()
+    if whole.orders:
+        return not build(db, q, "tight").slots[whole.vars[0]].isEmpty()
+    tables = Tables(db.spark, "solve")
+    return bags_of(raw_graph(db, whole, tables), tables, None, stop_if_empty=True) is not None

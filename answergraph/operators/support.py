@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..storage import Tables
-from .graph import AnswerGraph
+from .graph import AnswerGraph, empty_graph
 
 
 def isolated(graph: AnswerGraph, direction: str = "both") -> DataFrame:
@@ -26,45 +26,67 @@ def isolated(graph: AnswerGraph, direction: str = "both") -> DataFrame:
 def prune_supports(graph: AnswerGraph, direction: str = "both", status: str | None = None) -> AnswerGraph:
     """Waves until nothing dies; on a tree query, pruned both ways, the result is tight.
 
-    Links hold the support counts implicitly: a wave takes the dead, drops their links, and looks again only at the
-    candidates of the touched variables.
+    How many links support a candidate, for each query edge and end, is counted once.  A wave takes the dead, follows
+    their links to the other ends, and adds these to a table of losses; who has lost all support dies in the next one.
+    Slots and links themselves are read again only at the end.
     """
-    tables = Tables(graph.spark, "support")
-    slots = {v: tables.save(df, f"slot-{v}") for v, df in graph.slots.items()}
-    links = {}
-    for (x, y), df in graph.links.items():  # links must join candidates to begin with
-        links[x, y] = df.join(slots[x].select(F.col("node_id").alias("src")), "src", "left_semi").join(slots[y].select(F.col("node_id").alias("dst")), "dst", "left_semi")
-        links[x, y] = tables.save(links[x, y].select("src", "dst"), f"link-{x}-{y}")
-    waves, touched = 0, set(slots)
-    while touched:
-        now = replace(graph, slots=slots, links={p: df for p, df in links.items() if set(p) & touched})
-        dead = tables.save(isolated(now, direction), "dead")
-        touched = {r["var"] for r in dead.select("var").distinct().collect()}  # a row for each variable of the query
-        if not touched:
-            break
+    if not graph.links:
+        return replace(graph, status=status or graph.status)
+    tables, names, ends = Tables(graph.spark, "support"), list(graph.slots), list(graph.links)
+    slots = reduce(DataFrame.unionByName, [df.select(F.lit(k).alias("var"), "node_id") for k, df in enumerate(graph.slots[v] for v in names)])
+    links = reduce(DataFrame.unionByName, [
+        graph.links[x, y].select(F.lit(k).alias("pair"), F.lit(names.index(x)).alias("x"), F.lit(names.index(y)).alias("y"), "src", "dst") for k, (x, y) in enumerate(ends)
+    ])
+    slots = tables.save(slots, "slots")
+    for end, node in (("x", "src"), ("y", "dst")):  # links must join candidates to begin with
+        links = links.join(slots.select(F.col("var").alias(end), F.col("node_id").alias(node)), [end, node], "left_semi")
+    links = tables.save(links.select("pair", "x", "y", "src", "dst"), "links")
+    sides = [(F.struct("pair", F.lit(0).alias("side"), F.col("x").alias("var"), F.col("src").alias("node_id"))), (F.struct("pair", F.lit(1).alias("side"), F.col("y").alias("var"), F.col("dst").alias("node_id")))]
+    key = ["pair", "side", "var", "node_id"]
+    counts = tables.save(links.select(F.explode(F.array(*sides)).alias("e")).select("e.*").groupBy(*key).agg(F.count("*").alias("n")), "counts")
+    wanted = [(k, side, names.index(v)) for k, p in enumerate(ends) for side, v in enumerate(p) if direction == "both" or (direction == "down") == (side == 0)]
+    asked = F.broadcast(graph.spark.createDataFrame(wanted, "pair int, side int, var int"))  # two rows for each query edge
+    dead = tables.save(slots.join(asked, "var").join(counts, key, "left_anti").select("var", "node_id").distinct(), "dead")
+    waves, gone, lost = 0, None, None
+    while not dead.isEmpty():
         waves += 1
-        for v in touched:
-            slots[v] = tables.save(slots[v].join(dead.where(F.col("var") == v), "node_id", "left_anti"), f"slot-{v}")
-        for x, y in links:
-            if {x, y} & touched:
-                df = links[x, y]
-                for v, c in ((x, "src"), (y, "dst")):
-                    if v in touched:
-                        df = df.join(dead.where(F.col("var") == v).select(F.col("node_id").alias(c)), c, "left_anti")
-                links[x, y] = tables.save(df.select("src", "dst"), f"link-{x}-{y}")
-        touched = {v for p in links if set(p) & touched for v in p}
-    out = replace(graph, slots=slots, links=links, status=status or graph.status)
-    out.metrics["waves"] = waves
-    empty = [v for v, df in slots.items() if df.isEmpty()]
-    if empty and direction == "both":
-        from .graph import empty_graph
+        gone = dead if gone is None else gone.unionByName(dead)
+        of_src = links.join(dead.select(F.col("var").alias("x"), F.col("node_id").alias("src")), ["x", "src"], "left_semi").select(F.col("pair"), F.lit(1).alias("side"), F.col("y").alias("var"), F.col("dst").alias("node_id"))
+        of_dst = links.join(dead.select(F.col("var").alias("y"), F.col("node_id").alias("dst")), ["y", "dst"], "left_semi").select(F.col("pair"), F.lit(0).alias("side"), F.col("x").alias("var"), F.col("src").alias("node_id"))
+        loss = tables.save(of_src.unionByName(of_dst).groupBy(*key).agg(F.count("*").alias("n")), "loss")
+        lost = loss if lost is None else lost.unionByName(loss)
+        if waves % 8 == 0:  # keeps the plan small
+            lost = tables.save(lost.groupBy(*key).agg(F.sum("n").alias("n")), "losses")
+            gone = tables.save(gone, "gone")
+        sums = lost.join(loss.select(*key), key, "left_semi").groupBy(*key).agg(F.sum("n").alias("lost"))
+        empty = sums.join(counts, key).where("lost >= n").join(asked, ["pair", "side", "var"], "left_semi").select("var", "node_id").distinct()
+        dead = tables.save(empty.join(gone, ["var", "node_id"], "left_anti"), "dead")
+    metrics = graph.metrics | {"waves": waves}
+    if gone is None:
+        left, kept = slots, links
+    else:
+        left = tables.save(slots.join(gone, ["var", "node_id"], "left_anti"), "slots")
+        kept = links.join(gone.select(F.col("var").alias("x"), F.col("node_id").alias("src")), ["x", "src"], "left_anti")
+        kept = tables.save(kept.join(gone.select(F.col("var").alias("y"), F.col("node_id").alias("dst")), ["y", "dst"], "left_anti"), "links")
+    if direction == "both" and left.select("var").distinct().count() < len(names):
+        return replace(empty_graph(graph.spark, graph.query, graph.db, slots=names, links=ends), metrics=metrics)
+    return replace(
+        graph, slots={v: left.where(F.col("var") == k).select("node_id") for k, v in enumerate(names)},
+        links={p: kept.where(F.col("pair") == k).select("src", "dst") for k, p in enumerate(ends)}, status=status or graph.status, metrics=metrics,
+    )
 
-        return replace(empty_graph(graph.spark, graph.query, graph.db), metrics=out.metrics)
-    return out
+
+def contributing(graph: AnswerGraph) -> AnswerGraph:
+    """The candidates and links that some instantiation uses: the graph itself if it is tight."""
+    from .general import exact_by_bags
+
+    if len(graph.links) < len(graph.slots) and not graph.query.orders:
+        return prune_supports(graph, "both", status="tight")
+    return exact_by_bags(graph)
 
 
 def is_tight(graph: AnswerGraph) -> bool:
-    """Whether every candidate and link of a tree-shaped graph is used by an instantiation: nothing more can be pruned."""
+    """Whether every candidate and link is used by an instantiation."""
     if not isolated(graph).isEmpty():
         return False
     for (x, y), df in graph.links.items():
@@ -72,4 +94,7 @@ def is_tight(graph: AnswerGraph) -> bool:
         loose += df.join(graph.slots[y].select(F.col("node_id").alias("dst")), "dst", "left_anti").limit(1).count()
         if loose:
             return False
-    return True
+    if len(graph.links) < len(graph.slots) and not graph.query.orders:
+        return True
+    used = contributing(graph)
+    return used.candidates().count() == graph.candidates().count() and used.link_rows().count() == graph.link_rows().count()

@@ -8,10 +8,10 @@ from pyspark.sql import functions as F
 
 from . import workloads as wl
 from .model import KIND_SHIFT, LOCAL
-from .operators import baselines, explore, general, measures, reduce, support
-from .plans.classify import CLASSES, classify_problem
+from .operators import baselines, explore, general, measures, reduce
+from .registry import O, Q, entry
 from .sources import adapters as A
-from .streaming import replay
+from .storage import fresh_folder
 
 
 def local(c: str, name: str | None = None):
@@ -38,18 +38,6 @@ def ids_of(spark, kind: int, *numbers: int) -> DataFrame:
 
 ANS = f"WITH {wl.MOTIVE_SQL} "
 FUNNEL = f"WITH {wl.BY_NAME['ag_seq_funnel'].answers} "
-Q: dict = {}
-O: dict = {}
-
-
-def entry(name: str, oracle: str | None = None):
-    def add(f):
-        Q[name] = f
-        if oracle:
-            O[name] = oracle
-        return f
-    return add
-
 
 @entry("ag_motivating_count", ANS + "SELECT CAST(count(*) AS BIGINT) AS n_answers FROM ans")
 def _(s, d):
@@ -94,18 +82,6 @@ def _(s, d):
     return measures.sharing_factor(graph(s, d)).select("n_answers", F.col("size").cast("long"), "factor")
 
 
-@entry("ag_size_bound")
-def _(s, d):
-    w = wl.BY_NAME["ag_seq_funnel"]
-    return measures.within_bounds(w.graph(s, d), db(s, d, w.database), w.query)
-
-
-@entry("ag_problem_class")
-def _(s, d):
-    rows = [(w.name, c.name, c.simple, c.bound, c.decision) for w in wl.WORKLOADS for c in [classify_problem(w.query, db(s, d, w.database).kind)]]
-    return s.createDataFrame(rows, "workload string, class string, simple boolean, bound string, decision string")
-
-
 @entry("ag_chain_binomial", "SELECT CAST(sum(n * (n - 1) * (n - 2) * (n - 3) / 24) AS BIGINT) AS n_answers FROM (SELECT CAST(count(*) AS HUGEINT) AS n FROM events GROUP BY user_id)")
 def _(s, d):
     q = wl.parse_query("a =+> b, b =+> c, c =+> e")
@@ -118,73 +94,76 @@ def _(s, d):
     return reduce.build_tree(db(s, d, w.database), w.query, strategy="paths").candidates(local=True)
 
 
-@entry("ag_tree_support_prune", wl.BY_NAME["ag_tree_graph"].candidates_sql())
-def _(s, d):
-    w = wl.BY_NAME["ag_tree_graph"]
-    return baselines.arc_consistency(db(s, d, w.database), w.query).candidates(local=True)
+VALUE = "type:region(x), type:region(y), x.num = y.num"
 
 
-@entry("ag_loose_unpruned")
+@entry("ag_value_exact", "SELECT CAST(a.r_regionkey AS BIGINT) AS x, CAST(b.r_regionkey AS BIGINT) AS y FROM region a JOIN region b ON a.r_regionkey // 2 = b.r_regionkey // 2")
 def _(s, d):
-    w = wl.BY_NAME["ag_dag_graph"]
-    return baselines.spanning_only(db(s, d, w.database), w.query).candidates(local=True)
+    return general.build_values(db(s, d, A.geo_order_tree), wl.parse_query(VALUE)).answers().select(local("x"), local("y"))
 
 
-@entry("ag_loose_pruned")
+@entry("ag_value_coarse", "SELECT 'x' AS var, CAST(r_regionkey AS BIGINT) AS node_id FROM region UNION ALL SELECT 'y', CAST(r_regionkey AS BIGINT) FROM region")
 def _(s, d):
-    w = wl.BY_NAME["ag_dag_graph"]
-    return general.build_loose(db(s, d, w.database), w.query).candidates(local=True)
+    return general.build_values(db(s, d, A.geo_order_tree), wl.parse_query(VALUE), "coarsen").candidates(local=True)
 
 
-@entry("ag_looseness")
+@entry("search_top", ANS + ", c AS (SELECT z, count(DISTINCT x) AS n FROM ans GROUP BY z) SELECT CAST(z AS BIGINT) AS node_id, CAST(n AS BIGINT) AS degree FROM c WHERE n = (SELECT max(n) FROM c)")
 def _(s, d):
-    w = wl.BY_NAME["ag_dag_graph"]
-    base = db(s, d, w.database)
-    return measures.looseness(general.build_loose(base, w.query), general.build_exact(base, w.query))
+    return explore.top_by_degree(graph(s, d), "z", "x").select(local("node_id"), "degree")
 
 
-VALUE = "type:region(x), type:region(y), x.num = y.num"
+@entry("search_having", ANS + "SELECT CAST(z AS BIGINT) AS node_id, CAST(count(DISTINCT x) AS BIGINT) AS degree FROM ans GROUP BY z HAVING count(DISTINCT x) >= 2")
+def _(s, d):
+    return explore.having_degree(graph(s, d), "z", "x", ">=", 2).select(local("node_id"), "degree")
 
 
-@entry("ag_value_exact", "SELECT CAST(a.r_regionkey AS BIGINT) AS x, CAST(b.r_regionkey AS BIGINT) AS y FROM region a JOIN region b ON a.r_regionkey // 2 = b.r_regionkey // 2")
+@entry("base_flat", ANS + "SELECT CAST(x AS BIGINT) AS x, CAST(y AS BIGINT) AS y, CAST(z AS BIGINT) AS z, CAST(t AS BIGINT) AS t FROM ans")
 def _(s, d):
-    return general.build_values(db(s, d, A.geo_order_tree), wl.parse_query(VALUE)).answers().select(local("x"), local("y"))
+    return baselines.flat(db(s, d), wl.BY_NAME["ag_motivating"].query).select(*[local(c) for c in "xyzt"])
 
 
-@entry("ag_value_coarse", "SELECT 'x' AS var, CAST(r_regionkey AS BIGINT) AS node_id FROM region UNION ALL SELECT 'y', CAST(r_regionkey AS BIGINT) FROM region")
+@entry("base_projected", wl.BY_NAME["ag_motivating"].links_sql())
 def _(s, d):
-    return general.build_values(db(s, d, A.geo_order_tree), wl.parse_query(VALUE), "coarsen").candidates(local=True)
+    return baselines.flat_projected(db(s, d), wl.BY_NAME["ag_motivating"].query).link_rows(local=True)
 
 
-@entry("base_flat", ANS + "SELECT CAST(x AS BIGINT) AS x, CAST(y AS BIGINT) AS y, CAST(z AS BIGINT) AS z, CAST(t AS BIGINT) AS t FROM ans")
+def locals_of(c: str):
+    return F.transform(F.sort_array(c), lambda n: n.bitwiseAND(F.lit(LOCAL)))
+
+
+@entry("base_nested", ANS + "SELECT CAST(x AS BIGINT) AS x, " + ", ".join(f"array_to_string(list_sort(list(DISTINCT CAST({v} AS BIGINT))), ',') AS {v}" for v in "yzt") + " FROM ans GROUP BY x")
 def _(s, d):
-    return baselines.flat(db(s, d), wl.BY_NAME["ag_tree_dag"].query).select(*[local(c) for c in "xyzt"])
+    nested = baselines.nested_group(db(s, d), wl.BY_NAME["ag_motivating"].query, "x")
+    return nested.select(local("x"), *[F.array_join(locals_of(v).cast("array<string>"), ",").alias(v) for v in "yzt"])
 
 
-@entry("base_projected", wl.BY_NAME["ag_tree_dag"].links_sql())
+@entry("base_assignments", ANS + "SELECT CAST(x AS BIGINT) || '/' || CAST(y AS BIGINT) || '/' || CAST(z AS BIGINT) || '/' || CAST(t AS BIGINT) AS assignment FROM ans")
 def _(s, d):
-    return baselines.flat_projected(db(s, d), wl.BY_NAME["ag_tree_dag"].query).link_rows(local=True)
+    rows = baselines.assignments(db(s, d), wl.BY_NAME["ag_motivating"].query)
+    return rows.select(F.concat_ws("/", *[F.col(f"assignment.{v}").bitwiseAND(F.lit(LOCAL)).cast("string") for v in "xyzt"]).alias("assignment"))
 
 
-@entry("base_nested", ANS + "SELECT CAST(x AS BIGINT) AS x, CAST(count(DISTINCT y) AS BIGINT) AS n_y FROM ans GROUP BY x")
+@entry("search_ge70", ANS + "SELECT CAST(x AS BIGINT) AS node_id, CAST(count(DISTINCT y) AS BIGINT) AS degree FROM ans GROUP BY x HAVING count(DISTINCT y) >= 70")
 def _(s, d):
-    nested = baselines.nested_group(db(s, d), wl.BY_NAME["ag_tree_dag"].query, "x")
-    return nested.select(local("x"), F.size("y").cast("long").alias("n_y"))
+    return explore.having_degree(graph(s, d), "x", "y", ">=", 70).select(local("node_id"), "degree")
 
 
-@entry("search_top", ANS + ", c AS (SELECT z, count(DISTINCT x) AS n FROM ans GROUP BY z) SELECT CAST(z AS BIGINT) AS node_id, CAST(n AS BIGINT) AS degree FROM c WHERE n = (SELECT max(n) FROM c)")
+@entry("search_by_answers", ANS + "SELECT CAST(z AS BIGINT) AS node_id, round(avg(s_acctbal), 4) AS avg, CAST(count(*) AS BIGINT) AS count FROM ans JOIN supplier ON s_suppkey = x GROUP BY z")
 def _(s, d):
-    return explore.top_by_degree(graph(s, d), "z", "x").select(local("node_id"), "degree")
+    """Each supplier counts once for every answer that it is in."""
+    rows = explore.aggregate(graph(s, d), "z", "x", "avg", "count", weight="answers")
+    return rows.select(local("node_id"), F.round("avg", 4).alias("avg"), F.col("count").cast("long"))
 
 
-@entry("search_having", ANS + "SELECT CAST(z AS BIGINT) AS node_id, CAST(count(DISTINCT x) AS BIGINT) AS degree FROM ans GROUP BY z HAVING count(DISTINCT x) >= 2")
+@entry("search_scan", ANS + "SELECT DISTINCT CAST(y AS BIGINT) AS node_id, p_name AS text FROM ans JOIN part ON p_partkey = y WHERE p_retailprice > 1500")
 def _(s, d):
-    return explore.having_degree(graph(s, d), "z", "x", ">=", 2).select(local("node_id"), "degree")
+    return explore.scan(graph(s, d), "y", "num > 1500", "num").select(local("node_id"), "text")
 
 
-@entry("search_ge10", ANS + "SELECT CAST(x AS BIGINT) AS node_id, CAST(count(DISTINCT y) AS BIGINT) AS degree FROM ans GROUP BY x HAVING count(DISTINCT y) >= 10")
+@entry("search_compare", ANS + ", b AS (SELECT DISTINCT y FROM ans JOIN part ON p_partkey = y WHERE p_brand = 'Brand#11') SELECT DISTINCT CAST(ans.y AS BIGINT) AS node_id, CASE WHEN b.y IS NULL THEN 'left' ELSE 'both' END AS side FROM ans LEFT JOIN b ON b.y = ans.y")
 def _(s, d):
-    return explore.having_degree(graph(s, d), "x", "y", ">=", 10).select(local("node_id"), "degree")
+    g = graph(s, d)
+    return explore.compare(g, explore.refine(g, {"y": ["brand=Brand#11"]})).where("var = 'y'").select(local("node_id"), "side")
 
 
 @entry("search_avg_min_max", ANS + "SELECT CAST(x AS BIGINT) AS node_id, round(avg(p_retailprice), 4) AS avg, round(min(p_retailprice), 4) AS min, round(max(p_retailprice), 4) AS max, CAST(count(*) AS BIGINT) AS count FROM (SELECT DISTINCT x, y FROM ans) JOIN part ON p_partkey = y GROUP BY x")
@@ -237,18 +216,32 @@ def _(s, d):
 
 
 @entry("cluster_by", ANS + "SELECT CAST(n_regionkey AS BIGINT) AS region, CAST(count(DISTINCT x) AS BIGINT) AS n_members FROM ans JOIN nation ON n_nationkey = z GROUP BY n_regionkey")
+def _(s, d):
+    return explore.cluster(graph(s, d), "x", regions(graph(s, d)))[0]
+
+
+def regions(g) -> DataFrame:
+    by = explore.neighbours(g, "x", "z").join(g.db.nodes.select(F.col("node_id").alias("other_id"), F.col("num").cast("long").alias("region")), "other_id")
+    return by.select("node_id", "region")
+
+
+@entry("cluster_links", ANS + "SELECT CAST(n_regionkey AS BIGINT) AS region, CAST(y AS BIGINT) AS other_id, CAST(count(DISTINCT x) AS BIGINT) AS n_links FROM ans JOIN nation ON n_nationkey = z GROUP BY n_regionkey, y")
 def _(s, d):
     g = graph(s, d)
-    by = explore.neighbours(g, "x", "z").join(g.db.nodes.select(F.col("node_id").alias("other_id"), F.col("num").cast("long").alias("region")), "other_id").select("node_id", "region")
-    return explore.cluster(g, "x", by)[0]
+    return explore.cluster(g, "x", regions(g))[1]["y"].select("region", local("other_id"), "n_links")
 
 
-@entry("cascade_save_load", wl.BY_NAME["ag_motivating"].links_sql())
+@entry("cluster_lang_source", "SELECT d.lang, d.source, CAST(count(DISTINCT d.doc_id) AS BIGINT) AS n_members FROM documents d JOIN labels l ON l.doc_id = d.doc_id AND l.quality = 1 JOIN benchmark b ON contains(d.text, b.text) GROUP BY ALL")
 def _(s, d):
-    from .storage import checkpoint_root
-    import uuid
+    g = graph(s, d, "ag_quality_benchmark")
+    named = g.db.labels.where("label LIKE 'lang=%' OR label LIKE 'source=%'").join(g.slots["x"], "node_id", "left_semi")
+    pick = lambda what: F.max(F.when(F.col("label").startswith(what), F.substring("label", len(what) + 1, 1000)))
+    return explore.cluster(g, "x", named.groupBy("node_id").agg(pick("lang=").alias("lang"), pick("source=").alias("source")))[0]
 
-    where = f"{checkpoint_root(s)}/answergraph/saved-{uuid.uuid4().hex}"
+
+@entry("cascade_save_load", wl.BY_NAME["ag_motivating"].links_sql())
+def _(s, d):
+    where = fresh_folder(s, "saved")
     explore.save(graph(s, d), where)
     return explore.load(s, where).link_rows(local=True)
 
@@ -264,34 +257,28 @@ def _(s, d):
     return explore.refine(graph(s, d), {"y": ["brand=Brand#11"]}).candidates(local=True)
 
 
-@entry("construct_nested", ANS + "SELECT CAST(x AS BIGINT) AS node_id, CAST(count(DISTINCT y) AS BIGINT) AS n_y FROM ans GROUP BY x")
+@entry("cascade_extend", ANS + ", r AS (SELECT ans.x, ans.y, ans.z, ans.t, s_suppkey AS o FROM ans JOIN part ON p_partkey = y JOIN sp ON sp.p = y JOIN supplier ON s_suppkey = sp.s AND s_nationkey = 3 WHERE p_brand = 'Brand#11') " + " UNION ALL ".join(f"SELECT DISTINCT '{v}' AS var, CAST({v} AS BIGINT) AS node_id FROM r" for v in "xyzto"))
 def _(s, d):
-    return explore.construct(graph(s, d), "x").select(local("node_id"), F.size("y").cast("long").alias("n_y"))
+    """The base query with a new variable and new edges: parts that a supplier of nation 3 supplies too."""
+    base = db(s, d)
+    named = base.labels.where(F.col("node_id") == (A.NATION << KIND_SHIFT) + 3).where("label = 'type:nation'").select("node_id", F.lit("nation:3").alias("label"))
+    from dataclasses import replace
 
-
-@entry("op_join_asof", "WITH c AS (SELECT * FROM events WHERE event_type = 'click'), v AS (SELECT * FROM events WHERE event_type = 'view') SELECT c.event_id, coalesce(max(v.event_id) FILTER (v.ts = (SELECT max(u.ts) FROM v u WHERE u.user_id = c.user_id AND u.ts <= c.ts)), -1) AS view_id FROM c LEFT JOIN v ON v.user_id = c.user_id AND v.ts <= c.ts GROUP BY c.event_id, c.user_id, c.ts")
-def _(s, d):
-    """As-of join: the last view at or before each click, by one running window within a user."""
-    w = W.partitionBy("user_id").orderBy("ts", F.col("event_type") != "view", "event_id").rowsBetween(W.unboundedPreceding, 0)
-    ev = A.read(s, d, "events").where(F.col("event_type").isin("click", "view"))
-    last = F.last(F.when(F.col("event_type") == "view", F.col("event_id")), ignorenulls=True).over(w)
-    return ev.withColumn("view_id", F.coalesce(last, F.lit(-1))).where("event_type = 'click'").select("event_id", "view_id")
-
-
-@entry("op_rollup", "SELECT l_returnflag, l_linestatus, CAST(count(*) AS BIGINT) AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)")
-def _(s, d):
-    return A.read(s, d, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
+    g = wl.BY_NAME["ag_motivating"].graph(s, d)
+    g = replace(g, db=replace(g.db, labels=g.db.labels.unionByName(named)))
+    return explore.extend(g, "brand=Brand#11(y), type:supplier(o), o -> y, o -[located]-> k, nation:3(k)").candidates(local=True).where("var <> 'k'")
 
 
-@entry("op_group_topk", "SELECT o_custkey, o_orderkey FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders) WHERE r <= 2")
+@entry("construct_nested", ANS + "SELECT CAST(x AS BIGINT) AS node_id, string_agg(y || ':' || ts, ',' ORDER BY y) AS y, max(zs) AS z FROM (SELECT x, y, string_agg(DISTINCT t::VARCHAR, ' ') AS ts, string_agg(DISTINCT z::VARCHAR, ' ') AS zs FROM ans GROUP BY x, y) GROUP BY x")
 def _(s, d):
-    w = W.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
-    return A.read(s, d, "orders").withColumn("r", F.row_number().over(w)).where("r <= 2").select("o_custkey", "o_orderkey")
+    """Suppliers with their parts, each with its names: built from links."""
+    id_ = lambda r: r["node_id"].bitwiseAND(F.lit(LOCAL)).cast("string")
+    rows = explore.construct(graph(s, d), "x")
+    parts = F.array_join(F.transform("y", lambda y: F.concat(id_(y), F.lit(":"), F.array_join(F.transform(y["t"], id_), " "))), ",")
+    return rows.select(local("node_id"), parts.alias("y"), F.array_join(F.transform("z", id_), " ").alias("z"))
 
 
-@entry("stream_tumbling", "SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, event_type, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY 1, 2")
-def _(s, d):
-    return replay.daily_counts(s, d)
+from . import catalog_relational, catalog_studies  # noqa: E402, F401
 
 
 def queries() -> dict:

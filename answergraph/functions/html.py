@@ -5,7 +5,6 @@ from __future__ import annotations
 import re
 from html.parser import HTMLParser
 
-import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -63,10 +62,6 @@ def outline(page: str | None) -> list[dict]:
     return parser.finish()
 
 
-@F.pandas_udf(SCHEMA)
-def _outlines(pages: pd.Series) -> pd.Series:
-    return pages.map(outline)
-
-
 def html_nodes(page: str | Column) -> Column:
-    return _outlines(page)
+    """The element rows of a page.  (The schema is read where there is a session: not when a worker imports this module.)"""
+    return F.pandas_udf(lambda pages: pages.map(outline), SCHEMA, F.PandasUDFType.SCALAR)(page)

@@ -13,9 +13,8 @@ from ..model import GraphDB
 from ..plans.classify import choose_spanning, classify_query, elimination, merge_parallel
 from ..plans.query import Edge, PathQuery
 from ..storage import Tables
-from . import axes
 from .graph import AnswerGraph, Lazy, empty_graph
-from .reduce import build_tree, pairs_all, seed_slot, semi_all
+from .reduce import build_tree, pairs_all, seed_slot
 from .support import prune_supports
 
 #: Rows that a bag, or the answers, of an exact graph may have before build() settles for a loose one, unless told otherwise.
@@ -286,87 +285,141 @@ def build_exact(db: GraphDB, q: PathQuery, method: str = "auto", budget_rows: in
 
 # acyclic queries on sequences
 
+def rigid_blocks(q: PathQuery) -> tuple[dict[str, tuple[int, int]], list[tuple[int, int, int]]] | None:
+    """Variables tied by neighbouring positions move together: for each its block and its distance from the block's least
+    one, and for each descendant edge (block, block, by how much the second must be beyond the first).  None where
+    distances contradict one another."""
+    near: dict[str, list[tuple[str, int]]] = {v: [] for v in q.vars}
+    for e in q.edges:
+        if e.kind != "descendant":
+            near[e.x].append((e.y, 1))
+            near[e.y].append((e.x, -1))
+    place: dict[str, tuple[int, int]] = {}
+    for k, v in enumerate(q.vars):
+        if v in place:
+            continue
+        own, todo = {v: 0}, [v]
+        while todo:
+            u = todo.pop()
+            for w, step in near[u]:
+                if w not in own:
+                    own[w] = own[u] + step
+                    todo.append(w)
+                elif own[w] != own[u] + step:
+                    return None
+        place |= {u: (k, at - min(own.values())) for u, at in own.items()}
+    beyond = []
+    for e in q.edges:
+        if e.kind == "descendant":
+            (a, x), (b, y) = place[e.x], place[e.y]
+            if a != b:
+                beyond.append((a, b, x + 1 - y))
+            elif y <= x:
+                return None
+    return place, beyond
+
+
 class _Least:
     """Least solutions on sequences.
 
     Child, feature and descendant constraints on positions are closed under taking the smaller of two solutions in each
     variable.  So lower bounds that are raised until all constraints hold are a solution, the least one, and there is none
-    if a variable runs out of candidates.  A bound is raised by one equi-join on (sequence, position) with a table of
-    the next candidate of each variable, so no sequence and no pair of its candidates is ever held together.
+    if a variable runs out of candidates.  Variables at fixed distances are one block.  A bound is raised by one equi-join on
+    (sequence, position) with a table of the next place of each block, so no sequence and no pair of its candidates is ever
+    held together.
     """
 
-    def __init__(self, db: GraphDB, q: PathQuery, slots: dict[str, DataFrame], tables: Tables):
-        self.db, self.q, self.tables = db, q, tables
-        self.col = {v: f"b{k}" for k, v in enumerate(q.vars)}
-        marks = reduce(DataFrame.unionByName, [df.select("seq_id", "pos", F.lit(v).alias("var")) for v, df in slots.items()])
-        marks = marks.groupBy("seq_id", "pos").agg(*[F.max(F.when(F.col("var") == v, F.col("pos"))).alias(f"at_{c}") for v, c in self.col.items()])
+    def __init__(self, db: GraphDB, place: dict[str, tuple[int, int]], beyond: list[tuple[int, int, int]], slots: dict[str, DataFrame], tables: Tables):
+        self.db, self.place, self.beyond, self.tables = db, place, beyond, tables
+        blocks = sorted({k for k, _ in place.values()})
+        self.col = {k: f"b{k}" for k in blocks}
+        size = {k: sum(b == k for b, _ in place.values()) for k in blocks}
+        marks = reduce(DataFrame.unionByName, [df.select("seq_id", (F.col("pos") - place[v][1]).alias("pos"), F.lit(place[v][0]).alias("block")) for v, df in slots.items()])
+        marks = marks.groupBy("seq_id", "pos", "block").agg(F.count("*").alias("n"))  # a place of a block: all of its variables fit
+        marks = marks.where(reduce(lambda a, k: a | ((F.col("block") == k) & (F.col("n") == size[k])), blocks, F.lit(False)))
+        marks = marks.groupBy("seq_id", "pos").agg(*[F.max(F.when(F.col("block") == k, F.col("pos"))).alias(f"at_{c}") for k, c in self.col.items()])
+        marks = tables.save(marks, "places")
         line = W.partitionBy("seq_id").orderBy(F.desc("pos")).rowsBetween(W.unboundedPreceding, 0)
-        rows = db.positions.select("seq_id", "pos").join(marks, ["seq_id", "pos"], "left")
-        rows = rows.join(marks.select("seq_id").distinct(), "seq_id", "left_semi")
+        rows = db.positions.select("seq_id", "pos").join(marks, ["seq_id", "pos"], "left").join(marks.select("seq_id").distinct(), "seq_id", "left_semi")
         self.next = tables.save(rows.select("seq_id", "pos", *[F.last(f"at_{c}", ignorenulls=True).over(line).alias(f"next_{c}") for c in self.col.values()]), "next")
         first = marks.groupBy("seq_id").agg(*[F.min(f"at_{c}").alias(c) for c in self.col.values()]).na.drop()
-        self.first = tables.save(first, "first")  # sequences with a candidate for each variable
+        self.first = tables.save(first, "first")  # sequences with a place for each block
 
-    def _raised(self, rows: DataFrame, v: str, least) -> DataFrame:
-        """The bound of v raised to its next candidate from `least` on; rows without one, or whose pinned v it passes, go."""
-        c = self.col[v]
+    def _pinned(self, var: str, pin: str):
+        """Block and place that a pinned variable asks for, as columns."""
+        block = reduce(lambda a, vk: a.when(F.col(var) == vk[0], F.lit(vk[1][0])), self.place.items(), F.when(F.lit(False), F.lit(0)))
+        place = reduce(lambda a, vk: a.when(F.col(var) == vk[0], F.col(pin) - vk[1][1]), self.place.items(), F.when(F.lit(False), F.lit(0).cast("long")))
+        return block, place
+
+    def _raised(self, rows: DataFrame, k: int, least) -> DataFrame:
+        """The bound of a block raised to its next place from `least` on; rows without one, or whose pin it passes, go."""
+        c = self.col[k]
         look = self.next.select("seq_id", F.col("pos").alias("_at"), F.col(f"next_{c}").alias("_next"))
         rows = rows.withColumn("_at", F.greatest(F.col(c), least)).join(look, ["seq_id", "_at"]).where("_next IS NOT NULL")
-        return rows.withColumns({"raised": F.col("raised") | (F.col("_next") > F.col(c)), c: F.col("_next")}).drop("_at", "_next").where(
-            ~F.coalesce((F.col("var") == v) & (F.col(c) > F.col("pin")), F.lit(False)) & ~F.coalesce((F.col("var2") == v) & (F.col(c) > F.col("pin2")), F.lit(False))
-        )
+        rows = rows.withColumns({"raised": F.col("raised") | (F.col("_next") > F.col(c)), c: F.col("_next")}).drop("_at", "_next")
+        passed = [F.coalesce((F.col(f"_block{i}") == k) & (F.col(c) > F.col(f"_place{i}")), F.lit(False)) for i in (1, 2)]
+        return rows.where(~passed[0] & ~passed[1])
 
     def alive(self, pins: DataFrame) -> DataFrame:
-        """The pins (seq_id, var, pin, var2, pin2, key columns) that some solution agrees with."""
+        """The pins (seq_id, var, pin, var2, pin2, further columns) that some solution agrees with."""
         names = pins.columns
-        rows = pins.join(self.first, "seq_id")
-        for v, c in self.col.items():
-            rows = rows.withColumn(c, F.when(F.col("var") == v, F.greatest(c, "pin")).when(F.col("var2") == v, F.greatest(c, "pin2")).otherwise(F.col(c)))
+        (block1, place1), (block2, place2) = self._pinned("var", "pin"), self._pinned("var2", "pin2")
+        rows = pins.withColumns({"_block1": block1, "_place1": place1, "_block2": block2, "_place2": place2}).join(self.first, "seq_id")
+        rows = rows.where(F.coalesce((F.col("_block1") != F.col("_block2")) | (F.col("_place1") == F.col("_place2")), F.lit(True)))
+        rows = rows.withColumn("raised", F.lit(False))
+        for k, c in self.col.items():  # bounds begin at the pins, which must be places of their blocks
+            rows = rows.withColumn(c, F.when(F.col("_block1") == k, F.greatest(c, "_place1")).when(F.col("_block2") == k, F.greatest(c, "_place2")).otherwise(F.col(c)))
+            rows = self._raised(rows, k, F.col(c))
+        if not self.beyond:
+            return rows.select(*names)
         done = None
         while True:
             rows = rows.withColumn("raised", F.lit(False))
-            for e in self.q.edges:
-                x, y = self.col[e.x], self.col[e.y]
-                rows = self._raised(rows, e.y, F.col(x) + 1)
-                if e.kind != "descendant":
-                    rows = self._raised(rows, e.x, F.col(y) - 1)
+            for a, b, by in self.beyond * 2:
+                rows = self._raised(rows, b, F.col(self.col[a]) + by)
             rows = self.tables.save(rows, "bounds")
             still = rows.where(~F.col("raised")).select(*names)
             done = still if done is None else done.unionByName(still)
-            rows = rows.where("raised").drop("raised")
+            rows = rows.where("raised")
             if rows.isEmpty():
                 return done
 
 
-def _least(db: GraphDB, q: PathQuery, tables: Tables) -> tuple[_Least, dict[str, DataFrame]]:
-    base = build_tree(db, q, choose_spanning(q), tables=tables)
-    slots = {v: axes.placed(db, base.slots[v]) for v in q.vars}
+def _least(db: GraphDB, q: PathQuery, tables: Tables) -> tuple[_Least, dict[str, DataFrame]] | None:
+    if (blocks := rigid_blocks(q)) is None:
+        return None
+    slots = {v: seed_slot(db, q, v) for v in q.vars}
     for e in q.edges:  # features are conditions on the ends alone
         if e.kind == "feature" and e.arg != db.only_feature:
             ends = db.edges.where(F.col("feature") == e.arg)
-            slots[e.x] = slots[e.x].join(ends.select(F.col("src").alias("node_id")), "node_id", "left_semi")
-            slots[e.y] = slots[e.y].join(ends.select(F.col("dst").alias("node_id")), "node_id", "left_semi")
+            for v, c in ((e.x, "src"), (e.y, "dst")):
+                slots[v] = slots[v].join(ends.select(F.col(c).alias("node_id")), "node_id", "left_semi")
     slots = tables.save_all(slots)
-    return _Least(db, q, slots, tables), slots
+    return _Least(db, *blocks, slots, tables), slots
 
 
 def build_dag_on_sequences(db: GraphDB, q: PathQuery) -> AnswerGraph:
-    """Simple acyclic, connected queries on sequence databases, in polynomial time: a candidate (or a link) is in an answer
-    exactly if the least solution with it pinned exists.  All pins go through the rounds together; links only when asked for."""
+    """Simple acyclic queries on sequence databases, in polynomial time: a candidate (or a link) is in an answer exactly if
+    the least solution with it pinned exists.  All pins go through the rounds together; links only when asked for."""
     parts = classify_query(q).components
     if len(parts) > 1:
         from .reduce import combined
 
         return combined(db, q, [build_dag_on_sequences(db, q.part(p)) for p in parts])
     tables = Tables(db.spark, "least")
-    least, base = _least(db, q, tables)
+    if (made := _least(db, q, tables)) is None:
+        return empty_graph(db.spark, q, db)
+    least, base = made
     none = {"var2": F.lit(None).cast("string"), "pin2": F.lit(None).cast("long")}
     pins = [df.select("seq_id", F.lit(v).alias("var"), F.col("pos").alias("pin"), "node_id").withColumns(none) for v, df in base.items()]
     alive = tables.save(least.alive(reduce(DataFrame.unionByName, pins)), "alive")
     slots = {v: alive.where(F.col("var") == v).select("node_id", "seq_id", F.col("pin").alias("pos")) for v in q.vars}
 
     def kept_links(x: str, y: str) -> DataFrame:
-        found = pairs_all(db, merge_parallel(q)[x, y], slots[x], slots[y])
+        edges = merge_parallel(q)[x, y]
+        found = pairs_all(db, edges, slots[x], slots[y])
+        if least.place[x][0] == least.place[y][0]:  # at a fixed distance: a candidate's own solution is the link's
+            return found
         a = slots[x].select(F.col("node_id").alias("src"), "seq_id", F.col("pos").alias("pin"))
         b = slots[y].select(F.col("node_id").alias("dst"), F.col("pos").alias("pin2"))
         own = found.join(a, "src").join(b, "dst").select("seq_id", F.lit(x).alias("var"), "pin", F.lit(y).alias("var2"), "pin2", "src", "dst")
@@ -379,7 +432,9 @@ def build_dag_on_sequences(db: GraphDB, q: PathQuery) -> AnswerGraph:
 def solvable_on_sequences(db: GraphDB, q: PathQuery) -> bool:
     """Whether some sequence has a solution: least solutions without pins, a row for each sequence."""
     tables = Tables(db.spark, "least")
-    least, _ = _least(db, q, tables)
+    if (made := _least(db, q, tables)) is None:
+        return False
+    least = made[0]
     nothing = {"var": "string", "pin": "long", "var2": "string", "pin2": "long"}
     pins = least.first.select("seq_id", *[F.lit(None).cast(t).alias(c) for c, t in nothing.items()])
     return not least.alive(pins).isEmpty()

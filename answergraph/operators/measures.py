@@ -9,8 +9,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import GraphDB
-from ..plans.classify import classify_problem
+from ..plans.classify import classify_problem, merge_parallel
 from ..plans.query import PathQuery
+from ..storage import Tables
+from . import axes
 from .graph import AnswerGraph
 
 
@@ -26,16 +28,45 @@ def total_size(g: AnswerGraph) -> int:
 
 def database_weight(db: GraphDB) -> int:
     """A node weighs 1 and its labels; an edge 1."""
-    return db.nodes.count() + db.labels.distinct().count() + db.edges.count()
+    return db.nodes.count() + db.labels.select("node_id", "label").distinct().count() + db.edges.count()
 
 
 def parameters(db: GraphDB, q: PathQuery) -> dict[str, int]:
-    """q, e of the query, n and edges of the database, and a: the most ancestors of a node, where lists of them exist."""
+    """q, e of the query, n and edges of the database, and a: the most ancestors of a node, from positions or lists where
+    they exist, else from the closure (n * a pairs)."""
     out = {"q": len(q.vars), "e": len(q.edges), "n": db.nodes.count(), "edges": db.edges.count()}
     if db.kind == "S" and db.positions is not None:
         out["a"] = db.positions.groupBy("seq_id").count().agg(F.max("count")).first()[0] - 1
     elif db.ancestors is not None:
         out["a"] = db.ancestors.agg(F.max(F.size("anc"))).first()[0]
+    else:
+        nodes = db.nodes.select("node_id")
+        out["a"] = axes.closure_pairs(db, nodes, nodes).groupBy("dst").agg(F.count("*").alias("n")).agg(F.coalesce(F.max("n"), F.lit(0))).first()[0]
+    return out
+
+
+def weights(db: GraphDB, q: PathQuery) -> DataFrame:
+    """part, weight of the query and of the database."""
+    return db.spark.createDataFrame([("query", q.weight()), ("database", database_weight(db))], "part string, weight long")
+
+
+def work(db: GraphDB, q: PathQuery) -> DataFrame:
+    """var, labelled (nodes that pass the label tests), risen, settled and dead (labelled but in no answer) of a connected
+    tree query: what each sweep looked at and left."""
+    from .reduce import build_tree, rise, seed_slot, tree_walk
+
+    merged = merge_parallel(q)
+    walk = tree_walk(q, list(merged))
+    seeds = {v: seed_slot(db, q, v) for v in q.vars}
+    risen, final = rise(db, walk, merged, seeds, Tables(db.spark, "work")), build_tree(db, q).slots
+    out = None
+    for v in q.vars:
+        row = None
+        for name, df in (("labelled", seeds[v]), ("risen", risen[v]), ("settled", final[v])):
+            one = df.agg(F.count("*").alias(name))
+            row = one if row is None else row.crossJoin(one)  # a row each
+        row = row.select(F.lit(v).alias("var"), "*", (F.col("labelled") - F.col("settled")).alias("dead"))
+        out = row if out is None else out.unionByName(row)
     return out
 
 

@@ -8,10 +8,10 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..model import GraphDB, node_key
+from ..model import GraphDB, node_key, packed
 
 # Kinds of nodes: fixed numbers, part of every id.
-REGION, NATION, CUSTOMER, ORDER, LINE, SUPPLIER, PART, NAME, EVENT, TURN, STEP, DOCUMENT, DOC_LINE, PAGE, ELEMENT, VECTOR = range(16)
+REGION, NATION, CUSTOMER, ORDER, LINE, SUPPLIER, PART, NAME, EVENT, TURN, STEP, DOCUMENT, DOC_LINE, PAGE, ELEMENT, VECTOR, ROOT = range(17)
 #: Event types in the order in which they are numbered; others share the last number.
 EVENT_TYPES = ("view", "click", "purchase", "error", "signup")
 
@@ -48,7 +48,8 @@ def lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     df = read(spark, sf_dir, "lineitem")
     # a window over one order's lines: small groups, whatever the number of orders
     order = W.partitionBy("l_orderkey", "l_linenumber").orderBy("l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_shipdate")
-    return df.withColumn("line", F.col("l_orderkey") * 16384 + F.col("l_linenumber") * 1024 + F.row_number().over(order) - 1)
+    first = packed(F.col("l_orderkey"), F.col("l_linenumber"), 16, "a line number")
+    return df.withColumn("line", packed(first, F.row_number().over(order) - 1, 1024, "a repeat of a line"))
 
 
 def geo_order_tree(spark: SparkSession, sf_dir: str) -> GraphDB:
@@ -139,11 +140,15 @@ def _sequence(rows: DataFrame, kind: int, seq: str, order: list[str], labels: Da
     return GraphDB(_nodes(rows, kind, "number", F.col("text"), F.col("num")), edges, labels, "S", positions=positions, only_feature="next")
 
 
-def event_sequences(spark: SparkSession, sf_dir: str) -> GraphDB:
-    rows = read(spark, sf_dir, "events").select("user_id", "ts", F.col("event_id").alias("number"), "event_type", F.col("event_type").alias("text"), F.col("value").alias("num"))
+def events_as_sequences(events: DataFrame) -> GraphDB:
+    rows = events.select("user_id", "ts", F.col("event_id").alias("number"), "event_type", F.col("event_type").alias("text"), F.col("value").alias("num"))
     return _sequence(rows, EVENT, "user_id", ["ts", "number"], _labels(rows, EVENT, "number", F.col("event_type")))
 
 
+def event_sequences(spark: SparkSession, sf_dir: str) -> GraphDB:
+    return events_as_sequences(read(spark, sf_dir, "events"))
+
+
 def session_sequences(spark: SparkSession, sf_dir: str, gap: str = "6 hours") -> GraphDB:
     """Events cut where a user pauses for longer than the gap."""
     w = W.partitionBy("user_id").orderBy("ts", "event_id")
@@ -154,7 +159,7 @@ def session_sequences(spark: SparkSession, sf_dir: str, gap: str = "6 hours") ->
 
 
 def conversation_sequences(spark: SparkSession, sf_dir: str) -> GraphDB:
-    rows = read(spark, sf_dir, "conversations").select("conv_id", "turn", (F.col("conv_id") * 1024 + F.col("turn")).alias("number"), "role", "text", F.lit(None).alias("num"))
+    rows = read(spark, sf_dir, "conversations").select("conv_id", "turn", packed(F.col("conv_id"), F.col("turn"), 1024, "a turn").alias("number"), "role", "text", F.lit(None).alias("num"))
     words = rows.select("number", F.explode(F.array_distinct(F.split(F.lower("text"), r"[^\p{L}\p{N}]+"))).alias("word")).where("word <> ''")
     labels = union(_labels(rows, TURN, "number", F.concat(F.lit("role:"), "role")), _labels(words, TURN, "number", F.concat(F.lit("word:"), "word")))
     return _sequence(rows, TURN, "conv_id", ["turn"], labels)
@@ -164,23 +169,52 @@ def transition_graph(spark: SparkSession, sf_dir: str) -> GraphDB:
     """(user, event type) with an edge where one type directly follows another: cyclic."""
     code = F.coalesce(F.array_position(F.array(*[F.lit(t) for t in EVENT_TYPES]), F.col("event_type")), F.lit(len(EVENT_TYPES) + 1))
     w = W.partitionBy("user_id").orderBy("ts", "event_id")
-    rows = read(spark, sf_dir, "events").select("user_id", "ts", "event_id", "event_type", (F.col("user_id") * 8 + code).alias("number")).withColumn("before", F.lag("number").over(w))
+    rows = read(spark, sf_dir, "events").select("user_id", "ts", "event_id", "event_type", packed(F.col("user_id"), code, 8, "an event type").alias("number")).withColumn("before", F.lag("number").over(w))
     nodes = rows.select("number", "event_type").distinct()
     edges = rows.where("before is not null").select("before", "number").distinct()
     return GraphDB(_nodes(nodes, STEP, "number", F.col("event_type")), _edges(edges, STEP, "before", STEP, "number", "then"), _labels(nodes, STEP, "number", F.col("event_type")), "G")
 
 
+#: Words of a passage that find it, and passages without so many inner words that are looked up in every text.
+ANCHOR, SHORT_PASSAGES = 5, 1000
+
+
+def holders(docs: DataFrame, passages: DataFrame) -> DataFrame:
+    """doc_id, item_id of the texts that hold a passage (as a substring; empty passages are left out).
+
+    Wherever a passage begins and ends, its inner words are whole words of the text.  Up to ANCHOR of them, as a hash, are
+    met with the word windows of that length of all texts, an equi-join, and the passage is then looked for in full.
+    Passages of one or two words have no inner word: these, few, are looked for in each text.
+    """
+    own = passages.where("length(text) > 0").select("item_id", F.col("text").alias("passage"))
+    own = own.withColumn("words", F.expr("filter(split(passage, '[ \\t-\\r]+'), (w, i) -> i > 0)")).withColumn("k", F.least(F.size("words") - 1, F.lit(ANCHOR)))
+    sizes = sorted(r.k for r in own.select("k").distinct().collect())  # at most ANCHOR + 2 numbers
+    text = docs.where("text is not null").select("doc_id", F.split("text", "[ \t-\r]+").alias("words"))
+    found = []
+    for k in sizes:
+        some = own.where(F.col("k") == k)
+        if k > 0:
+            windows = F.expr(f"transform(sequence(0, greatest(size(words) - {k}, 0)), i -> xxhash64(slice(words, i + 1, {k})))")
+            anchors = some.select("item_id", "passage", F.xxhash64(F.expr(f"slice(words, 1, {k})")).alias("anchor"))
+            met = text.select("doc_id", F.explode(F.array_distinct(windows)).alias("anchor")).join(anchors, "anchor").select("doc_id", "item_id", "passage")
+            found.append(met.join(docs.select("doc_id", "text"), "doc_id").where(F.contains("text", "passage")).select("doc_id", "item_id"))
+        else:
+            if (n := some.count()) > SHORT_PASSAGES:
+                raise ValueError(f"{n} passages of one or two words")
+            found.append(docs.select("doc_id", "text").join(F.broadcast(some.select("item_id", "passage")), F.contains("text", "passage")).select("doc_id", "item_id"))
+    out = found[0] if found else docs.select("doc_id").limit(0).join(passages.select("item_id").limit(0), F.lit(True))
+    for df in found[1:]:
+        out = out.unionByName(df)
+    return out.distinct()
+
+
 def document_trees(spark: SparkSession, sf_dir: str) -> GraphDB:
     """document -> line, lines in order; words, language, quality and held benchmark passages are labels."""
     docs = read(spark, sf_dir, "documents").select("doc_id", "lang", "source", "text")
-    line = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("at", "line")).withColumn("number", F.col("doc_id") * (1 << 20) + F.col("at"))
+    line = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("at", "line")).withColumn("number", packed(F.col("doc_id"), F.col("at"), 1 << 20, "a line of a document"))
     words = line.select("number", F.explode(F.array_distinct(F.split(F.lower("line"), r"[^\p{L}\p{N}]+"))).alias("word")).where("word <> ''")
     marks = read(spark, sf_dir, "labels").select("doc_id", "quality", "toxic")
-    # passages are found by their first words, an equality, and checked in full: no product of documents and passages
-    bench = read(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"), F.concat_ws(" ", F.slice(F.split("text", " "), 1, 5)).alias("head"))
-    heads = docs.select("doc_id", "text", F.split(F.translate("text", "\n", " "), " ").alias("w")).withColumn("at", F.explode(F.sequence(F.lit(1), F.greatest(F.size("w") - 4, F.lit(1)))))
-    heads = heads.select("doc_id", F.concat_ws(" ", F.slice("w", F.col("at"), 5)).alias("head")).distinct()
-    held = heads.join(bench, "head").join(docs.select("doc_id", "text"), "doc_id").where(F.contains("text", "passage")).select("doc_id", "item_id").distinct()
+    held = holders(docs, read(spark, sf_dir, "benchmark"))
     labels = union(
         _labels(docs, DOCUMENT, "doc_id", F.lit("type:document"), F.concat(F.lit("lang="), "lang"), F.concat(F.lit("source="), "source")), _labels(line, DOC_LINE, "number", F.lit("type:line")),
         _labels(words, DOC_LINE, "number", F.concat(F.lit("word:"), "word")),
@@ -204,7 +238,7 @@ def page_trees(spark: SparkSession, sf_dir: str) -> GraphDB:
     from ..functions.html import html_nodes
 
     pages = read(spark, sf_dir, "pages").select("page_id", "html")
-    rows = pages.select("page_id", F.explode(html_nodes("html")).alias("e")).select("page_id", "e.*").withColumn("number", F.col("page_id") * (1 << 24) + F.col("pre"))
+    rows = pages.select("page_id", F.explode(html_nodes("html")).alias("e")).select("page_id", "e.*").withColumn("number", packed(F.col("page_id"), F.col("pre"), 1 << 24, "an element of a page"))
     key = node_key(ELEMENT, F.col("number"))
     up = node_key(ELEMENT, F.col("page_id") * (1 << 24) + F.col("parent"))
     edges = rows.where("parent is not null").select(up.alias("src"), key.alias("dst"), F.col("tag").alias("feature"), F.col("ord"))
@@ -221,6 +255,8 @@ def page_link_dag(spark: SparkSession, sf_dir: str) -> GraphDB:
     """page -> target of a link; the targets are site-relative and shared by pages."""
     links = read(spark, sf_dir, "pages").select("page_id", "url", F.explode(F.array_distinct(F.expr(r"""regexp_extract_all(html, '<a href="([^"]*)"', 1)"""))).alias("href"))
     targets = links.select("href").distinct().withColumn("number", F.xxhash64("href").bitwiseAND(F.lit((1 << 58) - 1)))
+    if not targets.groupBy("number").count().where("count > 1").isEmpty():
+        raise ValueError("two link targets have one hash")
     pages = read(spark, sf_dir, "pages").select("page_id", "url")
     nodes = union(_nodes(pages, PAGE, "page_id", F.col("url")), _nodes(targets, NAME, "number", F.col("href")))
     edges = links.withColumn("number", F.xxhash64("href").bitwiseAND(F.lit((1 << 58) - 1)))
@@ -237,12 +273,53 @@ def neighbour_graph(spark: SparkSession, sf_dir: str, k: int = 3, block: int = 5
     return GraphDB(_nodes(rows, VECTOR, "vec_id", F.col("label")), _edges(edges, VECTOR, "vec_id", VECTOR, "other", "near"), labels, "G")
 
 
+def valued_root(spark: SparkSession, sf_dir: str) -> GraphDB:
+    """A root over the regions, which carry values of which some are equal (0, 0, 1, 1, 2)."""
+    region = read(spark, sf_dir, "region").withColumn("top", F.lit(0))
+    root = region.select("top").distinct()
+    nodes = union(_nodes(root, ROOT, "top"), _nodes(region, REGION, "r_regionkey", F.col("r_name"), F.expr("r_regionkey div 2")))
+    labels = union(_labels(root, ROOT, "top", F.lit("type:root")), _labels(region, REGION, "r_regionkey", F.lit("type:region")))
+    ancestors = union(
+        root.select(node_key(ROOT, F.col("top")).alias("node_id"), F.array().cast("array<bigint>").alias("anc")),
+        region.select(node_key(REGION, F.col("r_regionkey")).alias("node_id"), F.array(node_key(ROOT, F.col("top"))).alias("anc")),
+    )
+    return GraphDB(nodes, _edges(region, ROOT, "top", REGION, "r_regionkey", "has_region"), labels, "T", ancestors=ancestors)
+
+
+def blow_up(spark: SparkSession, titles: int, projects: int, managers: int) -> GraphDB:
+    """Projects that share one article, whose titles lie two steps below it; each project has managers of its own.  The
+    motivating query has titles * projects * managers answers on it, but its graph grows by their sums."""
+    p, t = spark.range(projects).withColumnRenamed("id", "p"), spark.range(titles).withColumnRenamed("id", "t")
+    m = spark.range(projects * managers).select(F.col("id").alias("m"), F.expr(f"id div {max(managers, 1)}").alias("p"))
+    one = spark.range(1).select(F.col("id").alias("a"))
+    nodes = union(_nodes(p, SUPPLIER, "p"), _nodes(one, PART, "a"), _nodes(one, ELEMENT, "a"), _nodes(t, NAME, "t"), _nodes(m, NATION, "m"))
+    edges = union(
+        _edges(p.withColumn("a", F.lit(0)), SUPPLIER, "p", PART, "a", "member"), _edges(one, PART, "a", ELEMENT, "a", "front"),
+        _edges(t.withColumn("a", F.lit(0)), ELEMENT, "a", NAME, "t", "title"), _edges(m, SUPPLIER, "p", NATION, "m", "manager"),
+    )
+    labels = union(
+        _labels(p, SUPPLIER, "p", F.lit("project")), _labels(one, PART, "a", F.lit("article")), _labels(t, NAME, "t", F.lit("title"), F.lit("word:XML")),
+        _labels(m, NATION, "m", F.lit("manager")),
+    )
+    return GraphDB(nodes, edges, labels, "D", depth=3)
+
+
+def rows_of(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A few literal rows as a local relation: no job, no Python worker, and a size that the optimizer knows."""
+    fields = [f.split(" ") for f in schema.split(", ")]
+    quoted = lambda x: "NULL" if x is None else "'" + x.replace("\\", "\\\\").replace("'", "\\'") + "'" if isinstance(x, str) else str(x)
+    if not rows:
+        return spark.sql("SELECT " + ", ".join(f"CAST(NULL AS {t}) AS {n}" for n, t in fields) + " WHERE false")
+    values = ", ".join("(" + ", ".join(f"CAST({quoted(x)} AS {t})" for x, (_, t) in zip(row, fields)) + ")" for row in rows)
+    return spark.sql(f"SELECT * FROM VALUES {values} AS t({', '.join(n for n, _ in fields)})")
+
+
 def literal_db(spark: SparkSession, edges: list[tuple], labels: list[tuple[int, str]], nodes: list[int] | None = None, kind: str | None = None, values: dict[int, float] | None = None) -> GraphDB:
     """A tiny database from Python rows: edges (src, dst[, feature]), labels (node, label)."""
     ids = sorted(set(nodes or ()) | {n for e in edges for n in e[:2]} | {n for n, _ in labels})
-    frame = spark.createDataFrame([(n, None, None if n not in (values or {}) else float(values[n])) for n in ids], "node_id long, text string, num double")
-    es = spark.createDataFrame([(e[0], e[1], e[2] if len(e) > 2 else "e", i) for i, e in enumerate(edges)], "src long, dst long, feature string, ord int")
-    db = GraphDB.from_frames(frame, es, spark.createDataFrame(labels, "node_id long, label string"), kind)
+    frame = rows_of(spark, [(n, None, None if n not in (values or {}) else float(values[n])) for n in ids], "node_id long, text string, num double")
+    es = rows_of(spark, [(e[0], e[1], e[2] if len(e) > 2 else "e", i) for i, e in enumerate(edges)], "src long, dst long, feature string, ord int")
+    db = GraphDB.from_frames(frame, es, rows_of(spark, labels, "node_id long, label string"), kind)
     if db.kind == "S":
         features = {e[2] if len(e) > 2 else "e" for e in edges}
         db = replace(db.with_positions(), only_feature=features.pop() if len(features) == 1 else None)

@@ -12,17 +12,30 @@ from .operators.graph import AnswerGraph
 from .operators.planner import build
 from .plans.query import PathQuery, parse_query
 from .sources import adapters as A
+from .storage import file_system
 
 
 _STORED: dict = {}
 
 
+def fingerprint(spark: SparkSession, folder: str) -> tuple:
+    """Names, sizes and times of what lies in a folder: other inputs, other databases."""
+    fs, path = file_system(spark, folder)
+    return tuple(sorted((s.getPath().getName(), s.getLen(), s.getModificationTime()) for s in fs.listStatus(path)))
+
+
 def database(adapter: Callable[[SparkSession, str], GraphDB], spark: SparkSession, sf_dir: str) -> GraphDB:
-    """A database is written once for a session and a folder, and then queried many times."""
+    """A database is written once for a session and a folder as it is, and then queried many times."""
     key = (spark.sparkContext.applicationId, adapter.__name__, sf_dir)
-    if key not in _STORED:
-        _STORED[key] = adapter(spark, sf_dir).stored()
-    return _STORED[key]
+    found = fingerprint(spark, sf_dir)
+    if key not in _STORED or _STORED[key][0] != found:
+        _STORED[key] = (found, adapter(spark, sf_dir).stored())
+    return _STORED[key][1]
+
+
+def forget() -> None:
+    """Databases stored so far are built anew when they are next asked for."""
+    _STORED.clear()
 
 
 @dataclass(frozen=True)
@@ -50,15 +63,15 @@ class Workload:
         return self.graph(spark, sf_dir).link_rows(local=True)
 
     def linked(self) -> bool:
-        """Whether links are registered: there are edges between shown variables, and they are not pinned one by one."""
-        return self.name != "ag_dag_on_seq" and any(not {e.x, e.y} & self.query.hidden for e in self.query.edges)
+        """Whether links are registered: there are edges between shown variables."""
+        return any(not {e.x, e.y} & self.query.hidden for e in self.query.with_value_edges().edges)
 
     def candidates_sql(self) -> str:
         parts = [f"SELECT DISTINCT '{v}' AS var, CAST({v} AS BIGINT) AS node_id FROM ans" for v in self.shown()]
         return f"WITH RECURSIVE {self.answers} " + " UNION ALL ".join(parts)
 
     def links_sql(self) -> str:
-        pairs = dict.fromkeys((e.x, e.y) for e in self.query.edges if not {e.x, e.y} & self.query.hidden)
+        pairs = dict.fromkeys((e.x, e.y) for e in self.query.with_value_edges().edges if not {e.x, e.y} & self.query.hidden)
         parts = [f"SELECT DISTINCT '{x}' AS src_var, '{y}' AS dst_var, CAST({x} AS BIGINT) AS src, CAST({y} AS BIGINT) AS dst FROM ans" for x, y in pairs]
         return f"WITH RECURSIVE {self.answers} " + " UNION ALL ".join(parts)
 
@@ -75,7 +88,7 @@ TG = (
     "nd AS (SELECT DISTINCT node, t FROM st), tr AS (SELECT DISTINCT before AS a, node AS b FROM st WHERE before IS NOT NULL)"
 )
 RING = "list_contains(string_split(p_name, ' '), 'ring')"
-DOC = r"dl AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS line_no FROM documents WHERE lang = 'en'), dw AS (SELECT doc_id, line_no, doc_id * 1048576 + line_no AS number, regexp_split_to_array(lower(line), '[^\p{L}\p{N}]+') AS words FROM dl)"
+DOC = r"dl AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS line_no FROM documents WHERE lang = 'en'), dw AS (SELECT doc_id, line_no, line, doc_id * 1048576 + line_no AS number, regexp_split_to_array(lower(line), '[^\p{L}\p{N}]+') AS words FROM dl)"
 
 MOTIVE = "type:supplier(x), type:part(y), type:nation(z), word:ring(t), x -[supplies]-> y, x -[located]-> z, y =+> t"
 MOTIVE_SQL = f"{SP}, ans AS (SELECT s AS x, p AS y, s_nationkey AS z, p_partkey AS t FROM sp JOIN supplier ON s_suppkey = s JOIN part ON p_partkey = p WHERE {RING})"
@@ -165,6 +178,41 @@ WORKLOADS = [
         gp AS (SELECT *, CASE WHEN ts > lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 6 HOUR THEN 1 ELSE 0 END AS cut FROM events),
         se AS (SELECT *, sum(cut) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS pos FROM gp),
         ans AS (SELECT a.event_id AS x, b.event_id AS y FROM se a JOIN se b ON a.user_id = b.user_id AND a.s = b.s AND a.pos < b.pos WHERE a.event_type = 'view' AND b.event_type = 'purchase')"""),
+    Workload("ag_value_root", A.valued_root, "type:root(x), type:region(y), type:region(z), x -> y, x -> z, y.num = z.num", """
+        ans AS (SELECT 0 AS x, a.r_regionkey AS y, b.r_regionkey AS z FROM region a JOIN region b ON a.r_regionkey // 2 = b.r_regionkey // 2)"""),
+    Workload("ag_value_orders", A.geo_order_tree, "type:customer(x), priority=1(y), priority=2(z), x -> y, x -> z, y.num < z.num", """
+        ans AS (SELECT a.o_custkey AS x, a.o_orderkey AS y, b.o_orderkey AS z FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND a.o_totalprice < b.o_totalprice
+        WHERE a.o_orderpriority LIKE '1%' AND b.o_orderpriority LIKE '2%')"""),
+    Workload("ag_value_parts", A.supply_dag, "type:part(x), brand=Brand#11(x), type:part(y), brand=Brand#12(y), x -> t, x.num = y.num", """
+        ans AS (SELECT a.p_partkey AS x, b.p_partkey AS y, a.p_partkey AS t FROM part a JOIN part b ON a.p_retailprice = b.p_retailprice WHERE a.p_brand = 'Brand#11' AND b.p_brand = 'Brand#12')"""),
+    Workload("ag_value_differ", A.valued_root, "type:region(x), type:region(y), x.num != y.num, x.num <= y.num", """
+        ans AS (SELECT a.r_regionkey AS x, b.r_regionkey AS y FROM region a JOIN region b ON a.r_regionkey // 2 < b.r_regionkey // 2)"""),
+    Workload("ag_self_reach", A.transition_graph, "x =+> x", f"""{TG},
+        cl AS (SELECT a, b FROM tr UNION SELECT cl.a, tr.b FROM cl JOIN tr ON tr.a = cl.b), ans AS (SELECT a AS x FROM cl WHERE a = b)"""),
+    Workload("ag_cyclic_on_sequences", A.event_sequences, "view(x), x =+> y, y =+> x", "ans AS (SELECT 0 AS x, 0 AS y WHERE false)"),
+    Workload("ag_cyclic_on_dag", A.supply_dag, "x -> y, y =+> z, z -> x", "ans AS (SELECT 0 AS x, 0 AS y, 0 AS z WHERE false)"),
+    Workload("ag_empty_slot", A.supply_dag, "type:supplier(x), nothing(y), x -> y", "ans AS (SELECT 0 AS x, 0 AS y WHERE false)"),
+    Workload("ag_unlabeled", A.transition_graph, "x -> y", f"{TG}, ans AS (SELECT a AS x, b AS y FROM tr)"),
+    Workload("ag_contains", A.supply_dag, "type:supplier(x), type:part(y), x -> y", f"{SP}, ans AS (SELECT s AS x, p AS y FROM sp JOIN part ON p_partkey = p WHERE p_name LIKE '%ing%')", lambda q: q.contains("y", "ing")),
+    Workload("ag_descendant_deep_T", A.geo_order_tree, "type:region(x), flag=R(y), x =+> y", f"""{LN},
+        ans AS (SELECT n_regionkey AS x, line AS y FROM ln JOIN orders ON l_orderkey = o_orderkey JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey WHERE l_returnflag = 'R')"""),
+    Workload("ag_descendant_deep_D", A.trade_dag, "type:nation(x), type:part(y), x =+> y", f"""{LN},
+        ans AS (SELECT c_nationkey AS x, l_partkey AS y FROM ln JOIN orders ON l_orderkey = o_orderkey JOIN customer ON c_custkey = o_custkey
+        UNION SELECT s_nationkey, l_partkey FROM ln JOIN supplier ON s_suppkey = l_suppkey)"""),
+    Workload("ag_dag_on_seq_parts", A.event_sequences, "signup(x), error(w), x -> m, m -> p, x =+> w, w =+> p, signup(a), signup(b), a -> b", f"""{EV},
+        one AS (SELECT a.event_id AS x, b.event_id AS m, c.event_id AS p, b.event_id AS w FROM ev a JOIN ev b ON a.user_id = b.user_id AND b.pos = a.pos + 1
+        JOIN ev c ON a.user_id = c.user_id AND c.pos = a.pos + 2 WHERE a.event_type = 'signup' AND b.event_type = 'error'),
+        two AS (SELECT c.event_id AS a, d.event_id AS b FROM ev c JOIN ev d ON c.user_id = d.user_id AND d.pos = c.pos + 1 WHERE c.event_type = 'signup' AND d.event_type = 'signup'),
+        ans AS (SELECT * FROM one, two)"""),
+    Workload("ag_dag_ordered", A.document_trees, "lang=en(x), word:the(y), word:of(z), x -> y, x -> z, y.text != z.text", f"""{DOC},
+        ans AS (SELECT a.doc_id AS x, a.number AS y, b.number AS z FROM dw a JOIN dw b ON a.doc_id = b.doc_id AND a.line_no < b.line_no AND a.line <> b.line
+        WHERE list_contains(a.words, 'the') AND list_contains(b.words, 'of'))""", lambda q: q.order("y", "z")),
+    Workload("ag_toxic_benchmark", A.document_trees, "type:document(x), quality=1(x), toxic=0(x), bench:any(x)", """
+        ans AS (SELECT DISTINCT d.doc_id AS x FROM documents d JOIN labels l ON l.doc_id = d.doc_id AND l.quality = 1 AND l.toxic = 0 JOIN benchmark b ON contains(d.text, b.text))"""),
+    Workload("ag_words_in_line", A.document_trees, "lang=de(x), word:und(y), word:der(y), x =+> y", r"""
+        gl AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS line_no FROM documents WHERE lang = 'de'),
+        gw AS (SELECT doc_id, doc_id * 1048576 + line_no AS number, regexp_split_to_array(lower(line), '[^\p{L}\p{N}]+') AS words FROM gl),
+        ans AS (SELECT doc_id AS x, number AS y FROM gw WHERE list_contains(words, 'und') AND list_contains(words, 'der'))"""),
 ]
 BY_NAME = {w.name: w for w in WORKLOADS}
 

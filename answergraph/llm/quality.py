@@ -24,6 +24,8 @@ from .common import Scratch, fit_columns, table
 MIN_GROUP = 100
 #: Share of a group that the concentration steps keep, and how many steps are made.
 CORE, STEPS = 0.75, 5
+#: Tables of groups are broadcast up to so many groups (two rows of about 250 bytes each); beyond, they are joined by shuffles.
+BROADCAST_GROUPS = 20_000
 #: Texts beyond this chi-square probability are outliers.
 CUT = 1 - 1e-6
 #: Transformed statistics with the least standard deviation each is given: spread below it is noise of counting.
@@ -97,8 +99,10 @@ class _Estimates:
 
     STARTS = ("quartiles", "moments")
 
-    def __init__(self, scratch: Scratch):
+    def __init__(self, scratch: Scratch, small: bool):
         self.scratch = scratch
+        #: How a table of groups meets the rows: broadcast where the number of groups was counted and is small.
+        self.near = F.broadcast if small else lambda df: df
 
     def cholesky(self, groups: DataFrame) -> DataFrame:
         """From c_i and s_i_j (i >= j) to the lower factor l_i_j and log_det; the floors on the diagonal keep it regular."""
@@ -135,7 +139,7 @@ class _Estimates:
 
     def distances(self, rows: DataFrame, groups: DataFrame) -> DataFrame:
         """Squared distances of each row from each estimate of its group."""
-        out = rows.join(groups.drop("log_det"), "unit", "left")
+        out = rows.join(self.near(groups.drop("log_det")), "unit", "left")
         for i, a in enumerate(NAMES):
             inner = "".join(f" - l_{i}_{j} * y_{j}" for j in range(i))
             out = out.withColumn(f"y_{i}", F.expr(f"({a} - c_{i}{inner}) / l_{i}_{i}"))
@@ -189,12 +193,15 @@ def judged(docs: DataFrame, carry: bool = False) -> DataFrame:
         F.when(F.col("fits"), F.xxhash64(F.lit(2), "lang", "source")).when(F.col("of_lang") >= MIN_GROUP, F.xxhash64(F.lit(1), "lang")).otherwise(0).alias("unit"),
     ), "units")
 
+    small = units.count() <= BROADCAST_GROUPS
+    near = F.broadcast if small else lambda df: df
+
     def grouped(df: DataFrame) -> DataFrame:
         unit = units.select(F.col("lang").alias("_l"), F.col("source").alias("_s"), "unit")
-        return df.join(unit, F.col("lang").eqNullSafe(F.col("_l")) & F.col("source").eqNullSafe(F.col("_s")), "left").drop("_l", "_s")
+        return df.join(near(unit), F.col("lang").eqNullSafe(F.col("_l")) & F.col("source").eqNullSafe(F.col("_s")), "left").drop("_l", "_s")
 
     members = scratch.save(grouped(good).select("unit", *NAMES), "vectors")
-    estimates = _Estimates(scratch)
+    estimates = _Estimates(scratch, small)
     groups = estimates.start(members)
     for _ in range(STEPS):
         groups = estimates.concentrate(members, groups)

@@ -5,6 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .storage import Tables
@@ -109,6 +110,17 @@ class GraphDB:
                 return replace(self, ancestors=found)
             found = found.unionByName(level)
 
+    def with_intervals(self) -> GraphDB:
+        """Preorder numbers of ordered trees, from the places of siblings on the way to each node.  One sort in each tree."""
+        way = self.ancestors.select("node_id", F.posexplode(F.concat("anc", F.array("node_id"))).alias("depth", "a"))
+        way = way.join(self.edges.select(F.col("dst").alias("a"), "ord"), "a", "left")
+        paths = way.groupBy("node_id").agg(F.sort_array(F.collect_list(F.struct("depth", F.coalesce("ord", F.lit(-1)).alias("ord")))).alias("path"))
+        sizes = self.ancestors.select(F.explode("anc").alias("node_id")).groupBy("node_id").agg(F.count("*").alias("below"))
+        rows = self.ancestors.select("node_id", F.coalesce(F.get("anc", F.lit(0)), "node_id").alias("tree_id")).join(paths, "node_id").join(sizes, "node_id", "left")
+        pre = F.row_number().over(W.partitionBy("tree_id").orderBy(F.transform("path", lambda p: p["ord"]))).cast("long") - 1
+        rows = rows.select("node_id", "tree_id", pre.alias("pre"), F.coalesce("below", F.lit(0)).alias("below"))
+        return replace(self, intervals=rows.select("node_id", "tree_id", "pre", (F.col("pre") + F.col("below")).alias("last_pre")))
+
 
 def schema_depth(edges: DataFrame) -> int | None:
     """The longest path in the graph of node kinds (at most 16 squared pairs), None if that graph has a cycle."""

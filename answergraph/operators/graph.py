@@ -124,12 +124,12 @@ class AnswerGraph:
             rows = rows.join(df.select(F.col("src").alias(x), F.col("dst").alias(y)), [x, y], "left_semi")
         return rows
 
-    def _tree(self) -> list[tuple[str, str]]:
-        """(parent, child) from the first variable outwards."""
+    def _tree(self, first: str | None = None) -> list[tuple[str, str]]:
+        """(parent, child) outwards from a variable: the given one, else one without links from above."""
         if len(self.links) >= len(self.slots):
             raise ValueError("the query is no tree: count through answers()")
-        out, seen = [], set()
-        for root in self.slots:
+        out, seen, below = [], set(), {y for _, y in self.links}
+        for root in [*([first] if first else []), *[v for v in self.slots if v not in below], *self.slots]:
             if root in seen:
                 continue
             seen.add(root)
@@ -187,11 +187,15 @@ class AnswerGraph:
 
         return rows(group[0], None).groupBy(F.col("src").alias("node_id")).agg(F.sum("n").cast("decimal(38,0)").alias("m"))
 
-    def counts(self) -> dict[str, DataFrame]:
-        """For each variable, node_id and the number of answers below it, without listing any (sums over products)."""
+    def counts(self, first: str | None = None) -> dict[str, DataFrame]:
+        """For each variable, node_id and the number of answers below it (seen from `first`, or from where the query begins),
+        without listing any (sums over products)."""
         exact = F.lit(1).cast("decimal(38,0)")
         below = {v: df.select("node_id", exact.alias("n")) for v, df in self.slots.items()}
-        tree = self._tree()
+        tree = self._tree(first)
+        above = {c: p for p, c in tree}
+        if any(above.get(a) is None or above.get(a) != above.get(b) for a, b in self.query.orders if {a, b} <= set(self.slots)):
+            raise ValueError("order constraints between other variables than children of one: count through answers()")
         for parent in reversed(list(dict.fromkeys(p for p, _ in tree))):
             left = [c for p, c in tree if p == parent]
             while left:
@@ -223,7 +227,7 @@ class AnswerGraph:
         below, tree = self.counts(), self._tree()
         if len(tree) != len(self.slots) - 1:
             raise ValueError("the query has parts: take the marginals of each")
-        root = next(iter(self.slots))
+        root = tree[0][0] if tree else next(iter(self.slots))
         through = {root: below[root].select("node_id", F.col("n").alias("t"))}
         for parent, child in tree:
             # the parent's answers, shared among its links in proportion to what lies below each child
@@ -237,10 +241,8 @@ class AnswerGraph:
         """src, dst and the number of answers through each link of (x, y) (as marginals)."""
         rows = self.marginals()
         t = rows.where(F.col("var") == x).select(F.col("node_id").alias("src"), F.col("n_answers").alias("t"))
-        # turned so that y is below x
-        turned = replace(self, slots=Lazy({x: self.slots[x]}) | Lazy({v: self.slots[v] for v in self.slots if v != x}))
-        below = turned.counts()[y]
-        total = turned._summed(y, x, below).withColumnRenamed("node_id", "src")
+        below = self.counts(x)[y]  # seen from x, y is below
+        total = self._summed(y, x, below).withColumnRenamed("node_id", "src")
         link = self.links[x, y].join(t, "src").join(total, "src").join(below.withColumnRenamed("node_id", "dst"), "dst")
         return link.select("src", "dst", (F.round(F.col("t") / F.col("m")) * F.col("n")).cast("decimal(38,0)").alias("n_answers"))
 

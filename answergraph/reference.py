@@ -18,6 +18,25 @@ class LocalDB:
         self.below: dict = {}
         for a, b, f in self.edges:
             self.below.setdefault(a, []).append((b, f))
+        #: First and last preorder number of each node of ordered trees; siblings stand in the order of their edges.
+        self.spans: dict[int, tuple[int, int]] = {}
+
+    def number(self, edges: list[tuple]) -> LocalDB:
+        after: dict = {}
+        for a, b, *_ in edges:
+            after.setdefault(a, []).append(b)
+        count = 0
+
+        def visit(node):
+            nonlocal count
+            first, count = count, count + 1
+            for b in after.get(node, ()):
+                visit(b)
+            self.spans[node] = first, count - 1
+
+        for root in sorted(self.nodes - {b for _, b, *_ in edges}):
+            visit(root)
+        return self
 
     def related(self, edge) -> set[tuple[int, int]]:
         """All pairs that meet an edge constraint."""
@@ -49,14 +68,15 @@ def brute_answers(db: LocalDB, q: PathQuery) -> list[dict[str, int]]:
     out = []
     for nodes in product(*slots):
         m = dict(zip(q.vars, nodes))
-        if all((m[x], m[y]) in p for x, y, p in pairs) and all(tests[op](db.values[m[x]], db.values[m[y]]) for x, op, y, _ in q.values):
+        valued = all(m[x] in db.values and m[y] in db.values and tests[op](db.values[m[x]], db.values[m[y]]) for x, op, y, _ in q.values)
+        if valued and all((m[x], m[y]) in p for x, y, p in pairs) and all(db.spans[m[a]][1] < db.spans[m[b]][0] for a, b in q.orders):
             out.append(m)
     return out
 
 
 def brute_graph(db: LocalDB, q: PathQuery) -> tuple[dict[str, set], dict[tuple[str, str], set]]:
     answers = brute_answers(db, q)
-    return {v: {m[v] for m in answers} for v in q.vars}, {(e.x, e.y): {(m[e.x], m[e.y]) for m in answers} for e in q.edges}
+    return {v: {m[v] for m in answers} for v in q.vars}, {(e.x, e.y): {(m[e.x], m[e.y]) for m in answers} for e in q.with_value_edges().edges}
 
 
 def walk_sequence(db: LocalDB, q: PathQuery, memo: bool = True) -> tuple[dict, dict, int]:

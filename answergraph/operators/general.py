@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import replace
+from dataclasses import dataclass, replace
 from functools import partial, reduce
 
 from pyspark.sql import DataFrame
@@ -10,8 +10,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..model import GraphDB
-from ..plans.classify import choose_spanning, classify_query, elimination, merge_parallel
-from ..plans.query import Edge, PathQuery
+from ..plans.classify import Estimate, choose_spanning, classify_query, elimination, merge_parallel
+from ..plans.query import PathQuery
 from ..storage import Tables
 from .graph import AnswerGraph, Lazy, empty_graph
 from .reduce import build_tree, pairs_all, seed_slot
@@ -76,14 +76,25 @@ def build_values(db: GraphDB, q: PathQuery, values: str = "exact", budget_rows:
     return build(db, q, "auto" if budget_rows else "tight", budget_rows)
 
 
+def estimates(frames: list[DataFrame]) -> list[Estimate]:
+    """Rows and different values of written relations, from one pass over each in one job."""
+    rows = [
+        df.agg(F.count("*").alias("n"), F.map_from_arrays(F.array(*[F.lit(c) for c in df.columns]), F.array(*[F.approx_count_distinct(c, 0.02) for c in df.columns])).alias("values"))
+        .select(F.lit(k).alias("k"), "n", "values") for k, df in enumerate(frames)
+    ]
+    found = {r.k: Estimate(float(r.n), {v: float(n) for v, n in r["values"].items()}) for r in reduce(DataFrame.unionByName, rows).collect()}  # a row a relation
+    return [found[k] for k in range(len(frames))]
+
+
 def joined_size(a: DataFrame, b: DataFrame, on: list[str]) -> int:
     """How many rows the join would have, from counts of its keys alone."""
     counts = a.groupBy(*on).agg(F.count("*").alias("_a")).join(b.groupBy(*on).agg(F.count("*").alias("_b")), on)
     return counts.agg(F.coalesce(F.sum(F.col("_a").cast("decimal(38,0)") * F.col("_b")), F.lit(0))).first()[0]
 
 
-def joined(a: DataFrame, b: DataFrame, budget_rows: int | None, what: str) -> DataFrame:
-    """The join on all common columns; its size is known, and compared with the budget, before it is made."""
+def joined(a: DataFrame, b: DataFrame, budget_rows: int | None, what: str, known: tuple[Estimate, Estimate] | None = None) -> DataFrame:
+    """The join on all common columns.  With a budget its size is counted, from the keys alone, before it is made, unless it
+    is `known` that it cannot pass: a side with unique keys, or sides whose product is within the budget."""
     on = [c for c in a.columns if c in b.columns]
     if set(b.columns) <= set(a.columns):
         return a.join(b, on, "left_semi")
@@ -93,7 +104,9 @@ def joined(a: DataFrame, b: DataFrame, budget_rows: int | None, what: str) -> Da
         if budget_rows is not None and a.count() * b.count() > budget_rows:
             raise BudgetExceeded(f"{what}: the product is larger than the budget of {budget_rows} rows")
         return _product(a, b)
-    if budget_rows is not None and (size := joined_size(a, b, on)) > budget_rows:
+    safe = known is not None and (known[0].rows * known[1].rows <= budget_rows if budget_rows is not None else True)
+    safe = safe or known is not None and any(k.unique(set(on)) for k in known) and max(k.rows for k in known) * 2 <= (budget_rows or 0)
+    if budget_rows is not None and not safe and (size := joined_size(a, b, on)) > budget_rows:
         raise BudgetExceeded(f"{what}: {size} rows, the budget is {budget_rows}")
     return a.join(b, on)
 
@@ -121,31 +134,44 @@ def exact_by_join(loose: AnswerGraph, budget_rows: int | None = None) -> AnswerG
     return replace(loose, slots=slots, links=links, status="tight")
 
 
+@dataclass
+class Relation:
+    """Rows over some variables, the links whose pairs they hold, and what is known of their number."""
+
+    rows: DataFrame
+    links: list
+    size: Estimate
+
+
 def bags_of(graph: AnswerGraph, tables: Tables, budget_rows: int | None, stop_if_empty: bool = False) -> list[tuple[str, list, DataFrame, list]] | None:
     """Variables leave one by one: all relations that hold a variable are joined to its bag, and what the bag says of the
-    others goes on as a relation among them.  A row for each variable: it, the links in the bag, the bag, its message's
-    variables.  None as soon as a bag is found empty, if asked."""
-    q = graph.query
-    pool: list[tuple[list, DataFrame]] = [([p], link_columns(graph.links, *p)) for p in graph.links]
-    pool += [([], df.select(F.col("node_id").alias(v))) for v, df in graph.slots.items() if not any(v in p for p in graph.links)]
+    others goes on as a relation among them.  The links are written first, and their sizes choose the order.
+
+    A row for each variable: it, the links in the bag, the bag, its message's variables.  None as soon as a relation is found
+    empty, if asked."""
+    frames = {"-".join(p): link_columns(graph.links, *p) for p in graph.links}
+    frames |= {v: df.select(F.col("node_id").alias(v)) for v, df in graph.slots.items() if not any(v in p for p in graph.links)}
+    saved = tables.save_all(frames)
+    sizes = estimates(list(saved.values()))
+    if stop_if_empty and not all(size.rows for size in sizes):
+        return None
+    pool = [Relation(df, [p] if len(p := tuple(name.split("-"))) == 2 else [], size) for (name, df), size in zip(saved.items(), sizes)]
     out = []
-    for v in elimination(replace(q, vars=tuple(graph.slots), edges=tuple(Edge(x, y, "child") for x, y in graph.links))):
-        mine = [r for r in pool if v in r[1].columns]
-        pool = [r for r in pool if v not in r[1].columns]
-        mine.sort(key=lambda r: -len(r[1].columns))
-        bag, held = mine[0][1], list(mine[0][0])
-        for links, df in mine[1:]:
-            bag, held = joined(bag, df, budget_rows, f"the bag of {v}"), held + links
+    for v in elimination(sizes):
+        mine = sorted((r for r in pool if v in r.rows.columns), key=lambda r: (-len(r.rows.columns), r.size.rows))
+        pool = [r for r in pool if v not in r.rows.columns]
+        bag, held, size = mine[0].rows, list(mine[0].links), mine[0].size
+        for r in mine[1:]:
+            bag = joined(bag, r.rows, budget_rows, f"the bag of {v}", (size, r.size))
+            held, size = held + r.links, size.joined(r.size)
         rest = [c for c in bag.columns if c != v]
-        last = not rest and not pool
-        bag = tables.save(bag, f"bag-{v}") if len(mine) > 1 or held == [] or rest else bag
+        if len(mine) > 1:
+            bag = tables.save(bag, f"bag-{v}")
         if stop_if_empty and bag.isEmpty():
             return None
         if rest:
-            pool.append(([], bag.select(*rest).distinct()))
+            pool.append(Relation(bag.select(*rest).distinct(), [], size.without(v)))
         out.append((v, held, bag, rest))
-        if last:
-            break
     return out
 
 
@@ -219,7 +245,8 @@ def pinned_reduction(loose: AnswerGraph, pins: list[str], budget_rows: int | Non
             keyed[v] = own
     # the forest that is left, every relation with the whole key: pins as one more shared set of columns
     forest = [(p, link_columns(loose.links, *p)) for p in loose.links if not set(p) & set(pins)]
-    order = elimination(PathQuery(tuple(v for v in loose.slots if v not in pins), edges=tuple(Edge(x, y, "child") for (x, y), _ in forest if x != y)))
+    order = [v for v in elimination([Estimate(1e6, {x: 1e6, y: 1e6}) for (x, y), _ in forest]) if v not in pins]
+    order += [v for v in loose.slots if v not in pins and v not in order]
     bags, pool = [], [([], df) for df in keyed.values()] + [([p], df) for p, df in forest]
     for v in order:
         mine = sorted([r for r in pool if v in r[1].columns], key=lambda r: -len(r[1].columns))

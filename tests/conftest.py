@@ -22,3 +22,17 @@ def spark(tmp_path_factory):
     session.sparkContext.setLogLevel("ERROR")
     yield session
     session.stop()
+
+
+@pytest.fixture(autouse=True)
+def interpreted(request):
+    """The graph tests run hundreds of queries on a few rows each: compiling them would take most of the time."""
+    if "spark" in request.fixturenames and "llm" not in request.node.path.parts:
+        session = request.getfixturevalue("spark")
+        session.conf.set("spark.sql.codegen.wholeStage", "false")
+        session.conf.set("spark.sql.codegen.factoryMode", "NO_CODEGEN")
+        yield
+        session.conf.unset("spark.sql.codegen.wholeStage")
+        session.conf.unset("spark.sql.codegen.factoryMode")
+    else:
+        yield

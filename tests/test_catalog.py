@@ -9,14 +9,18 @@ SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
-@pytest.mark.parametrize("name", ["ag_motivating_candidates", "ag_motivating_links", "ag_seq_funnel_links", "ag_tree_tree_candidates", "ag_regex_seq_links", "ag_tree_ordered_links", "hide_slot", "search_top", "view_restrict"])
+@pytest.mark.parametrize("name", ["ag_motivating_candidates", "ag_motivating_links", "ag_seq_funnel_links", "ag_tree_tree_candidates", "ag_regex_seq_links", "ag_tree_ordered_links", "hide_slot", "search_top", "view_restrict", "ag_dag_on_seq_links", "ag_dag_dag_links", "ag_value_orders_links", "ag_page_tree", "stream_late", "stream_funnel", "stream_upkeep", "stream_sessions", "op_windows", "fn_document_nodes", "ag_seq_walk_grouped", "scaling_chain", "sql_surface"])
 def test_equals_sql(spark, name):
     con = duckdb.connect()
     for t in TABLES:
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
     got, want = catalog.queries()[name](spark, SF).toPandas(), con.execute(catalog.oracles()[name]).df()
     assert sorted(got.columns) == sorted(want.columns)
-    assert sorted(map(tuple, got[sorted(got.columns)].values.tolist())) == sorted(map(tuple, want[sorted(want.columns)].values.tolist()))
+    assert shown(got) == shown(want)
+
+
+def shown(df):
+    return sorted(tuple("NULL" if v is None or v != v else str(v) for v in row) for row in df[sorted(df.columns)].astype(object).values.tolist())
 
 
 def test_paths():

@@ -130,10 +130,13 @@ def line_verdicts(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     crowded = rows.groupBy("key").agg(F.min("h1").alias("low"), F.max("h1").alias("high")).where("low < high").select("key")
     members = scratch.save(rows.join(crowded, "key"), "members")
     scratch.tidy()
-    wanted = members.select("h1", "h2").distinct()
-    texts = scratch.save(
-        counted(hashed(full.select("line").where("line <> ''")).join(wanted, ["h1", "h2"], "left_semi").dropDuplicates(["h1", "h2"])).join(firsts, ["h1", "h2"]), "texts"
-    )
+    # the text of each line that shares a key, from its first place alone: no line is so common that a task gets it often
+    place = [F.coalesce("doc_id", F.lit(0)).alias("p_id"), F.col("doc_id").isNull().alias("p_none"), F.col("doc_hash").alias("p_hash"), F.col("line_no").alias("p_no")]
+    wanted = members.select("h1", "h2").distinct().join(firsts, ["h1", "h2"])
+    wanted = wanted.select("h1", "h2", "first", F.expr("first.doc_id AS doc_id"), F.expr("first.doc_hash AS doc_hash"), F.expr("first.line_no AS line_no"))
+    wanted = wanted.select("h1", "h2", "first", *place)
+    texts = full.where("line <> ''").select("line", *place).join(wanted, ["p_id", "p_none", "p_hash", "p_no"])
+    texts = scratch.save(counted(texts.select("h1", "h2", "first", "line").dropDuplicates(["h1", "h2"])), "texts")
     scratch.tidy()
     found = scratch.save(variants(members.join(texts, ["h1", "h2"])), "variants")
     scratch.tidy()
@@ -147,11 +150,11 @@ def line_verdicts(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     earlier = texts.select(F.col("first").alias("earlier"), F.split("line", " ").alias("other_words"))
     near = links.join(sides, ["h1", "h2"]).join(earlier, "earlier").where(F.expr(one_word_apart("words", "other_words"))).select("h1", "h2", F.lit(True).alias("near"))
     fate = scratch.save(firsts.join(near, ["h1", "h2"], "left"), "fates")
-    judged = lines.select("doc_id", "doc_hash", "line_no", "n_words", "h1", "h2").distinct().join(fate, ["h1", "h2"], "left")
+    judged = lines.select("doc_id", "doc_hash", "line_no", "n_words", "h1", "h2").join(fate, ["h1", "h2"], "left")
     duplicate = F.when(F.col("n_words") == 0, "none").when(_order() != F.col("first"), "exact").when(F.coalesce("near", F.lit(False)), "near").otherwise("none")
     return judged.withColumn("duplicate", duplicate).select(
         "doc_id", "doc_hash", "line_no", "n_words", "duplicate", (F.col("duplicate") == "none").alias("kept")
-    )
+    ).distinct()  # after the join, which can then split a line that is everywhere
 
 
 def drop_repeated_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:

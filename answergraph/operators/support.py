@@ -47,20 +47,21 @@ def prune_supports(graph: AnswerGraph, direction: str = "both", status: str | No
     wanted = [(k, side, names.index(v)) for k, p in enumerate(ends) for side, v in enumerate(p) if direction == "both" or (direction == "down") == (side == 0)]
     asked = F.broadcast(graph.spark.createDataFrame(wanted, "pair int, side int, var int"))  # two rows for each query edge
     dead = tables.save(slots.join(asked, "var").join(counts, key, "left_anti").select("var", "node_id").distinct(), "dead")
-    waves, gone, lost = 0, None, None
+    waves, gone, lost, spent = 0, None, None, [counts, dead]
     while not dead.isEmpty():
         waves += 1
         gone = dead if gone is None else gone.unionByName(dead)
         of_src = links.join(dead.select(F.col("var").alias("x"), F.col("node_id").alias("src")), ["x", "src"], "left_semi").select(F.col("pair"), F.lit(1).alias("side"), F.col("y").alias("var"), F.col("dst").alias("node_id"))
         of_dst = links.join(dead.select(F.col("var").alias("y"), F.col("node_id").alias("dst")), ["y", "dst"], "left_semi").select(F.col("pair"), F.lit(0).alias("side"), F.col("x").alias("var"), F.col("src").alias("node_id"))
-        loss = tables.save(of_src.unionByName(of_dst).groupBy(*key).agg(F.count("*").alias("n")), "loss")
+        spent.append(loss := tables.save(of_src.unionByName(of_dst).groupBy(*key).agg(F.count("*").alias("n")), "loss"))
         lost = loss if lost is None else lost.unionByName(loss)
         if waves % 8 == 0:  # keeps the plan small
             lost = tables.save(lost.groupBy(*key).agg(F.sum("n").alias("n")), "losses")
             gone = tables.save(gone, "gone")
+            spent += [lost, gone]
         sums = lost.join(loss.select(*key), key, "left_semi").groupBy(*key).agg(F.sum("n").alias("lost"))
         empty = sums.join(counts, key).where("lost >= n").join(asked, ["pair", "side", "var"], "left_semi").select("var", "node_id").distinct()
-        dead = tables.save(empty.join(gone, ["var", "node_id"], "left_anti"), "dead")
+        spent.append(dead := tables.save(empty.join(gone, ["var", "node_id"], "left_anti"), "dead"))
     metrics = graph.metrics | {"waves": waves}
     if gone is None:
         left, kept = slots, links
@@ -68,6 +69,8 @@ def prune_supports(graph: AnswerGraph, direction: str = "both", status: str | No
         left = tables.save(slots.join(gone, ["var", "node_id"], "left_anti"), "slots")
         kept = links.join(gone.select(F.col("var").alias("x"), F.col("node_id").alias("src")), ["x", "src"], "left_anti")
         kept = tables.save(kept.join(gone.select(F.col("var").alias("y"), F.col("node_id").alias("dst")), ["y", "dst"], "left_anti"), "links")
+        spent += [slots, links]
+    tables.drop(*spent)
     if direction == "both" and left.select("var").distinct().count() < len(names):
         return replace(empty_graph(graph.spark, graph.query, graph.db, slots=names, links=ends), metrics=metrics)
     return replace(

@@ -332,14 +332,16 @@ class _Finder:
         self.signed = reps.select("rep", F.col("n").alias("size"), F.col("n").alias("common"), "signature")
         first = filed.where("rep <> low").select(F.col("rep").alias("u"), F.col("low").alias("v")).distinct()
         first = s.save(self.reachable(first).groupBy("u").agg(F.min("v").alias("v")), "first")
-        self.links = self.confirm(first, self.texts_of(first.select(F.explode(F.array("u", "v")).alias("rep")).distinct()))
+        pool = self.texts_of(filed.select("rep").distinct())  # the only time that texts are fetched
+        self.links = self.confirm(first, pool)
         if not by_row:
             self.links = self.links.unionByName(self.same_id(sets))
         comp = self.components()
         s.tidy()
         filed = filed.drop("low")
         near = s.save(self.compared(self.labelled(filed, comp), spanning=False), "candidates")
-        texts = self.texts_of(near)
+        texts = s.save(pool.join(near, "rep", "left_semi"), "texts")
+        s.drop(pool)
         filed = s.save(filed.join(near, "rep", "left_semi"), "filed")
         single = texts.mapInArrow(shingle_batches(self.ngram), "rep long, shingle long").groupBy("shingle").agg(
             F.min("rep").alias("rep"), F.max("rep").alias("last")
@@ -407,4 +409,25 @@ def op10_near_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), ngram=3, num=85, den=100).drop("text_key")
 
 
+#: Whole shingle sets as strings, all pairs that share a shingle, and reachability along the links.
+ORACLE = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	
+
+]+'), lambda x: x <> '') AS ws FROM documents
+), s AS MATERIALIZED (
+  SELECT DISTINCT doc_id, unnest(CASE WHEN len(ws) >= 3 THEN list_transform(range(1, len(ws) - 1), lambda i: ws[i] || ' ' || ws[i + 1] || ' ' || ws[i + 2])
+    WHEN len(ws) > 0 THEN [array_to_string(ws, ' ')] ELSE [] END) AS sh FROM w
+), n AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id), together AS (
+  SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS k FROM s a JOIN s b ON a.sh = b.sh AND a.doc_id < b.doc_id GROUP BY ALL
+), p AS (
+  SELECT a, b FROM together JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * k >= 85 * (x.n + y.n - k)
+), l AS MATERIALIZED (SELECT a, b FROM p UNION ALL SELECT b, a FROM p), r AS (
+  SELECT a, b FROM l UNION SELECT r.a, l.b FROM r JOIN l ON l.a = r.b
+), c AS (SELECT a, min(b) AS low FROM r GROUP BY a)
+SELECT w.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, CAST(least(w.doc_id, coalesce(low, w.doc_id)) AS BIGINT) AS component_id, w.doc_id <= coalesce(low, w.doc_id) AS kept
+FROM w LEFT JOIN n ON n.doc_id = w.doc_id LEFT JOIN c ON c.a = w.doc_id
+"""
+
 QUERIES = {"op10_near_documents": op10_near_documents}
+ORACLES = {"op10_near_documents": ORACLE}

@@ -31,6 +31,9 @@ def test_paths():
         with pytest.raises(ValueError):
             compile_path(bad)
     assert Edge("x", "y", "path", "_._*").simplified().kind == "descendant" and Edge("x", "y", "path", "(f)").simplified() == Edge("x", "y", "feature", "f")
+    for text in ("(a)|(b)", "a b", "((a)|(b)).c", "()", "(a.b)"):
+        assert Edge("x", "y", "path", text).simplified().nfa().transitions == compile_path(text).transitions, text
+    assert Edge("x", "y", "path", " ((f)) ").simplified().arg == "f" and Edge("x", "y", "path", "a b").simplified().kind == "path"
 
 
 def test_classes():

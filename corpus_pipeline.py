@@ -32,17 +32,17 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     Documents are told apart by id and text, so another text under a repeated id is a document of its own; of rows that
     repeat both, one stays (the lowest as JSON).  Rows without an id stay.
     """
-    found = near_duplicates(docs, ngram=5, num=4, den=5, by_row=True).where("kept and doc_id is not null")
-    found = found.groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.count("*").alias("_n"))
-    found = Scratch(spark, "copies").save(found, "kept")
+    scratch = Scratch(spark, "copies")
+    found = scratch.save(near_duplicates(docs, ngram=5, num=4, den=5, by_row=True).where("doc_id is not null"), "verdicts")
+    named = found.groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.bool_or("kept").alias("_kept"), F.count("*").alias("_n"))
+    named = scratch.save(named.where("not _kept or _n > 1"), "named")  # copies, and rows that repeat id and text: few, or at least fewer
     rows = docs.select(F.struct("*").alias("row"))
-
-    def those(which: str) -> DataFrame:
-        return rows.join(found.where(which), (F.col("row.doc_id") == F.col("_id")) & (F.xxhash64("row.text") == F.col("_key")))
-
-    once = those("_n = 1").select("row")
-    again = those("_n > 1").groupBy("_id", "_key").agg(F.min_by("row", F.to_json("row")).alias("row")).select("row")
-    return rows.where("row.doc_id is null").unionByName(once).unionByName(again).select("row.*")
+    same = (F.col("row.doc_id") == F.col("_id")) & (F.xxhash64("row.text") == F.col("_key"))
+    out = rows.join(named, same, "left_anti")
+    repeated = named.where("_kept and _n > 1")
+    if not repeated.isEmpty():
+        out = out.unionByName(rows.join(repeated, same).groupBy("_id", "_key").agg(F.min_by("row", F.to_json("row")).alias("row")).select("row"))
+    return out.select("row.*")
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

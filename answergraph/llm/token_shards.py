@@ -205,7 +205,8 @@ def write_shards(
         def slot_of(numbers: pa.Array) -> pa.Array:
             return pa.array(KeyedPermutation(count, key).apply(numbers.to_numpy(zero_copy_only=False)))
 
-        placed = staged.join(base, "part").withColumn("slot", slot_of(F.col("base") + F.col("number")))
+        # taken as nondeterministic, so that the filter of a wave reads the slot and does not compute it once more
+        placed = staged.join(base, "part").withColumn("slot", slot_of.asNondeterministic()(F.col("base") + F.col("number")))
         placed = placed.withColumn("shard", F.expr(f"slot div {per_shard}"))
         waves = max(1, min(waves, shards))
         for w in range(waves):

@@ -1,7 +1,7 @@
-"""Near-duplicate vectors: all pairs of a label up to a size, sorted projection passes beyond it.
+"""Near-duplicate vectors: all pairs of a label; on request sorted projection passes in labels beyond a size.
 
-A label of at most ALL_PAIRS different vectors is compared pair by pair, in blocks.  In a larger one each pass gives
-every vector the signs of its difference from the label's mean along random directions; vectors are sorted by label
+The vectors of a label are compared pair by pair, in blocks, whatever their number: no link is missed, the work grows with
+the square of a label.  If a caller names a size, each pass gives every vector of a larger label the signs of its difference from the label's mean along random directions; vectors are sorted by label
 and by these bits (so the order is lexicographic in the concatenated hashes), and each is compared with the WINDOW
 vectors before it.  The passes of a label grow with its rows and with its density.  Verified pairs are united to
 components.  Exact links are then counted inside each component, in blocks of bounded size, so that a dense group has
@@ -22,8 +22,8 @@ from .minhash_dedup import Merger
 
 #: Passes made at once, bits of a code (two longs), vectors before each one that it is compared with.
 AT_ONCE, BITS, WINDOW = 4, 124, 256
-#: Labels of at most so many different vectors are compared pair by pair, in blocks of PAIR_BLOCK.
-ALL_PAIRS, PAIR_BLOCK = 65536, 8192
+#: Labels are compared pair by pair in blocks of so many vectors.
+PAIR_BLOCK = 8192
 #: Chance that the passes miss a pair right at the threshold, if the label is one cloud around its mean.
 MISS = 0.001
 #: Members of a component are counted in blocks of BLOCK; from MOST blocks on blocks grow, up to LARGEST members.
@@ -269,14 +269,15 @@ def unit_vectors():
     return run
 
 
-def near_vectors(vectors: DataFrame, threshold: float = 0.98, all_pairs: int = ALL_PAIRS) -> DataFrame:
+def near_vectors(vectors: DataFrame, threshold: float = 0.98, all_pairs: int | None = None) -> DataFrame:
     """vec_id, n_links, component_id and kept of every row of (vec_id, embedding, label).
 
     Only vectors of equal label and length are compared, by cosine in double precision.  A null label or vec_id, and a
     vector that is null, empty, zero or holds null or non-finite components, links with nothing; its component is its
     own vec_id.  Equal vectors are copies of one another: they collapse to one representative with a count and link
     with each other, repeated rows too.  Rows that repeat a vec_id with another vector or label are vectors of their own.
-    An empty table gives an empty result.
+    An empty table gives an empty result.  All links are found, unless `all_pairs` is given: then labels of more different
+    vectors than that get passes, which may miss some.
     """
     scratch = Scratch(vectors.sparkSession, "embeddings")
     rows = fit_columns(vectors, {"vec_id": "long", "embedding": "array<double>", "label": "string"})
@@ -289,12 +290,14 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.98, all_pairs: int = A
     units = scratch.save(classes.select("rep", "label", "copies", "embedding").mapInArrow(unit_vectors(), "rep long, label string, copies long, vector binary"), "vectors")
     units_sized = units.withColumn("size", F.expr("cast(octet_length(vector) div 8 as long)"))
     sizes = scratch.save(units_sized.groupBy("label", "size").agg(F.count("*").alias("n")).where("n > 1"), "sizes")
-    whole = units_sized.join(sizes.where(f"n <= {all_pairs}"), ["label", "size"])
+    whole = units_sized.join(sizes if all_pairs is None else sizes.where(f"n <= {all_pairs}"), ["label", "size"])
     dealt = in_blocks(whole, ["label", "size"], "n", PAIR_BLOCK).select("label", "size", "low", "high", "rep", "own", "vector")
     links = scratch.save(dealt.mapInArrow(pair_batches(threshold), "u long, v long"), "pairs")
     scratch.tidy()
-    plan = scratch.save(dense_passes(units_sized, sizes.where(f"n > {all_pairs}"), threshold), "passes")
-    last = plan.agg(F.max("passes")).first()[0] or 0
+    last = 0
+    if all_pairs is not None:
+        plan = scratch.save(dense_passes(units_sized, sizes.where(f"n > {all_pairs}"), threshold), "passes")
+        last = plan.agg(F.max("passes")).first()[0] or 0
     for at in range(0, last, AT_ONCE):
         turns = list(range(at, at + AT_ONCE))
         coded = units_sized.join(plan.where(f"passes > {at}"), ["label", "size"]).select("rep", "label", "vector", "passes", "centre")

@@ -219,3 +219,17 @@ def test_distances_equal_numpy(spark):
     assert np.allclose([got[r[0]].distance for r in rows], want, rtol=1e-6)
     limit = np.sqrt(chi_square_quantile(CUT, 5))
     assert [got[r[0]].kept for r in rows] == (want <= limit).tolist()
+
+
+def test_near_vectors_do_not_switch_by_size(spark, monkeypatch):
+    """A label of more than 65,536 vectors is compared pair by pair too: no pass is planned unless a caller asks for it."""
+    from answergraph.llm import embedding_dedup as E
+
+    def never(*_):
+        raise AssertionError("passes")
+
+    monkeypatch.setattr(E, "dense_passes", never)
+    monkeypatch.setattr(E, "ALL_PAIRS", 2, raising=False)
+    rows = [(i, [1.0, i / 1000.0], 1) for i in range(6)]
+    got = {r.vec_id: r for r in E.near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()}
+    assert all(r.n_links == 5 and r.component_id == 0 for r in got.values()) and len(got) == 6
